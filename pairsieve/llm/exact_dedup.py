@@ -48,7 +48,7 @@ def feed(keys: DataFrame, state_dir: str, out: str) -> None:
     def write(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{out}/batch={number}")
 
-    with settings(keys.sparkSession, spark__sql__streaming__stateStore__providerClass=ROCKS, spark__sql__streaming__stateStore__rocksdb__changelogCheckpointing__enabled="true"):
+    with settings(keys.sparkSession, spark__sql__streaming__stateStore__providerClass=ROCKS, spark__sql__streaming__stateStore__rocksdb__changelogCheckpointing__enabled="true", spark__sql__streaming__stateStore__rocksdb__allowFAllocate="false"):
         state.writeStream.outputMode("update").option("checkpointLocation", state_dir).foreachBatch(write).trigger(availableNow=True).start().awaitTermination()
 
 
@@ -91,7 +91,7 @@ def decide(docs: DataFrame, digest: Column | None = None) -> DataFrame:
 def _failed(rows: DataFrame, hits: DataFrame) -> DataFrame:
     """Digests under which some row's bytes differ from those at the locator."""
     copies = F.ceil(F.col("n_rows") / PER_COPY).cast("int")
-    held = rows.select("at", "text").join(hits, "at").withColumn("copies", copies)
+    held = stage(rows.select("at", "text").join(hits.hint("merge"), "at").withColumn("copies", copies), "held")  # texts move once
     one = held.withColumn("copy", F.pmod(F.xxhash64("at"), F.col("copies")).cast("int")).select("digest", "copy", "text")
     stored = held.filter(F.col("at") == F.col("keep.at")).select("digest", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)).alias("copy"), F.col("text").alias("stored"))
     return one.join(stored.hint("merge"), ["digest", "copy"]).filter(F.col("text") != F.col("stored")).select("digest").distinct()

@@ -220,7 +220,7 @@ def round_trip(pages: DataFrame, folder: str | None = None) -> DataFrame:
     arrow_batches(spark, 200)
     pages = pages.select(F.col("page_id").cast("long"), *[F.col(c) if c in pages.columns else F.lit(None).cast("string").alias(c) for c in ("url", "html")])
     keyed = pages.withColumn("sha1", F.sha1(F.coalesce("html", F.lit("")).cast("binary")))
-    known = keyed.join(stage(revisits(pages), "revisits"), ["page_id", "sha1"], "left")
+    known = keyed.join(stage(revisits(pages), "revisits").hint("merge"), ["page_id", "sha1"], "left")
     whole = write_archives(known, f"{folder}/whole")
     fresh = normalise(whole, f"{folder}/members")
     system, root = _open(f"{folder}/whole")
