@@ -111,7 +111,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
         docs = stage(docs, "rows")
     gone = decide(docs).filter(~F.col("kept")).select(F.col("at.file").alias("_file"), F.col("at.row").alias("_row"))
     named = docs.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_row"))
-    return named.join(stage(gone, "dropped"), ["_file", "_row"], "left_anti").select(*docs.columns)
+    return named.join(stage(gone, "dropped").hint("merge"), ["_file", "_row"], "left_anti").select(*docs.columns)
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

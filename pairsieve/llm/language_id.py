@@ -154,6 +154,57 @@ def viterbi(scores: np.ndarray, sizes: np.ndarray, penalty: float) -> np.ndarray
     return label
 
 
+def _spans(text: str, labels: list[int], langs: list[str]) -> list[dict]:
+    out: list[dict] = []
+    for m, k in zip(WORD.finditer(text.lower()), labels):
+        if out and out[-1]["lang"] == langs[k]:
+            out[-1]["length"] = m.end() - out[-1]["start"]
+        else:
+            out.append({"start": m.start(), "length": m.end() - m.start(), "lang": langs[k]})
+    return out
+
+
+def label(texts: list[str], own: Scores, penalty: float, with_spans: bool = False) -> list[tuple]:
+    """(language, its share of the letters, spans) of each text; spans count characters of the lower-cased text."""
+    langs = own.model.langs
+    words = [WORD.findall(t.lower()) for t in texts]
+    sizes = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+    if not langs or not sizes.sum():
+        return [("und", 0.0, [])] * len(texts)
+    scores, letters = own.table(words)
+    labels = viterbi(scores, sizes, penalty)
+    won = np.bincount(np.repeat(np.arange(len(texts)), sizes) * len(langs) + labels, weights=letters, minlength=len(texts) * len(langs)).reshape(len(texts), -1)
+    share = won.max(axis=1) / np.maximum(won.sum(axis=1), 1)
+    ends = np.cumsum(sizes)
+    return [(langs[int(w.argmax())] if n else "und", float(s) if n else 0.0, _spans(t, labels[e - n : e].tolist(), langs) if with_spans else None) for t, w, s, n, e in zip(texts, won, share, sizes.tolist(), ends.tolist())]
+
+
+def _labelled(texts: list[str | None], own: Scores, penalty: float, with_spans: bool, group_chars: int) -> list[tuple]:
+    """Labels of a batch, in groups of about ``group_chars`` characters."""
+    got, lo, held = [], 0, 0
+    for i, t in enumerate(texts):
+        held += len(t or "")
+        if held >= group_chars or i == len(texts) - 1:
+            got += label([x or "" for x in texts[lo : i + 1]], own, penalty, with_spans)
+            lo, held = i + 1, 0
+    return got
+
+
+def keep_recognised(docs: DataFrame, model: Model, min_score: float = 0.5, penalty: float = 12.0, group_chars: int = 6_000_000) -> DataFrame:
+    """``docs`` with all its columns, without the rows of no language or with less than ``min_score`` of one."""
+    spark = docs.sparkSession
+    arrow_batches(spark, 2000)
+    sent = spark.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = Scores(sent.value)
+        for b in batches:
+            got = _labelled(b["text"].to_pylist(), own, penalty, False, group_chars)
+            yield b.filter(pa.array([lang != "und" and score >= min_score for lang, score, _ in got], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def predict(docs: DataFrame, model: Model, penalty: float = 12.0, with_spans: bool = False, group_chars: int = 6_000_000) -> DataFrame:
     """doc_id, lang_pred, score; ``with_spans`` adds spans (first character, length, language) of equal labels."""
     spark = docs.sparkSession
@@ -161,42 +212,14 @@ def predict(docs: DataFrame, model: Model, penalty: float = 12.0, with_spans: bo
     sent = spark.sparkContext.broadcast(model)
     kind = "doc_id long, lang_pred string, score double" + ", spans array<struct<start: int, length: int, lang: string>>" * with_spans
 
-    def spans(text: str, labels: list[int], langs: list[str]) -> list[dict]:
-        out: list[dict] = []
-        for m, k in zip(WORD.finditer(text.lower()), labels):
-            if out and out[-1]["lang"] == langs[k]:
-                out[-1]["length"] = m.end() - out[-1]["start"]
-            else:
-                out.append({"start": m.start(), "length": m.end() - m.start(), "lang": langs[k]})
-        return out
-
-    def label(texts: list[str], own: Scores) -> list[tuple]:
-        langs = own.model.langs
-        words = [WORD.findall(t.lower()) for t in texts]
-        sizes = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
-        if not langs or not sizes.sum():
-            return [("und", 0.0, [])] * len(texts)
-        scores, letters = own.table(words)
-        labels = viterbi(scores, sizes, penalty)
-        won = np.bincount(np.repeat(np.arange(len(texts)), sizes) * len(langs) + labels, weights=letters, minlength=len(texts) * len(langs)).reshape(len(texts), -1)
-        share = won.max(axis=1) / np.maximum(won.sum(axis=1), 1)
-        ends = np.cumsum(sizes)
-        return [(langs[int(w.argmax())] if n else "und", float(s) if n else 0.0, spans(t, labels[e - n : e].tolist(), langs) if with_spans else None) for t, w, s, n, e in zip(texts, won, share, sizes.tolist(), ends.tolist())]
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = Scores(sent.value)
         for b in batches:
-            ids, texts, got = b["doc_id"], [t or "" for t in b["text"].to_pylist()], []
-            lo = held = 0
-            for i, t in enumerate(texts):
-                held += len(t)
-                if held >= group_chars or i == len(texts) - 1:
-                    got += label(texts[lo : i + 1], own)
-                    lo, held = i + 1, 0
+            got = _labelled(b["text"].to_pylist(), own, penalty, with_spans, group_chars)
             cols = [pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())]
             if with_spans:
                 cols.append(pa.array([g[2] for g in got], pa.list_(pa.struct([("start", pa.int32()), ("length", pa.int32()), ("lang", pa.string())]))))
-            yield pa.RecordBatch.from_arrays([ids, *cols], names=["doc_id", "lang_pred", "score", "spans"][: 1 + len(cols)])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], *cols], names=["doc_id", "lang_pred", "score", "spans"][: 1 + len(cols)])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, kind)
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("packing", "huffman_ids", "warc", "bpe_automaton", "exact_dedup", "token_counts")
+MODULES = ("packing", "near_dedup", "repeated_passages", "vector_search", "huffman_ids", "warc", "bpe_automaton", "exact_dedup", "token_counts", "language_id")
 
 
 def queries() -> dict:
