@@ -2,5 +2,12 @@
 
 from __future__ import annotations
 
+from importlib import import_module
+
+MODULES = ("queries_filter",)
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
+for _m in MODULES:
+    _mod = import_module(f"pairsieve.{_m}")
+    QUERIES |= _mod.QUERIES
+    SQL |= _mod.SQL
