@@ -4,9 +4,9 @@
    of the least hash in each, the leading zeros and the next 10 bits are kept. Documents with equal sets form a class.
 2. Six registers make a band (42 bands; a band of empty registers is left out). Two sets with similarity 0.8 share no band with a
    probability of about 3e-6. Classes that share a band are candidates.
-3. Candidates meet the least class of their band first; estimates (collisions taken off, five standard deviations of slack)
-   choose what is verified on full sets. Then, within a band, only classes of different components are compared, a few
-   partners at a time and without a limit in the last round, so that no group emits all its pairs and none is cut short.
+3. Candidates meet the least class of their band first; estimates (collisions taken off, four standard deviations of slack)
+   choose what is verified on full sets. Then, within a band, classes of different components are compared, every promising
+   pair once, block against block: a group emits the links that join components, never its pairs, and none is cut short.
 4. Verified links give components; members get their class's component.
 
 Null texts, empty ones and those without a word have no shingles and are linked with nothing. Fewer words than a shingle: the whole
@@ -89,13 +89,14 @@ def registers(hashes: np.ndarray) -> np.ndarray:
     return out
 
 
-def bands(sketch: np.ndarray) -> np.ndarray:
-    """Signed 64-bit keys of the bands that hold anything."""
+def bands(sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Signed 64-bit keys and numbers of the bands that hold anything."""
     rows = sketch[: BANDS * BAND].reshape(BANDS, BAND)
     key = np.arange(1, BANDS + 1, dtype=np.uint64)
     for c in rows.T.astype(np.uint64):
         key = _mix(key * np.uint64(0x9E3779B97F4A7C15) + c)
-    return key[rows.any(axis=1)].view(np.int64)
+    full = np.nonzero(rows.any(axis=1))[0]
+    return key[full].view(np.int64), full
 
 
 def estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -107,10 +108,10 @@ def estimate(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray) -> tu
 
 
 def promising(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """Which pairs may reach ``percent``: sizes allow it and the estimate is within five standard deviations; the estimates."""
+    """Which pairs may reach ``percent``: sizes allow it and the estimate is within four standard deviations; the estimates."""
     got, used = estimate(a, b, na, nb)
     t = percent / 100
-    slack = 5 * np.sqrt(t * (1 - t) / np.maximum(used, 1)) + 2 / np.maximum(used, 1)
+    slack = 4 * np.sqrt(t * (1 - t) / np.maximum(used, 1)) + 2 / np.maximum(used, 1)
     return (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (got >= t - slack), got
 
 
@@ -136,9 +137,9 @@ def _band_rows(classes: DataFrame) -> DataFrame:
         for b in batches:
             got = [bands(np.frombuffer(r, dtype=np.uint16)) for r in b["registers"].to_pylist()]
             if got:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(got)), pa.array(np.repeat(b["class_id"].to_numpy(), [len(g) for g in got]))], names=["band", "class_id"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([g[0] for g in got])), pa.array(np.concatenate([g[1] for g in got]).astype(np.int32)), pa.array(np.repeat(b["class_id"].to_numpy(), [len(g[0]) for g in got]))], names=["band", "number", "class_id"])
 
-    return classes.select("class_id", "registers").mapInArrow(run, "band long, class_id long")
+    return classes.select("class_id", "registers").mapInArrow(run, "band long, number int, class_id long")
 
 
 def _estimated(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
@@ -155,16 +156,20 @@ def _estimated(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "n_a", "n_b", "r_a", "r_b").mapInArrow(run, "a long, b long")
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
-    """Pairs (a, b) of class representatives whose full shingle sets reach the similarity."""
-    needed = stage(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), "needed")
+def _sets(needed: DataFrame, docs: DataFrame, k: int) -> DataFrame:
+    """doc_id, hashes: the full shingle sets of the documents asked for (staged)."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array([shingles(t, k).tobytes() for t in b["text"].to_pylist()], pa.binary())], names=["doc_id", "hashes"])
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(needed.hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    held = stage(texts.mapInArrow(sets, "doc_id long, hashes binary"), "sets", "uncompressed")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(stage(needed, "needed").hint("merge"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return stage(texts.mapInArrow(sets, "doc_id long, hashes binary"), "sets", "uncompressed")
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of class representatives whose full shingle sets reach the similarity."""
+    held = _sets(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), docs, k)
     side = lambda x: held.select(F.col("doc_id").alias(x), F.col("hashes").alias(f"h_{x}"))
     both = join_salted(pairs, side("a"), "a").join(side("b").hint("merge"), "b")
 
@@ -182,54 +187,123 @@ def _verified(pairs: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFr
     return stage(both.select("a", "b", "h_a", "h_b").mapInArrow(run, "a long, b long"), "links")
 
 
-def _across(shared: DataFrame, classes: DataFrame, labels: DataFrame, percent: int, partners: int | None) -> tuple[DataFrame, DataFrame]:
-    """Open pairs of different components within a band: per class and foreign component the ``partners`` likeliest.
+def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[pa.Table]:
+    """Runs of equal keys of sorted batches, one table each."""
+    held: pa.Table | None = None
+    for b in batches:
+        t = pa.Table.from_batches([b])
+        t = t if held is None else pa.concat_tables([held, t]).combine_chunks()
+        if not len(t):
+            continue
+        cols = [t[k].to_numpy() for k in keys]
+        new = np.nonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0))[0] + 1
+        edges = [0, *new.tolist()]
+        yield from (t.slice(x, y - x) for x, y in zip(edges, edges[1:]))
+        held = t.slice(edges[-1])
+    if held is not None and len(held):
+        yield held
+
+
+def _sides(t: pa.Table, percent: int) -> tuple[pa.Table, pa.Table, Iterator[tuple[int, np.ndarray]]]:
+    """Both sides of a group, and for each row of the second the rows of the first that it may be linked to.
 
-    Returns the pairs and, as one row per group, how many were put off. A band is cut into blocks: all its classes on one
-    side, those outside its largest component on the other; every pair across components has one of the latter.
+    Left out are pairs of one component, pairs that the other order covers, and pairs that an earlier band holds as well.
     """
-    total = shared.count()
-    marked = stage(shared.join(labels.withColumnRenamed("node", "class_id"), "class_id", "left").withColumn("component", F.coalesce("component", "class_id")), "marked")
-    parts = marked.groupBy("band", "component").agg(F.count(F.lit(1)).alias("n"))
-    mixed = parts.groupBy("band").agg(F.sum("n").alias("all"), F.count(F.lit(1)).alias("components"), F.max("n").alias("most")).filter("components > 1")
-    largest = parts.join(mixed, "band").filter("n = most").groupBy("band").agg(F.min("component").alias("largest"), F.first("all").alias("all"), F.first("most").alias("most"))
-    largest = stage(largest, "mixed")
-    if largest.isEmpty():
-        return shared.sparkSession.createDataFrame([], "a long, b long"), shared.sparkSession.createDataFrame([], "put_off long")
-    own = stage(join_skewed(marked, largest, ["band"], total), "across")
-    n_left, n_right = F.ceil(F.col("all") / BLOCK).cast("int"), F.ceil((F.col("all") - F.col("most")) / BLOCK).cast("int")
-    info = classes.select("class_id", "n", "registers")
-    left = own.withColumn("i", F.pmod(F.xxhash64("class_id"), n_left).cast("int")).withColumn("j", F.explode(F.sequence(F.lit(0), n_right - 1)))
-    right = own.filter("component <> largest").withColumn("j", F.pmod(F.xxhash64("class_id"), n_right).cast("int")).withColumn("i", F.explode(F.sequence(F.lit(0), n_left - 1)))
-    cols = ["band", "i", "j", "component", "largest", "class_id"]
-    sides = left.select(*cols, F.lit(False).alias("foreign")).unionByName(right.select(*cols, F.lit(True).alias("foreign"))).join(info.hint("merge"), "class_id")
-
-    def compare(t: pa.Table) -> pa.Table:
-        f = t["foreign"].to_numpy(zero_copy_only=False)
-        a, b = t.filter(pa.array(~f)), t.filter(pa.array(f))
-        ra, rb = _rows(a["registers"].combine_chunks()), _rows(b["registers"].combine_chunks()) if len(b) else None
-        ia, ib, ca, cb, na, nb = (x[c].to_numpy() for c in ("class_id", "component", "n") for x in (a, b))
-        big = a["largest"].to_numpy()[0] if len(a) else 0
-        out_a, out_b, put_off = [], [], 0
+    f = t["foreign"].to_numpy(zero_copy_only=False)
+    a, b = t.filter(pa.array(~f)), t.filter(pa.array(f))
+
+    def found() -> Iterator[tuple[int, np.ndarray]]:
+        if not len(a) or not len(b):
+            return
+        ra, rb = _rows(a["registers"].combine_chunks()), _rows(b["registers"].combine_chunks())
+        (ia, ca, na), (ib, cb, nb) = ((x["class_id"].to_numpy(), x["component"].to_numpy(), x["n"].to_numpy()) for x in (a, b))
+        big, number = a["largest"][0].as_py(), a["number"].to_numpy()
         for j in range(len(b)):
-            who = np.nonzero((ca != cb[j]) & ((ca == big) | (ia > ib[j])))[0]
+            who = np.nonzero((ca != cb[j]) & ((ca == big) | (ia > ib[j])) & (100 * np.minimum(na, nb[j]) >= percent * np.maximum(na, nb[j])))[0]
+            if not len(who):
+                continue
+            ok, _ = promising(ra[who], rb[j][None], na[who], np.full(len(who), nb[j]), percent)
+            who = who[ok]
             if len(who):
-                ok, got = promising(ra[who], np.broadcast_to(rb[j], (len(who), rb.shape[1])), na[who], np.full(len(who), nb[j]), percent)
-                who, got = who[ok], got[ok]
-            if partners is not None and len(who) > partners:
-                keep = np.lexsort((-got, ca[who]))
-                nth = np.arange(len(keep)) - np.searchsorted(ca[who][keep], ca[who][keep])
-                put_off += int((nth >= partners).sum())
-                who = who[keep[nth < partners]]
-            out_a += np.minimum(ia[who], ib[j]).tolist()
-            out_b += np.maximum(ia[who], ib[j]).tolist()
-        if put_off:
-            out_a.append(None)
-            out_b.append(put_off)
-        return pa.table({"a": pa.array(out_a, pa.int64()), "b": pa.array(out_b, pa.int64())})
-
-    found = stage(sides.groupBy("band", "i", "j").applyInArrow(compare, "a long, b long"), "open")
-    return found.filter("a is not null").distinct(), found.filter("a is null").select(F.col("b").alias("put_off"))
+                same = (ra[who][:, : BANDS * BAND] == rb[j][None, : BANDS * BAND]).reshape(len(who), BANDS, BAND).all(axis=2) & rb[j][: BANDS * BAND].reshape(BANDS, BAND).any(axis=1)
+                who = who[same.argmax(axis=1) == number[who]]
+            if len(who):
+                yield j, who
+
+    return a, b, found()
+
+
+def _shared_rows(x: list[np.ndarray], y: np.ndarray) -> np.ndarray:
+    """Sizes of the intersections of sorted sets ``x`` with ``y``."""
+    flat = np.concatenate(x)
+    hit = y[np.minimum(np.searchsorted(y, flat), len(y) - 1)] == flat
+    return np.add.reduceat(hit.astype(np.int64), np.cumsum([0, *map(len, x[:-1])]))
+
+
+def _across(shared: DataFrame, classes: DataFrame, labels: DataFrame, docs: DataFrame, k: int, percent: int) -> DataFrame:
+    """Links (a, b) between different components within a band, as many as join them.
+
+    A band is cut into blocks: all its classes on one side, those outside its largest component on the other; every pair
+    across components has one of the latter. Sketches find the classes with a promising partner; their full sets then meet in
+    the same blocks, where each promising pair is verified unless links found before it have already joined it.
+    """
+    spark, total = shared.sparkSession, shared.count()
+    marked = stage(shared.join(labels.withColumnRenamed("node", "class_id").hint("merge"), "class_id", "left").withColumn("component", F.coalesce("component", "class_id")), "marked")
+    parts = marked.groupBy("band", "component").agg(F.count(F.lit(1)).alias("n"))
+    # the largest component of a band, ties to the smaller one, from one number
+    best = F.max(F.struct("n", (-F.col("component")).alias("c"))).alias("best")
+    mixed = parts.groupBy("band").agg(F.sum("n").alias("all"), F.count(F.lit(1)).alias("components"), best).filter("components > 1")
+    mixed = stage(mixed.select("band", "all", F.col("best.n").alias("most"), (-F.col("best.c")).alias("largest")), "mixed")
+    own = stage(join_skewed(marked, mixed, ["band"], total).join(classes.hint("merge"), "class_id"), "across")
+    n_left, n_right = F.ceil(F.col("all") / BLOCK).cast("int"), F.ceil((F.col("all") - F.col("most")) / BLOCK).cast("int")
+    keys = ("band", "i", "j")
+
+    def dealt(rows: DataFrame) -> DataFrame:
+        left = rows.withColumn("i", F.pmod(F.xxhash64("class_id"), n_left).cast("int")).withColumn("j", F.explode(F.sequence(F.lit(0), n_right - 1))).withColumn("foreign", F.lit(False))
+        right = rows.filter("component <> largest").withColumn("j", F.pmod(F.xxhash64("class_id"), n_right).cast("int")).withColumn("i", F.explode(F.sequence(F.lit(0), n_left - 1))).withColumn("foreign", F.lit(True))
+        return left.unionByName(right).drop("all", "most").repartition(*keys).sortWithinPartitions(*keys)
+
+    def promise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _groups(batches, keys):
+            a, b, found = _sides(t, percent)
+            left, right = np.zeros(len(a), dtype=bool), np.zeros(len(b), dtype=bool)
+            for j, who in found:
+                left[who] = right[j] = True
+            if left.any():
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(int(left.sum() + right.sum()), t["band"][0].as_py())), pa.array(np.concatenate([a["class_id"].to_numpy()[left], b["class_id"].to_numpy()[right]]))], names=["band", "class_id"])
+
+    open_ = stage(dealt(own).mapInArrow(promise, "band long, class_id long").distinct(), "open")
+    sets = _sets(open_.select(F.col("class_id").alias("doc_id")).distinct(), docs, k).withColumnRenamed("doc_id", "class_id")
+    held = own.join(open_.hint("merge"), ["band", "class_id"], "left_semi").join(sets.hint("merge"), "class_id")
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _groups(batches, keys):
+            a, b, found = _sides(t, percent)
+            root: dict[int, int] = {}
+
+            def top(x: int) -> int:
+                while root.setdefault(x, x) != x:
+                    root[x] = x = root[root[x]]
+                return x
+
+            ca, cb, ia, ib = a["component"].to_pylist(), b["component"].to_pylist(), a["class_id"].to_numpy(), b["class_id"].to_numpy()
+            x = [np.frombuffer(h, dtype=np.uint64) for h in a["hashes"].to_pylist()]
+            out: list[tuple[int, int]] = []
+            for j, who in found:
+                y = np.frombuffer(b["hashes"][j].as_py(), dtype=np.uint64)
+                who = np.array([i for i in who.tolist() if top(ca[i]) != top(cb[j])], dtype=np.int64)
+                for lo in range(0, len(who), 256):
+                    some = who[lo : lo + 256]
+                    both = _shared_rows([x[i] for i in some], y)
+                    for i in some[100 * both >= percent * (np.array([len(x[i]) for i in some]) + len(y) - both)].tolist():
+                        if top(ca[i]) != top(cb[j]):
+                            root[top(ca[i])] = top(cb[j])
+                            out.append((int(min(ia[i], ib[j])), int(max(ia[i], ib[j]))))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.int64())], names=["a", "b"])
+
+    arrow_batches(spark, 500)
+    return stage(dealt(held).mapInArrow(verify, "a long, b long").distinct(), "joined")
 
 
 def near_components(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
@@ -243,15 +317,10 @@ def near_components(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     shared = stage(join_skewed(rows, led, ["band"], total, heavy=led.filter(F.col("size") > max(64, total // 1000))), "shared")
     pairs = stage(shared.filter("class_id <> leader").select(F.col("leader").alias("a"), F.col("class_id").alias("b")).distinct(), "pairs")
     links = _verified(stage(_estimated(pairs, classes, percent), "likely"), docs, k, percent)
-    bandwise = shared.select("band", "class_id")
     labels = stage(components(links), "labels")
-    for partners in (2, 32, None):
-        more, put_off = _across(bandwise, classes, labels, percent, partners)
-        if not more.isEmpty():
-            links = links.unionByName(_verified(stage(more, "more"), docs, k, percent))
-            labels = stage(components(links), "labels")
-        if put_off.isEmpty():
-            break
+    more = _across(shared.select("band", "number", "class_id"), classes, labels, docs, k, percent)
+    if not more.isEmpty():
+        labels = stage(components(links.unionByName(more)), "labels")
     by_class = sets.join(labels.withColumnRenamed("node", "class_id"), "class_id", "left").select("set_id", F.coalesce("component", "class_id").alias("component_id"))
     ids = sketched.select("doc_id", F.col("n").alias("n_shingles"), "set_id")
     known = join_skewed(ids, stage(by_class, "by-class"), ["set_id"], total, "left")
