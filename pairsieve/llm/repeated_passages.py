@@ -33,7 +33,7 @@ LENGTH, GRAM = 50, 18
 #: Odd multipliers of the two prefix polynomials (arithmetic modulo 2**64).
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 MOST_RUN = 64
-UNIT_BYTES, SHARE_BYTES, BUCKET_BYTES = 1 << 21, 1 << 25, 1 << 22
+UNIT_BYTES, SHARE_BYTES, BUCKET_BYTES = 1 << 20, 1 << 24, 1 << 22
 _KEY = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("n", "<i4")])
 
 
