@@ -228,7 +228,7 @@ def label_perplexity(s, d):
     return M.precision_at_k(scored.select(F.col("doc_id").alias("pair_id"), (F.col("quality") == 1).alias("is_parallel"), F.lit("perplexity").alias("feature"), (-F.col("ppl")).alias("score")))
 
 
-add("measure_coverage", f"SELECT 2 AS n, (SELECT count(DISTINCT g) FROM (SELECT unnest(GRAMS) AS g FROM ranked WHERE rank <= 500)) AS chosen, (SELECT count(DISTINCT g) FROM (SELECT unnest(GRAMS) AS g FROM ranked)) AS every, round(chosen / every, 6) AS share".replace("GRAMS", f"[array_to_string({TOK('src')}[i : i + 1], ' ') FOR i IN range(1, len({TOK('src')}))]"), "ranked")(
+add("measure_coverage", "SELECT *, round(chosen / every, 6) AS share FROM (" + f"SELECT 2 AS n, (SELECT count(DISTINCT g) FROM (SELECT unnest(GRAMS) AS g FROM ranked WHERE rank <= 500)) AS chosen, (SELECT count(DISTINCT g) FROM (SELECT unnest(GRAMS) AS g FROM ranked)) AS every".replace("GRAMS", f"[array_to_string({TOK('src')}[i : i + 1], ' ') FOR i IN range(1, len({TOK('src')}))]") + ")", "ranked")(
     lambda s, d: (lambda r: M.coverage(r.filter("rank <= 500"), r, "src", 2))(stage(N.ranked(S.random_score(P.initial_filter(C.lag_pairs(s, d))))))
 )
 add("measure_lengths", f"SELECT bin, pairs, round(p, 6) AS share, round(-sum(p * log2(p)) OVER (), 6) AS entropy FROM (SELECT bin, count(*) AS pairs, count(*) / sum(count(*)) OVER () AS p FROM (SELECT floor(len({TOK('src')}) / 10)::BIGINT AS bin FROM lag_pairs) GROUP BY bin)", "lag_pairs")(lambda s, d: M.lengths(C.lag_pairs(s, d)))
