@@ -358,7 +358,7 @@ def _side_sql(kind: str, side: str) -> str:
         "foreign": (f"flatten(list_transform({tok}, lambda x, i: CASE WHEN {DRAW(at('f'), 100)} < share * 100 THEN [x, pool[{DRAW(at('w'), 1 << 20)} % len(pool) + 1]] ELSE [x] END))", "(len(new) - n) / len(new)"),
     }[kind]
     out = f"array_to_string(new, ' ') AS {'src' if side == 's' else 'tgt'}, array_to_string({other}, ' ') AS {'tgt' if side == 's' else 'src'}"
-    return f"SELECT pair_id, {out}, '{side}' AS side, round({done}, 6) AS share, round(1 - {done}, 6) AS target FROM (SELECT *, {new} AS new FROM (SELECT *, ceil(share * n)::INT AS k FROM (SELECT *, {share} AS share, len({tok}) AS n FROM dev_clean{', fr_pool' if kind == 'foreign' else ''})))"
+    return f"SELECT pair_id, {out}, '{side}' AS side, round({done}, 6) AS share, round(1 - ({done}), 6) AS target FROM (SELECT *, {new} AS new FROM (SELECT *, ceil(share * n)::INT AS k FROM (SELECT *, {share} AS share, len({tok}) AS n FROM dev_clean{', fr_pool' if kind == 'foreign' else ''})))"
 
 
 for _kind, _f in (("offset", Y.offset), ("delete", Y.delete), ("foreign", None)):
