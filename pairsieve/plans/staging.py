@@ -43,3 +43,14 @@ def views(spark: SparkSession, sf_dir: str, *names: str) -> None:
     """Temporary views over the given tables."""
     for n in names:
         spark.read.parquet(f"{sf_dir}/{n}.parquet").createOrReplaceTempView(n)
+
+
+_MADE: dict[tuple, object] = {}
+
+
+def memo(spark: SparkSession, key: tuple, build):
+    """What ``build`` makes, once per application and key: corpora and models that several methods start from (staged tables)."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _MADE:
+        _MADE[key] = build()
+    return _MADE[key]

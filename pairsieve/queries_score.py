@@ -17,7 +17,7 @@ from pairsieve.methods import sentvec as SV
 from pairsieve.methods import synth as Y
 from pairsieve.methods import vectors as V
 from pairsieve.oracles import DRAW, GRAMS, TOK, part, twin
-from pairsieve.plans.staging import stage
+from pairsieve.plans.staging import memo, stage
 from pairsieve.sources import corpora as C
 
 QUERIES: dict = {}
@@ -42,12 +42,12 @@ def toks(df, *keep):
 
 def clean(s, d, split="train"):
     """Trusted pairs: the training part of the cipher pairs."""
-    return stage(toks(C.cipher_pairs(s, d).filter(F.col("split") == split)), "clean")
+    return memo(s, ("clean", d, split), lambda: stage(toks(C.cipher_pairs(s, d).filter(F.col("split") == split)), "clean"))
 
 
 def judged(s, d):
     """Crawl pairs that the initial filter's cheap rules leave, with their truth."""
-    return stage(toks(C.crawl_pairs(s, d).filter("error_type not in ('over_long', 'copy')"), "is_parallel", "error_type"), "judged")
+    return memo(s, ("judged", d), lambda: stage(toks(C.crawl_pairs(s, d).filter("error_type not in ('over_long', 'copy')"), "is_parallel", "error_type"), "judged"))
 
 
 def r6(c, name=None):
@@ -111,7 +111,8 @@ part("score_cross", _overlap_sql("judged", "stok", "ttok", "idf_s", "idf_t", "ve
 
 
 def cross_words(s, d, c=None):
-    c = clean(s, d) if c is None else c
+    if c is None:
+        return memo(s, ("cross_words", d), lambda: cross_words(s, d, clean(s, d)))
     v = stage(V.random_index_cross(c), "vec")
     return [stage(O.words(V.idf(c, f"{x}tok"), v.filter(F.col("lang") == x)), "words") for x in "st"] + [V.unseen_idf(c)]
 
@@ -183,7 +184,8 @@ add("overlap_mono", "SELECT pair_id, round(p, 6) AS om_p, round(r, 6) AS om_r FR
 
 
 def hmm(s, d, back=False, c=None):
-    c = clean(s, d) if c is None else c
+    if c is None:
+        return memo(s, ("hmm", d, back), lambda: hmm(s, d, back, clean(s, d)))
     c = A.swap(c) if back else c
     return A.fit_hmm(c, A.fit_lexical(c, 3, prune=1e-4), 2)
 
@@ -194,7 +196,7 @@ add("align_hmm_score_st", None)(lambda s, d: A.score_hmm(A.swap(judged(s, d)), *
 
 def linked(s, d, method):
     c = clean(s, d)
-    return c, A.symmetrize(A.links(c, *hmm(s, d, c=c)), A.links(A.swap(c), *hmm(s, d, True, c), turned=True), method)
+    return c, A.symmetrize(A.links(c, *hmm(s, d)), A.links(A.swap(c), *hmm(s, d, True), turned=True), method)
 
 
 for _m in ("union", "intersection", "grow"):
@@ -369,6 +371,10 @@ add("synth_misalign", "SELECT a.pair_id, array_to_string(a.stok, ' ') AS src, ar
 
 
 def dev_set(s, d):
+    return memo(s, ("dev_set", d), lambda: _dev_set(s, d))
+
+
+def _dev_set(s, d):
     c = clean(s, d, "dev")
     t = clean(s, d)
     good, bad = (A.translate_lexical(c, "pair_id", "stok", t_table(t, k)) for k in (4, 1))
@@ -393,6 +399,10 @@ def features(s, d, rows, c):
 
 
 def dev_features(s, d):
+    return memo(s, ("dev_features", d), lambda: _dev_features(s, d))
+
+
+def _dev_features(s, d):
     rows = dev_set(s, d).withColumn("pair_id", F.xxhash64("pair_id", "error_type", "side"))
     return features(s, d, stage(rows), clean(s, d))
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pairsieve.functions.text import draw, tokenize
-from pairsieve.plans.staging import global_rank, stage
+from pairsieve.plans.staging import global_rank, memo, stage
 
 PAIR = "pair_id long, src string, tgt string"
 
@@ -38,6 +38,10 @@ def turn_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     """src_tok, tgt_tok, rank: the German type of frequency rank r stands for the English one of rank r."""
+    return memo(spark, ("lexicon", sf_dir), lambda: stage(_lexicon(spark, sf_dir), "lexicon"))
+
+
+def _lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     types = lines(spark, sf_dir).filter(F.col("lang").isin("de", "en")).select("lang", F.explode("tok").alias("t")).groupBy("lang", "t").agg(F.count(F.lit(1)).alias("n"))
     types = stage(types, "types")
     de, en = (global_rank(types.filter(F.col("lang") == x), [F.desc("n"), F.col("t")]).select("t", "rank") for x in ("de", "en"))
@@ -55,6 +59,10 @@ def _images(rows: DataFrame, words: DataFrame) -> DataFrame:
 
 def cipher_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """C1: distinct German lines of 5 to 150 tokens and their images; split by the md5 of the source."""
+    return memo(spark, ("cipher_pairs", sf_dir), lambda: stage(_cipher_pairs(spark, sf_dir), "cipher-pairs"))
+
+
+def _cipher_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     de = lines(spark, sf_dir).filter("lang = 'de' and size(tok) between 5 and 150").withColumn("src", F.array_join("tok", " "))
     first = de.groupBy("src").agg(F.min("line_id").alias("line_id")).withColumn("tok", F.split("src", " "))
     fold = draw(F.col("src"), 10)
@@ -68,6 +76,10 @@ KINDS = (("none", 31), ("misaligned", 51), ("wrong_language", 61), ("copy", 69),
 
 def crawl_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """C2: all German lines of 5 to 150 tokens, 31 in 100 with their image, the others with an error of a known kind."""
+    return memo(spark, ("crawl_pairs", sf_dir), lambda: stage(_crawl_pairs(spark, sf_dir), "crawl-pairs"))
+
+
+def _crawl_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     every = lines(spark, sf_dir)
     de = _images(every.filter("lang = 'de' and size(tok) between 5 and 150").select("line_id", "tok"), lexicon(spark, sf_dir))
     de = stage(global_rank(de, [F.col("line_id")], "rn"), "german")

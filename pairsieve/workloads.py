@@ -20,7 +20,7 @@ from pairsieve.methods import sentvec as SV
 from pairsieve.methods import translate as T
 from pairsieve.methods import vectors as V
 from pairsieve.oracles import MASK, STRIP, TOK, part, twin
-from pairsieve.plans.staging import stage
+from pairsieve.plans.staging import memo, stage
 from pairsieve.sources import corpora as C
 
 QUERIES: dict = {}
@@ -45,7 +45,7 @@ part("langid", "SELECT gram, lang, ln((coalesce(n, 0) + 1) / (total + (SELECT co
 
 
 def langid_model(s, d):
-    return LI.train(C.lines(s, d))
+    return memo(s, ("langid", d), lambda: LI.train(C.lines(s, d)))
 
 
 add("langid_trigram_table", "SELECT gram, lang, round(logp, 6) AS logp FROM langid", "langid")(lambda s, d: langid_model(s, d).select("gram", "lang", F.round("logp", 6).alias("logp")))
@@ -75,33 +75,53 @@ def filtered_crawl(s, d):
     return stage(Q.toks(P.initial_filter(pairs.join(kept.select("pair_id"), "pair_id", "left_semi")), "src", "tgt", "is_parallel", "error_type"), "filtered")
 
 
-def all_scores(s, d, rows, c):
+class Models:
+    """Everything that the rankings need from the clean pairs, trained once."""
+
+    def __init__(self, s, d):
+        c = self.clean = Q.clean(s, d)
+        self.cross, self.mono, self.hmm = Q.cross_words(s, d), Q.mono_words(c), [Q.hmm(s, d), Q.hmm(s, d, True)]
+        self.table = stage(Q.t_table(c), "t")
+        first = Q.t_table(c, 1).groupBy("s").agg(F.min(F.struct((-F.col("p")).alias("q"), "t")).alias("b"))
+        self.partners = stage(first.select(F.col("s").alias("src_tok"), F.col("b.t").alias("tgt_tok")), "partners")
+        self.lm = {(mark, x): L.fit(f(c), f"{x}tok", 3) for mark, f in (("ppl", lambda v: v), ("tag_ppl", Q.tagged)) for x in "st"}
+        units = c.select("pair_id", SV.units("stok", 2).alias("stok"), SV.units("ttok", 2).alias("ttok"))
+        self.units = stage(V.random_index_cross(units), "sv")
+        self.clean_cov = SV.fit_mahalanobis(stage(self.sentences(c).withColumn("z", SV.difference("s", "t"))), "z")
+
+    def sentences(self, rows):
+        a, b = (SV.embed(rows, "pair_id", f"{x}tok", self.units.filter(F.col("lang") == x), V.DIM, x, 2) for x in "st")
+        return a.join(b, "pair_id")
+
+
+def models(s, d):
+    return memo(s, ("models", d), lambda: Models(s, d))
+
+
+def all_scores(rows, m):
     """Every ranking of the sanity check as a column (larger is better) of ``rows``."""
-    keep = rows.columns
-    ws, wt, u = Q.cross_words(s, d, c)
-    wm, um = Q.mono_words(c)
-    mt = stage(A.translate_lexical(rows, "pair_id", "stok", Q.t_table(c), "mt"), "mt")
-    out = O.score(mt, "mt", "ttok", wm, wm, 2, um, um, "overlap_mono").drop("mt")
-    more = [
-        O.score(rows, "stok", "ttok", ws, wt, 1, u, u, "overlap_cross"),
-        FR.score_framed(mt, "mt", "ttok", wm, wm, 2, um, um, 1.0, "framed_mono"),
-        FR.score_framed(rows, "stok", "ttok", ws, wt, 1, u, u, 1.0, "framed_cross"),
-        A.score_hmm(rows, *Q.hmm(s, d, c=c)).withColumnRenamed("score", "hmm_tgt_given_src"),
-        A.score_hmm(A.swap(rows), *Q.hmm(s, d, True, c)).withColumnRenamed("score", "hmm_src_given_tgt"),
-        S.cipher_aligner(rows.select("pair_id", "src", "tgt"), Q.t_table(c, 1).groupBy("s").agg(F.min(F.struct((-F.col("p")).alias("q"), "t")).alias("b")).select(F.col("s").alias("src_tok"), F.col("b.t").alias("tgt_tok"))).select("pair_id", F.col("score").alias("aligner")),
+    (ws, wt, u), (wm, um) = m.cross, m.mono
+    mt = stage(A.translate_lexical(rows, "pair_id", "stok", m.table, "mt"), "mt")
+    sv = stage(m.sentences(rows), "sv")
+    parts = [
+        O.score(mt, "mt", "ttok", wm, wm, 2, um, um, "overlap_mono").select("pair_id", "overlap_mono_p", "overlap_mono_r"),
+        O.score(rows, "stok", "ttok", ws, wt, 1, u, u, "overlap_cross").select("pair_id", "overlap_cross_p", "overlap_cross_r"),
+        FR.score_framed(mt, "mt", "ttok", wm, wm, 2, um, um, 1.0, "framed_mono").select("pair_id", "framed_mono_p", "framed_mono_r"),
+        FR.score_framed(rows, "stok", "ttok", ws, wt, 1, u, u, 1.0, "framed_cross").select("pair_id", "framed_cross_p", "framed_cross_r"),
+        A.score_hmm(rows, *m.hmm[0]).withColumnRenamed("score", "hmm_tgt_given_src"),
+        A.score_hmm(A.swap(rows), *m.hmm[1]).withColumnRenamed("score", "hmm_src_given_tgt"),
+        S.cipher_aligner(rows.select("pair_id", "src", "tgt"), m.partners).select("pair_id", F.col("score").alias("aligner")),
         S.random_score(rows.select("pair_id")).withColumnRenamed("score", "random"),
+        sv.select("pair_id", V.cosine("s", "t").alias("sv_cosine")),
+        SV.mahalanobis(sv.select("pair_id", SV.difference("s", "t").alias("z")), "z", m.clean_cov).select("pair_id", (-F.col("distance")).alias("sv_mahalanobis")),
     ]
-    sv = stage(Q.trained(s, d, c, rows, 2), "sv")
-    own = stage(Q.trained(s, d, c, c, 2).withColumn("z", SV.difference("s", "t")), "sv-clean")
-    more.append(sv.select("pair_id", V.cosine("s", "t").alias("sv_cosine")))
-    more.append(SV.mahalanobis(sv.select("pair_id", SV.difference("s", "t").alias("z")), "z", SV.fit_mahalanobis(own, "z")).select("pair_id", (-F.col("distance")).alias("sv_mahalanobis")))
-    for mark, f in (("ppl", lambda x: x), ("tag_ppl", Q.tagged)):
-        a, b = (L.perplexity(f(rows), "pair_id", f"{x}tok", L.fit(f(c), f"{x}tok", 3), x) for x in "st")
-        both = stage(a.join(b, "pair_id"), "ppl")
-        more.append(both.select("pair_id", (-F.log("s")).alias(f"{mark}_src"), (-F.log("t")).alias(f"{mark}_tgt"), L.ratio("s", "t").alias(f"{mark}_ratio")))
-    for m in more:
-        out = out.join(stage(m.drop(*[k for k in keep if k != "pair_id" and k in m.columns]).drop("mt"), "score"), "pair_id", "left")
-    return stage(out.withColumnsRenamed({"overlap_mono_p": "overlap_mono_p"}), "scores")
+    for mark, f in (("ppl", lambda v: v), ("tag_ppl", Q.tagged)):
+        a, b = (L.perplexity(f(rows), "pair_id", f"{x}tok", m.lm[mark, x], x) for x in "st")
+        parts.append(a.join(b, "pair_id").select("pair_id", (-F.log("s")).alias(f"{mark}_src"), (-F.log("t")).alias(f"{mark}_tgt"), L.ratio("s", "t").alias(f"{mark}_ratio")))
+    out = rows
+    for p in parts:
+        out = out.join(stage(p, "score"), "pair_id", "left")
+    return stage(out, "scores")
 
 
 LABELLED = 300
@@ -109,26 +129,30 @@ RANKINGS = ["random", "aligner", "overlap_mono_p", "overlap_mono_r", "framed_mon
 COMBINED = ["overlap_mono_p", "overlap_mono_r", "overlap_cross_p", "overlap_cross_r", "hmm_src_given_tgt", "hmm_tgt_given_src", "sv_cosine", "ppl_ratio", "tag_ppl_ratio", "ppl_src", "ppl_tgt"]
 
 
-def with_regression(s, d, scores, c):
-    dev = stage(Q.dev_set(s, d).withColumn("pair_id", F.xxhash64("pair_id", "error_type", "side")).withColumn("src", F.array_join("stok", " ")).withColumn("tgt", F.array_join("ttok", " ")).filter("size(stok) > 0 and size(ttok) > 0"), "dev")
-    return R.predict(scores, R.fit_l1(all_scores(s, d, dev, c), COMBINED), "regression")
+def regression_weights(s, d):
+    def build():
+        dev = Q.dev_set(s, d).withColumn("pair_id", F.xxhash64("pair_id", "error_type", "side")).filter("size(stok) > 0 and size(ttok) > 0")
+        dev = stage(dev.withColumn("src", F.array_join("stok", " ")).withColumn("tgt", F.array_join("ttok", " ")), "dev")
+        return R.fit_l1(all_scores(dev, models(s, d)), COMBINED)
+
+    return memo(s, ("regression", d), build)
 
 
 @add("wl_sanity")
 def sanity(s, d):
     """Precision at k of all 21 rankings on about 300 filtered pairs in md5 order; k is the number of true pairs among them."""
-    c = Q.clean(s, d)
     few = stage(filtered_crawl(s, d).orderBy(F.md5(F.col("pair_id").cast("string"))).limit(LABELLED), "labelled")
-    scores = with_regression(s, d, all_scores(s, d, few, c), c)
+    scores = R.predict(all_scores(few, models(s, d)), regression_weights(s, d), "regression")
     names = [*RANKINGS, "regression"]
     return M.precision_at_k(scores.select("pair_id", "is_parallel", *[F.round(n, 9).alias(n) for n in names]).unpivot(["pair_id", "is_parallel"], names, "feature", "score"))
 
 
-def systems(s, d):
-    """Scored filtered crawl, and each system's (score column, novelty)."""
-    c = Q.clean(s, d)
-    scores = with_regression(s, d, all_scores(s, d, filtered_crawl(s, d), c), c)
-    return c, stage(scores, "systems"), {"Z": ("random", False), "H": ("hmm_tgt_given_src", False), "H+N": ("hmm_tgt_given_src", True), "O": ("overlap_mono_p", False), "O+N": ("overlap_mono_p", True), "R": ("regression", False), "R+N": ("regression", True)}
+SYSTEMS = {"Z": ("random", False), "H": ("hmm_tgt_given_src", False), "H+N": ("hmm_tgt_given_src", True), "O": ("overlap_mono_p", False), "O+N": ("overlap_mono_p", True), "R": ("regression", False), "R+N": ("regression", True)}
+
+
+def system_scores(s, d):
+    """The filtered crawl with the score of every system."""
+    return memo(s, ("system_scores", d), lambda: stage(R.predict(all_scores(filtered_crawl(s, d), models(s, d)), regression_weights(s, d), "regression"), "systems"))
 
 
 BUDGETS = {"10M": 0.1, "100M": 0.5}
@@ -137,10 +161,9 @@ BUDGETS = {"10M": 0.1, "100M": 0.5}
 
 def cube(s, d, tests, names=("Z", "H", "H+N", "O", "O+N", "R+N"), kinds=("lexical", "phrase")):
     """system, mt, budget, test_set, split, bleu of proxies trained on each selection; ``tests``: pair_id, stok, ttok, test_set, split."""
-    c, scores, known = systems(s, d)
-    out = None
+    scores, out = system_scores(s, d), None
     for name in names:
-        score, novel = known[name]
+        score, novel = SYSTEMS[name]
         ranked = N.ranked(scores.select("pair_id", "src", "tgt", "stok", "ttok", F.round(score, 9).alias("score")))
         if novel:
             ranked = N.novelty_filter(ranked)
