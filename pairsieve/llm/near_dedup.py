@@ -314,7 +314,7 @@ def near_components(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     classes = stage(sketched.join(sets.select(F.col("class_id").alias("doc_id"), F.col("set_id").alias("_s")), "doc_id").filter("set_id = _s").select(F.col("doc_id").alias("class_id"), "n", "registers").dropDuplicates(["class_id"]), "sketches")
     rows = _band_rows(classes)
     led = stage(rows.groupBy("band").agg(F.min("class_id").alias("leader"), F.count(F.lit(1)).alias("size")).filter("size > 1"), "leaders")
-    shared = stage(join_skewed(rows, led, ["band"], total, heavy=led.filter(F.col("size") > max(64, total // 1000))), "shared")
+    shared = stage(join_skewed(rows, led, ["band"], total, heavy=led.filter(F.col("size") > max(64, total * BANDS // 1000))), "shared")  # heavy by its share of the rows joined
     pairs = stage(shared.filter("class_id <> leader").select(F.col("leader").alias("a"), F.col("class_id").alias("b")).distinct(), "pairs")
     links = _verified(stage(_estimated(pairs, classes, percent), "likely"), docs, k, percent)
     labels = stage(components(links), "labels")
