@@ -247,14 +247,14 @@ def _across(shared: DataFrame, classes: DataFrame, labels: DataFrame, docs: Data
     across components has one of the latter. Sketches find the classes with a promising partner; their full sets then meet in
     the same blocks, where each promising pair is verified unless links found before it have already joined it.
     """
-    spark, total = shared.sparkSession, shared.count()
+    spark = shared.sparkSession
     marked = stage(shared.join(labels.withColumnRenamed("node", "class_id").hint("merge"), "class_id", "left").withColumn("component", F.coalesce("component", "class_id")), "marked")
     parts = marked.groupBy("band", "component").agg(F.count(F.lit(1)).alias("n"))
     # the largest component of a band, ties to the smaller one, from one number
     best = F.max(F.struct("n", (-F.col("component")).alias("c"))).alias("best")
     mixed = parts.groupBy("band").agg(F.sum("n").alias("all"), F.count(F.lit(1)).alias("components"), best).filter("components > 1")
     mixed = stage(mixed.select("band", "all", F.col("best.n").alias("most"), (-F.col("best.c")).alias("largest")), "mixed")
-    own = stage(join_skewed(marked, mixed, ["band"], total).join(classes.hint("merge"), "class_id"), "across")
+    own = stage(marked.join(mixed.hint("merge"), "band").join(classes.hint("merge"), "class_id"), "across")
     n_left, n_right = F.ceil(F.col("all") / BLOCK).cast("int"), F.ceil((F.col("all") - F.col("most")) / BLOCK).cast("int")
     keys = ("band", "i", "j")
 
@@ -314,7 +314,8 @@ def near_components(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     classes = stage(sketched.join(sets.select(F.col("class_id").alias("doc_id"), F.col("set_id").alias("_s")), "doc_id").filter("set_id = _s").select(F.col("doc_id").alias("class_id"), "n", "registers").dropDuplicates(["class_id"]), "sketches")
     rows = _band_rows(classes)
     led = stage(rows.groupBy("band").agg(F.min("class_id").alias("leader"), F.count(F.lit(1)).alias("size")).filter("size > 1"), "leaders")
-    shared = stage(join_skewed(rows, led, ["band"], total, heavy=led.filter(F.col("size") > max(64, total * BANDS // 1000))), "shared")  # heavy by its share of the rows joined
+    # a band meets one narrow row: adaptive execution splits a hot band's rows over tasks, and the merge itself streams them
+    shared = stage(rows.join(led.hint("merge"), "band"), "shared")
     pairs = stage(shared.filter("class_id <> leader").select(F.col("leader").alias("a"), F.col("class_id").alias("b")).distinct(), "pairs")
     links = _verified(stage(_estimated(pairs, classes, percent), "likely"), docs, k, percent)
     labels = stage(components(links), "labels")
