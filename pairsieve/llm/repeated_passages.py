@@ -4,12 +4,12 @@ A. Each window of ``length`` bytes has a key, the least hash among its ``GRAM``-
    a run. Runs with equal keys and bytes (prefix polynomial hashes) within a task's share of texts are settled there: only the
    first document's run travels, in compressed blocks, one per bucket of keys.
 B. Runs meet by key. Equal runs: all but the smallest document's are removed whole. Keys with different runs (the edges of
-   passages) need single windows: one representative of each different run is asked for.
+   passages) need single windows: one representative of each different run is asked for, with all places of that run in its document.
 C. The texts answer with the bytes of those runs, dealt out by key.
 D. Suffixes that start windows are sorted to the depth ``length``: by their first eight bytes, then by merges whose comparisons find the
    common extension by binary search over prefix hashes. Neighbours that agree to full depth are verified byte by byte; of equal
    windows the smallest document keeps its own.
-E. Removed windows meet the texts; the union of their bytes is cut out.
+E. Removed windows, at every place of their run, meet the texts; the union of their bytes is cut out.
 
 Null texts are empty; texts shorter than ``length`` keep all bytes; matches never cross documents, and a document's own repeats stay. Rows
 that repeat a doc_id are taken as the same document. An empty table gives an empty result. Other columns play no part, and
@@ -149,11 +149,12 @@ def _spread(blob: bytes) -> np.ndarray:
     return out
 
 
-_ASKED = "doc_id long, key long, at int, n int, removed boolean"
+_ASKED = "doc_id long, key long, at int, n int, removed boolean, places array<int>"
 
 
-def _rows(r: np.ndarray, removed: bool) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64)), pa.array(r["at"].copy()), pa.array(r["n"].copy()), pa.array(np.full(len(r), removed))], names=[x.split()[0] for x in _ASKED.split(", ")])
+def _rows(r: np.ndarray, removed: bool, places: pa.Array | None = None) -> pa.RecordBatch:
+    places = pa.nulls(len(r), pa.list_(pa.int32())) if places is None else places
+    return pa.RecordBatch.from_arrays([pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64)), pa.array(r["at"].copy()), pa.array(r["n"].copy()), pa.array(np.full(len(r), removed)), places], names=[x.split()[0] for x in _ASKED.split(", ")])
 
 
 def _bucketed(docs: DataFrame, buckets: int, length: int) -> DataFrame:
@@ -203,7 +204,11 @@ def _meet(buckets: int):
         lowest, highest = np.full(group[-1] + 1, np.iinfo(np.int64).max), np.full(group[-1] + 1, np.iinfo(np.int64).min)
         np.minimum.at(lowest, group, one["doc"])
         np.maximum.at(highest, group, one["doc"])
-        return pa.Table.from_batches([_rows(r[gone], True), _rows(one[(lowest < highest)[group]], False)])
+        mixed = (lowest < highest)[group]
+        count = np.diff(np.append(np.nonzero(new)[0], len(kept)))  # places of each different run in its document
+        offsets = np.concatenate([[0], np.cumsum(count[mixed])]).astype(np.int32)
+        places = pa.ListArray.from_arrays(pa.array(offsets), pa.array(kept["at"][np.repeat(mixed, count)]))
+        return pa.Table.from_batches([_rows(r[gone], True), _rows(one[mixed], False, places)])
 
     return run
 
@@ -301,7 +306,9 @@ def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, keys: np.ndarray, l
 
 def _sort_bucket(length: int):
     def run(t: pa.Table) -> pa.Table:
-        docs, keys, ats = t["doc_id"].to_numpy(), t["key"].to_numpy(), t["at"].to_numpy()
+        docs, keys = t["doc_id"].to_numpy(), t["key"].to_numpy()
+        places = t["places"].combine_chunks()
+        first, count, ats = places.offsets.to_numpy(), places.value_lengths().to_numpy().astype(np.int64), places.values.to_numpy()
         who, window = owned_elsewhere(t["bytes"].to_pylist(), docs, keys, length)
         by = np.lexsort((window, who))
         who, window = who[by], window[by]
@@ -309,14 +316,17 @@ def _sort_bucket(length: int):
         new[1:] = (who[1:] != who[:-1]) | (window[1:] != window[:-1] + 1)
         starts = np.nonzero(new)[0]
         n = np.diff(np.append(starts, len(who)))
-        return pa.table({"doc_id": docs[who[starts]], "at": (ats[who[starts]] + window[starts]).astype(np.int32), "n": n.astype(np.int32)})
+        who, window = who[starts], window[starts]
+        each = np.repeat(np.arange(len(who)), count[who])  # what goes at one place of a run goes at all of them
+        nth = np.arange(len(each)) - np.repeat(np.cumsum(count[who]) - count[who], count[who])
+        return pa.table({"doc_id": docs[who[each]], "at": (ats[first[who[each]] + nth] + window[each]).astype(np.int32), "n": n[each].astype(np.int32)})
 
     return run
 
 
 def _answered(docs: DataFrame, asked: DataFrame, length: int, buckets: int) -> DataFrame:
     """C: the bytes of the runs asked for, by bucket of their keys."""
-    lists = asked.groupBy("doc_id").agg(F.collect_list(F.struct("key", "at", "n")).alias("asked"))
+    lists = asked.groupBy("doc_id").agg(F.collect_list(F.struct("key", "at", "n", "places")).alias("asked"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -329,9 +339,9 @@ def _answered(docs: DataFrame, asked: DataFrame, length: int, buckets: int) -> D
             row = np.repeat(np.arange(len(texts)), counts)
             cut = [texts[r][a : a + k + length - 1] for r, a, k in zip(row.tolist(), at.tolist(), n.tolist())]
             bucket = (_mix(key.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(bucket), pa.array(b["doc_id"].to_numpy()[row]), pa.array(key), pa.array(at), pa.array(cut, pa.binary())], names=["bucket", "doc_id", "key", "at", "bytes"])
+            yield pa.RecordBatch.from_arrays([pa.array(bucket), pa.array(b["doc_id"].to_numpy()[row]), pa.array(key), flat.field("places"), pa.array(cut, pa.binary())], names=["bucket", "doc_id", "key", "places", "bytes"])
 
-    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "asked").mapInArrow(run, "bucket long, doc_id long, key long, at int, bytes binary")
+    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "asked").mapInArrow(run, "bucket long, doc_id long, key long, places array<int>, bytes binary")
 
 
 def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:

@@ -211,6 +211,31 @@ def test_repeated_passages(docs, none):
     assert repeated_passages.report(none).count() == 0
 
 
+@pytest.mark.parametrize("kind", ["periodic", "one passage", "random"])
+def test_repeats_inside_a_document(spark, kind):
+    """Runs that a later document holds several times, against brute force."""
+    rng = np.random.default_rng(5)
+    word = lambda n: "".join(rng.choice(list("abcdefghij"), n))
+    passage, left, right = word(90), word(70), word(70)
+    texts = {
+        "periodic": ["-" * 100, "-" * 1000, "ab" * 40, "ab" * 300 + "-" * 200],
+        "one passage": [word(60) + passage + word(60), (left + passage + right) * 3, word(20) + passage, (right + passage + left) * 2],
+        "random": ["".join(("xy" * 30, "z" * 70, passage, left + right, left)[k] for k in rng.integers(0, 5, 8)) for _ in range(30)],
+    }[kind]
+    own = {}
+    for i, t in enumerate(texts):
+        for s in range(len(t) - 49):
+            own.setdefault(t[s : s + 50], i)
+    rows = {r["doc_id"]: r for r in repeated_passages.report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(2)).collect()}
+    for i, t in enumerate(texts):
+        gone = np.zeros(len(t), bool)
+        for s in range(len(t) - 49):
+            if own[t[s : s + 50]] < i:
+                gone[s : s + 50] = True
+        kept = "".join(c for c, g in zip(t, gone) if not g)
+        assert (rows[i]["n_removed"], rows[i]["kept_sha256"]) == (int(gone.sum()), hashlib.sha256(kept.encode()).hexdigest())
+
+
 def test_suffix_sort():
     rng = np.random.default_rng(0)
     data = rng.integers(0, 2, 3000).astype(np.uint8)
