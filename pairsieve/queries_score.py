@@ -133,10 +133,11 @@ def _passage_sql(n: int) -> str:
 
 
 def _passages(s, d, n):
-    """The same-language metric on benchmark passages and document lines (W8)."""
+    """The same-language metric on benchmark passages and as many document lines (W8), whatever their length; the twin still drops long and split ones."""
     from pairsieve.functions.text import tokenize
 
-    p = C.passage_pairs(s, d).select((F.col("item_id") * 1_000_000_000_000 + F.col("line_id")).alias("pair_id"), tokenize("src").alias("stok"), tokenize("tgt").alias("ttok"), "is_parallel").filter("size(ttok) <= 150")
+    s.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "500")  # long texts carry a vector a token
+    p = C.passage_windows(s, d).select((F.col("item_id") * 1_000_000_000_000 + F.col("line_id")).alias("pair_id"), tokenize("src").alias("stok"), tokenize("tgt").alias("ttok"), "is_parallel")
     w, u = mono_words(clean(s, d))
     return O.score(stage(p), "stok", "ttok", w, w, n, u, u, "o")
 

@@ -116,6 +116,26 @@ def passage_pairs(spark: SparkSession, sf_dir: str, least: int = 3) -> DataFrame
     return both.select("item_id", "line_id", F.col("text").alias("src"), F.col("line").alias("tgt"), (F.instr("line", F.col("text")) > 0).alias("is_parallel"))
 
 
+def passage_windows(spark: SparkSession, sf_dir: str, least: int = 3) -> DataFrame:
+    """C5 over whole texts: as ``passage_pairs``, but an item of m lines meets every m successive lines of a document (all of a shorter one).
+
+    line_id is that of the first line. A text that holds an item holds it in such lines, so no containment runs over their edge.
+    The first and last word of an item may be cut, so few words need two less (one at least); an item without such words meets nothing.
+    """
+    long_words = lambda tok: F.array_distinct(F.filter(tok, lambda x: F.length(x) >= 5))
+    items = read(spark, sf_dir, "benchmark").withColumn("words", long_words(tokenize("text"))).withColumn("width", F.size(F.split("text", "\n")))
+    each = items.select("item_id", "width", F.greatest(F.least(F.lit(least), F.size("words") - 2), F.lit(1)).alias("need"), F.explode("words").alias("w"))
+    docs = read(spark, sf_dir, "documents").filter("text is not null").select("doc_id", "text", F.split("text", "\n").alias("all"))
+    rows = docs.select("doc_id", F.size("all").alias("height"), F.posexplode("all").alias("pos", "line"))
+    hits = rows.select("doc_id", "height", "pos", F.explode(long_words(tokenize("line"))).alias("w")).join(F.broadcast(each), "w")
+    last = F.least(F.col("pos"), F.greatest(F.col("height") - F.col("width"), F.lit(0)))
+    hits = hits.select("item_id", "doc_id", "w", "width", "need", F.explode(F.sequence(F.greatest(F.col("pos") - F.col("width") + 1, F.lit(0)), last)).alias("first")).distinct()
+    met = hits.groupBy("item_id", "doc_id", "first", "width", "need").agg(F.count(F.lit(1)).alias("n")).filter("n >= need")
+    both = met.join(docs, "doc_id").join(F.broadcast(items.select("item_id", F.col("text").alias("src"))), "item_id")
+    both = both.withColumn("tgt", F.array_join(F.slice("all", F.col("first") + 1, F.col("width")), "\n"))
+    return both.select("item_id", (F.col("doc_id") * 1_000_000 + F.col("first")).alias("line_id"), "src", "tgt", (F.instr("tgt", F.col("src")) > 0).alias("is_parallel"))
+
+
 def vector_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """C6: vectors 2k and 2k + 1; positive where they share a label."""
     v = read(spark, sf_dir, "embeddings")

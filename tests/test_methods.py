@@ -182,3 +182,19 @@ def test_published_averages(spark):
 def test_tokens(spark):
     r = spark.createDataFrame([("Ab, cd12 é!",)], "x string").select(T.tokenize("x").alias("t"), F.size(T.ngrams(T.tokenize("x"), 9)).alias("n")).first()
     assert r["t"] == ["ab", ",", "cd", "12", "é", "!"] and r["n"] == 0
+
+
+def test_passages_of_any_length_and_over_line_breaks(spark, tmp_path):
+    from pairsieve import queries_score as Q
+
+    d, rows = str(tmp_path), spark.read.parquet("/root/testdata/sf0.001/documents.parquet").filter("lang in ('de', 'en')").select("doc_id", "text", "lang", "source")
+    one, two = "violet harbour lanterns", "amber mountain\nsilver gardens"
+    texts = ["word " * 200 + one + " more" * 100, "first line\nan " + two + " end\nlast", "violet harbour lantern\nlanterns", "amber mountain silver gardens"]
+    more = spark.createDataFrame([(10**6 + i, t, "fr", "s1") for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string")
+    rows.unionByName(more).write.parquet(f"{d}/documents.parquet")
+    spark.createDataFrame([(1, one), (2, two)], "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
+    base = 10**6 * 10**6
+    got = {r["pair_id"] for r in Q._passages(spark, d, 2).filter("is_parallel").collect()}
+    assert got == {10**12 + base, 2 * 10**12 + base + 10**6 + 1}
+    top = Q.QUERIES["overlap_passages"](spark, d).first()
+    assert (top["k"], top["precision"]) == (2, 1.0)
