@@ -183,17 +183,17 @@ def cube(s, d, tests, names=("Z", "H", "H+N", "O", "O+N", "R+N"), kinds=("lexica
 @add("wl_mt_quality")
 def mt_quality(s, d):
     t = Q.clean(s, d, "dev").withColumn("split", F.lit("dev")).unionByName(Q.clean(s, d, "test").withColumn("split", F.lit("test")))
-    return cube(s, d, stage(t.withColumn("test_set", F.col("split"))), kinds=("lexical",))
+    return cube(s, d, stage(t.withColumn("test_set", F.col("split"))))
 
 
 @add("wl_official")
 def official(s, d):
-    """Seven sources as domains (the first is the development set); all systems as submissions, with ranks."""
+    """Seven sources as domains (the first is the development set); all systems, by both proxies, as submissions, with ranks."""
     held = Q.clean(s, d, "dev").unionByName(Q.clean(s, d, "test")).withColumn("doc_id", F.floor(F.col("pair_id") / 1_000_000))
     src = C.read(s, d, "documents").select("doc_id", "source")
     t = held.join(src, "doc_id").withColumn("k", F.pmod(F.regexp_extract("source", "([0-9]+)$", 1).cast("int"), F.lit(7)))
     t = t.select("pair_id", "stok", "ttok", F.concat(F.lit("domain"), "k").alias("test_set"), F.when(F.col("k") == 0, "dev").otherwise("test").alias("split"))
-    return M.ranks(cube(s, d, stage(t), ("Z", "O", "O+N"), ("lexical",)), ["mt", "budget", "test_set"])
+    return M.ranks(cube(s, d, stage(t), tuple(SYSTEMS)), ["mt", "budget", "test_set"])
 
 
 @add("wl_novelty_ablation")

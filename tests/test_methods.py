@@ -198,3 +198,34 @@ def test_passages_of_any_length_and_over_line_breaks(spark, tmp_path):
     assert got == {10**12 + base, 2 * 10**12 + base + 10**6 + 1}
     top = Q.QUERIES["overlap_passages"](spark, d).first()
     assert (top["k"], top["precision"]) == (2, 1.0)
+
+
+def test_both_proxies_and_all_systems(spark, monkeypatch):
+    from inspect import signature
+
+    from pairsieve import workloads as W
+
+    asked, real = [], signature(W.cube)
+
+    def cube(*a, **k):
+        b = real.bind(*a, **k)
+        b.apply_defaults()
+        asked.append((set(b.arguments["names"]), set(b.arguments["kinds"])))
+
+    monkeypatch.setattr(W, "cube", cube)
+    monkeypatch.setattr(W.M, "ranks", lambda *a: None)
+    for name in ("wl_mt_quality", "wl_official"):
+        W.QUERIES[name](spark, "/root/testdata/sf0.001")
+    assert asked == [({"Z", "H", "H+N", "O", "O+N", "R+N"}, {"lexical", "phrase"}), (set(W.SYSTEMS), {"lexical", "phrase"})]
+
+
+def test_cube_of_both_proxies(spark, monkeypatch):
+    from pairsieve import workloads as W
+
+    d = "/root/testdata/sf0.001"
+    few = W.Q.clean(spark, d).orderBy("pair_id").limit(12).withColumn("src", F.array_join("stok", " ")).withColumn("tgt", F.array_join("ttok", " "))
+    monkeypatch.setattr(W, "system_scores", lambda s, d: few.withColumn("random", F.lit(0.5)))
+    tests = few.select("pair_id", "stok", "ttok", F.lit("dev").alias("test_set"), F.lit("dev").alias("split"))
+    got = {(r["mt"], r["budget"]): r["bleu"] for r in W.cube(spark, d, tests, ("Z",)).collect()}
+    assert got.keys() == {(m, b) for m in ("lexical", "phrase") for b in W.BUDGETS} and None not in got.values()
+
