@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from pairsieve import published
-from pairsieve.functions.text import ngrams
+from pairsieve.functions.text import draw, ngrams
 from pairsieve.methods import align as A
 from pairsieve.methods import combine as R
 from pairsieve.methods import frames as FR
@@ -258,9 +258,11 @@ add("lm_order6", None)(lambda s, d: L.perplexity(judged(s, d), "pair_id", "ttok"
 
 @add("lm_mixture", None)
 def lm_mixture(s, d):
-    c = C.lines(s, d).filter("lang = 'en' and size(tok) between 5 and 60").withColumn("part", F.regexp_extract("source", "([0-9]+)$", 1).cast("int") % 4)
-    c = stage(c.select("line_id", "tok", "part"))
-    w = L.mixture([L.fit(c.filter(F.col("part") == k), "tok", 2) for k in range(4)], c.filter("line_id % 10 = 0"), "line_id", "tok", 5)
+    """Weights of four components (sources by their number, others by a hash), trained on eight tenths of the texts and fitted on all of the rest."""
+    number = F.regexp_extract(F.coalesce("source", F.lit("")), "([0-9]{1,18})$", 1).try_cast("long")
+    c = C.lines(s, d).filter("lang = 'en' and size(tok) > 0").withColumn("part", F.coalesce(number % 4, draw(F.coalesce("source", F.lit("")), 4)))
+    c = stage(c.select("line_id", "tok", "part", (draw(F.array_join("tok", " "), 10) < 8).alias("train")))
+    w = L.mixture([L.fit(c.filter(F.col("train") & (F.col("part") == k)), "tok", 5) for k in range(4)], c.filter("not train"), "line_id", "tok", 5)
     return s.createDataFrame([(k, float(x)) for k, x in enumerate(w)], "part int, weight double")
 
 

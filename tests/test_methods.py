@@ -229,3 +229,18 @@ def test_cube_of_both_proxies(spark, monkeypatch):
     got = {(r["mt"], r["budget"]): r["bleu"] for r in W.cube(spark, d, tests, ("Z",)).collect()}
     assert got.keys() == {(m, b) for m in ("lexical", "phrase") for b in W.BUDGETS} and None not in got.values()
 
+
+def test_mixture_is_held_out_and_whole(spark, tmp_path, monkeypatch):
+    from pairsieve import queries_score as Q
+
+    texts = ["\n".join(f"line {i} {j} of some words here" for j in range(12)) for i in range(8)] + ["two words\n" + "long " * 90, "line 1 1 of some words here"]
+    sources = [*(f"src{i}" for i in range(7)), None, "web", "src3"]
+    spark.createDataFrame([(i, t, "en", x) for i, (t, x) in enumerate(zip(texts, sources))], "doc_id long, text string, lang string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    trained, dev = [], []
+    monkeypatch.setattr(Q.L, "fit", lambda c, tok, order: trained.append((order, {(r["line_id"], tuple(r["tok"])) for r in c.collect()})))
+    monkeypatch.setattr(Q.L, "mixture", lambda models, c, *a: dev.extend((r["line_id"], tuple(r["tok"])) for r in c.collect()) or [0.25] * 4)
+    assert Q.QUERIES["lm_mixture"](spark, str(tmp_path)).count() == 4
+    train = set().union(*(t for _, t in trained))
+    assert [o for o, _ in trained] == [5] * 4 and sum(len(t) for _, t in trained) + len(dev) == 8 * 12 + 3
+    assert dev and not {t for _, t in train} & {t for _, t in dev}
+    assert {x for x, _ in train} | {x for x, _ in dev} == {i * 10**6 + j for i, t in enumerate(texts) for j in range(len(t.split("\n")))}
