@@ -73,12 +73,17 @@ def system_outputs(clean: DataFrame, good: DataFrame, bad: DataFrame) -> DataFra
     return out
 
 
-def build_dev(clean: DataFrame, pool: DataFrame, most: int = 11_000, outputs: DataFrame | None = None) -> DataFrame:
-    """All kinds together, about ``most`` rows by the md5 of pair and kind, with folds that keep a sentence's variants together."""
+def build_dev(clean: DataFrame, pool: DataFrame, most: int | None = 11_000, outputs: DataFrame | None = None) -> DataFrame:
+    """All kinds together, with folds that keep a sentence's variants together; about ``most`` rows by the md5 of pair and kind, or all."""
     out = positives(clean).unionByName(misalign(clean))
     for side in ("s", "t"):
         out = out.unionByName(offset(clean, side)).unionByName(delete(clean, side)).unionByName(insert_foreign(clean, side, pool))
     if outputs is not None:
         out = out.unionByName(outputs)
-    out = out.withColumn("order", F.md5(F.concat_ws(":", F.col("pair_id").cast("string"), "error_type", "side"))).withColumn("fold", draw(F.col("pair_id"), 10).cast("int"))
-    return out.orderBy("order").limit(most).drop("order")
+    out = out.withColumn("fold", draw(F.col("pair_id"), 10).cast("int"))
+    return out if most is None else sample(out, most)
+
+
+def sample(dev: DataFrame, most: int = 11_000) -> DataFrame:
+    """``most`` rows of a development set by the md5 of pair and kind."""
+    return dev.orderBy(F.md5(F.concat_ws(":", F.col("pair_id").cast("string"), "error_type", "side"))).limit(most)

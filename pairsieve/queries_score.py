@@ -374,18 +374,23 @@ add("synth_misalign", "SELECT a.pair_id, array_to_string(a.stok, ' ') AS src, ar
 
 
 def dev_set(s, d):
-    return memo(s, ("dev_set", d), lambda: _dev_set(s, d))
+    """The bounded sample that regressions are fitted on."""
+    return memo(s, ("dev_set", d), lambda: stage(Y.sample(dev_whole(s, d)), "dev"))
+
+
+def dev_whole(s, d):
+    return memo(s, ("dev_whole", d), lambda: _dev_set(s, d))
 
 
 def _dev_set(s, d):
     c = clean(s, d, "dev")
     t = clean(s, d)
     good, bad = (A.translate_lexical(c, "pair_id", "stok", t_table(t, k)) for k in (4, 1))
-    return stage(Y.build_dev(c, pool(s, d), outputs=Y.system_outputs(c, good, bad)), "dev")
+    return stage(Y.build_dev(c, pool(s, d), None, outputs=Y.system_outputs(c, good, bad)), "dev")
 
 
-add("synth_dev", None)(lambda s, d: _pairs_out(dev_set(s, d)).withColumn("rows", F.lit(1)))
-add("synth_system_outputs", None)(lambda s, d: dev_set(s, d).filter("error_type like '%system'").select("pair_id", "error_type", "target"))
+add("synth_dev", None)(lambda s, d: _pairs_out(dev_whole(s, d)).withColumn("rows", F.lit(1)))
+add("synth_system_outputs", None)(lambda s, d: dev_whole(s, d).filter("error_type like '%system'").select("pair_id", "error_type", "target"))
 
 FEATURES = ["oc_p", "oc_r", "lex", "ppl_s", "ppl_t", "ppl_ratio", "len_ratio"]
 

@@ -244,3 +244,18 @@ def test_mixture_is_held_out_and_whole(spark, tmp_path, monkeypatch):
     assert [o for o, _ in trained] == [5] * 4 and sum(len(t) for _, t in trained) + len(dev) == 8 * 12 + 3
     assert dev and not {t for _, t in train} & {t for _, t in dev}
     assert {x for x, _ in train} | {x for x, _ in dev} == {i * 10**6 + j for i, t in enumerate(texts) for j in range(len(t.split("\n")))}
+
+
+def test_synthetic_queries_are_not_sampled(spark, monkeypatch):
+    from pairsieve import queries_score as Q
+
+    few = spark.createDataFrame([(i, [f"a{i}", "b", "c", "d"], [f"x{i}", "y", "z", "v"]) for i in range(4_000)], "pair_id long, stok array<string>, ttok array<string>")
+    made = few.select("pair_id", F.col("ttok").alias("translation"))
+    pool = Q.pool(spark, "/root/testdata/sf0.001")
+    monkeypatch.setattr(Q, "clean", lambda *a: few)
+    monkeypatch.setattr(Q, "pool", lambda s, d: pool)
+    monkeypatch.setattr(Q.A, "translate_lexical", lambda *a: made)
+    monkeypatch.setattr(Q, "t_table", lambda *a: None)
+    assert Q.QUERIES["synth_system_outputs"](spark, "uncut").count() == 2 * 4_000
+    assert Q.QUERIES["synth_dev"](spark, "uncut").select("pair_id").distinct().count() == 4_000
+    assert Q.QUERIES["synth_dev"](spark, "uncut").count() > 11_000 == Q.dev_set(spark, "uncut").count()
