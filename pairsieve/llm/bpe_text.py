@@ -1,8 +1,8 @@
 """Whole texts to token ids by a public vocabulary file, through a bounded cache of text chunks.
 
-Both pre-tokenizers never look across a blank that stands between two non-blanks, so a text is cut there and each
-distinct chunk is tokenized once per worker. Texts outside the checked character range, with blanks in odd places or
-with special-token strings go to the tokenizers library whole; the ids are the library's in every case.
+Neither pre-tokenizer looks across a blank that a non-blank follows, so a text is cut there and each distinct chunk is
+tokenized once per worker. A chunk that holds a character outside the checked range is encoded by the tokenizers library; special-token
+strings are cut out first, as the library does. The ids are the library's in every case.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ CACHE = 500_000
 #: Characters for which cutting at blanks, lower-casing and normalising are the same in Python and in the library.
 _PLAIN = "\t\n\r\x20-\x7e\xa1-\xa7\xa9\xab\xac\xae\xb1\xb6\xb7\xbb\xbf-\xffĀ-įĹ-ňŊ-ž‐-―‘-‟†-•…€"
 ODD = re.compile(f"[^{_PLAIN}]")
-_INNER_BLANK = re.compile(r" \s| \Z")
+_BEFORE_WORD = re.compile(r" (?=\S)")
 
 
 def alphabet() -> list[str]:
@@ -42,35 +42,65 @@ def library(path: str) -> Tokenizer:
     return tok
 
 
-class ByteIds(dict):
-    """Chunk -> its ids as little-endian unsigned 32-bit bytes, by a byte-level BPE file."""
+class _Chunks(dict):
+    """Chunk (without ``lead``) -> ids of ``lead`` + chunk as little-endian unsigned 32-bit bytes."""
 
-    def __init__(self, path: str, cache: int = CACHE):
+    def __init__(self, owner: ByteIds, lead: str):
         super().__init__()
-        self.path, self.cap, self.lib = path, cache, library(path)
-        with open(path) as f:
-            spec = json.load(f)
-        back = {c: b for b, c in enumerate(alphabet())}
-        ranks = {bytes(back[c] for c in t): i for t, i in spec["model"]["vocab"].items()}
-        self.special = [t["content"] for t in spec["added_tokens"]]
-        self.enc = tiktoken.Encoding("chunks", pat_str=BYTE_PATTERN, mergeable_ranks={k: v for k, v in ranks.items() if k.decode("utf-8", "ignore") not in self.special}, special_tokens={})
+        self.owner, self.lead = owner, lead
 
     def __missing__(self, chunk: str) -> bytes:
-        if len(self) >= self.cap:
+        if self.lead and (not chunk or chunk[0].isspace()):
+            raise _InnerBlank
+        if len(self) >= self.owner.cap:
             self.clear()
-        ids = array("I", self.enc._core_bpe.encode_ordinary(chunk)).tobytes()
+        ids = self.owner.encode(self.lead + chunk)
         if len(chunk) < 64:
             self[chunk] = ids
         return ids
 
+
+class _InnerBlank(Exception):
+    """A blank that another blank or the end follows: such a text is cut by pattern."""
+
+
+class ByteIds:
+    """Ids of whole texts by a byte-level BPE file; texts are cut before blanks, chunks are looked up or encoded once."""
+
+    def __init__(self, path: str, cache: int = CACHE):
+        self.path, self.cap, self.lib = path, cache, library(path)
+        with open(path) as f:
+            spec = json.load(f)
+        back = {c: b for b, c in enumerate(alphabet())}
+        ranks = {bytes(back[c] for c in t): i for t, i in spec["model"]["vocab"].items()}
+        self.special = {t["content"]: np.array([t["id"]], dtype="<u4").tobytes() for t in spec["added_tokens"]}
+        self.cut = re.compile("|".join(f"({re.escape(s)})" for s in sorted(self.special, key=len, reverse=True))) if self.special else None
+        self.core = tiktoken.Encoding("chunks", pat_str=BYTE_PATTERN, mergeable_ranks={k: v for k, v in ranks.items() if k.decode("utf-8", "ignore") not in self.special}, special_tokens={})._core_bpe
+        self.head, self.after = _Chunks(self, ""), _Chunks(self, " ")
+
+    def encode(self, chunk: str) -> bytes:
+        """Ids of one chunk: the library's own where its pattern might know other characters than the fast one's."""
+        if ODD.search(chunk):
+            return np.array(self.lib.encode(chunk, add_special_tokens=False).ids, dtype="<u4").tobytes()
+        return array("I", self.core.encode_ordinary(chunk)).tobytes()
+
+    def _plain(self, text: str) -> bytes:
+        if not text:
+            return b""
+        try:
+            head, *rest = text.split(" ")
+            return (self.head[head] if head else b"") + b"".join(map(self.after.__getitem__, rest))
+        except _InnerBlank:
+            head, *rest = _BEFORE_WORD.split(text)
+            return (self.head[head] if head else b"") + b"".join(map(self.after.__getitem__, rest))
+
     def ids(self, text: str | None) -> bytes:
         """Ids of the whole text (null: none)."""
         if not text:
             return b""
-        if ODD.search(text) or _INNER_BLANK.search(text) or any(s in text for s in self.special):
-            return np.array(self.lib.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        head, *rest = text.split(" ")
-        return self[head] + b"".join(map(self.__getitem__, map(" ".__add__, rest)))
+        if self.cut is None or not any(s in text for s in self.special):
+            return self._plain(text)
+        return b"".join([self.special[x] if x in self.special else self._plain(x) for x in self.cut.split(text) if x])
 
 
 #: Fixed value: the word-level file's public split pattern; what it does not match is dropped.
