@@ -10,7 +10,7 @@ import tempfile
 import uuid
 from contextlib import contextmanager
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Drops the shuffle files of a finished write at once instead of when the driver next collects garbage.
@@ -24,8 +24,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession, label: str) -> str:
-    """A fresh path under the shared checkpoint folder; a local one only where none is set (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/checkpoints"
+    """A fresh path under the shared checkpoint folder; where none is set, a local one for a local master (tests) and an error else."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = f"{tempfile.gettempdir()}/checkpoints"
     return f"{base.rstrip('/')}/pairsieve-{label}-{uuid.uuid4().hex}"
 
 
@@ -57,6 +61,24 @@ def arrow_batches(spark: SparkSession, rows: int) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
+#: Rows of a table of plain ids that may be broadcast.
+SMALL_ROWS = 1_000_000
+
+
+def join_small(rows: DataFrame, ids: DataFrame, on: list[str], how: str, condition: Column | None = None) -> DataFrame:
+    """``rows`` joined to ``ids`` (staged, a few numbers a row): broadcast up to SMALL_ROWS counted rows, else a merge join."""
+    ids = F.broadcast(ids) if ids.count() <= SMALL_ROWS else ids.hint("merge")
+    return rows.join(ids, on if condition is None else condition, how)
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """``name`` with as many underscores as make it differ from all columns of ``df``."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def heavy_keys(rows: DataFrame, key: list[str], total: int, share: float = HEAVY_SHARE, least: int = 64) -> DataFrame:
     """Keys with more than ``share`` of ``total`` rows: at most 1/share of them, so they may be broadcast."""
     return rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n_key")).filter(F.col("n_key") > max(least, int(total * share)))
