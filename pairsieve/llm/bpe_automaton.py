@@ -1,15 +1,19 @@
 """BPE by a tokenization automaton: encode by table transitions, decode by emitting arc labels.
 
-The automaton accepts the distinct pre-split words of a batch. It starts as their prefix tree over single symbols (bytes,
-the last one carrying the end-of-word mark). Merge gadgets are then applied in rank order: for arcs p -u-> q -v-> r with
-a rule u v, state r is re-attached to p by an arc labelled uv. Every state keeps one incoming arc, so the automaton stays a
-tree, deterministic over tokens, and the path to a word's last state spells its tokens. Gadgets on different paths
-commute; a sweep applies every gadget whose rank is the least on all paths through it (leftmost on ties), which equals
-applying the rules one by one.
+``Automaton`` is compiled once from the merges alone. It starts with one state that every symbol (a byte, or a word's last byte, which
+carries the end-of-word mark) loops on. The merge gadgets are applied in rank order: for a rule u v, the state behind u is
+copied without its arc v, every state that has an arc u gets an arc uv, and uv leads where v led. So each token has a state of its own,
+which allows the tokens that may follow it, and a path that spells a word is its tokenization; it is the only one. A state's arcs are not
+written out (there would be 49,000 times 49,000): a gadget takes away arc v while u is the newest name of what was read, so state t
+allows w unless some rule joins a token on t's right edge with one on w's left edge while both were the newest. ``allows`` walks
+the two edges for that; what it finds is kept in a table of arcs.
 
-``decode`` here is the library's for a file without decoder: token strings with a blank between them.
+``encode`` runs forwards: a prefix tree of the token strings offers the arcs at each position, and the one that the state there allows
+is taken. All words of a batch advance side by side, by table look-ups only.
 
-Null text: empty (no ids, empty decoding). Repeated rows give repeated rows. Other columns are ignored.
+``decode`` joins the labels of the ids, as the library does for a file without decoder: token strings with a blank between them.
+
+Null text: empty (no ids, empty decoding). Repeated rows give repeated rows. Other columns are ignored. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,161 +28,237 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.bpe_text import ODD, WORD_PATTERN, alphabet, library, word_spec
+from pairsieve.llm.bpe_text import WordCutter, alphabet, word_spec
 from pairsieve.llm.common import arrow_batches, table
 
-_FAR = np.int64(1) << 40
+#: Rank of a token that no rule extends any more; symbols are born before all rules.
+_NEVER = np.int32(1 << 30)
+_SYMBOLS = 512
+
+
+class Table:
+    """Non-negative 64-bit keys -> 32-bit values in open addressing, for whole arrays at a time; missing keys give ``none``."""
+
+    def __init__(self, bits: int, none: int = -1):
+        self.none, self.n = none, 0
+        self.keys, self.values = np.full(1 << bits, -1, dtype=np.int64), np.full(1 << bits, none, dtype=np.int32)
+
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return ((key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - (len(self.keys).bit_length() - 1))).astype(np.int64)
+
+    def get(self, key: np.ndarray) -> np.ndarray:
+        at = self._slot(key)
+        held = self.keys[at]
+        out = np.where(held == key, self.values[at], np.int32(self.none))
+        todo = np.nonzero((held != key) & (held != -1))[0]
+        at = at[todo]
+        while len(todo):
+            at = (at + 1) & (len(self.keys) - 1)
+            held = self.keys[at]
+            hit = held == key[todo]
+            out[todo[hit]] = self.values[at[hit]]
+            go = ~hit & (held != -1)
+            todo, at = todo[go], at[go]
+        return out
+
+    def put(self, key: np.ndarray, value: np.ndarray) -> None:
+        """Distinct keys that are not in the table."""
+        while 2 * (self.n + len(key)) > len(self.keys):
+            old = self.keys != -1
+            k, v = self.keys[old], self.values[old]
+            self.__init__(len(self.keys).bit_length(), self.none)
+            self._place(k, v)
+        self._place(key, value)
+
+    def _place(self, key: np.ndarray, value: np.ndarray) -> None:
+        self.n += len(key)
+        at, todo = self._slot(key), np.arange(len(key))
+        while len(todo):
+            free = self.keys[at] == -1
+            self.keys[at[free]] = key[todo[free]]  # of several for one slot the last stays, the others go on
+            won = self.keys[at] == key[todo]
+            self.values[at[won]] = value[todo[won]]
+            todo, at = todo[~won], (at[~won] + 1) & (len(self.keys) - 1)
 
 
-class Merges:
-    """Rules as sorted (left, right) keys with rank and result; first symbols of bytes; the label strings."""
+class Automaton:
+    """Tokens are numbered by symbol (0 to 511: byte, plus 256 with the end mark) and then by the rule that makes them."""
 
     def __init__(self, path: str):
         spec, letters = word_spec(path), alphabet()
-        vocab = spec["vocab"]
-        self.labels = [""] * (max(vocab.values()) + 1)
-        for t, i in vocab.items():
-            self.labels[i] = t
-        self.first = np.array([[vocab[c], vocab[c + spec["end"]]] for c in letters], dtype=np.int64)
-        key = np.array([(vocab[a] << 20) | vocab[b] for a, b in spec["merges"]], dtype=np.int64)
-        order = np.argsort(key, kind="stable")
-        self.key, self.rank = key[order], order.astype(np.int64)
-        self.result = np.array([vocab[a + b] for a, b in spec["merges"]], dtype=np.int64)[order]
-
-    def find(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        """Row of the rule for each pair, -1 if there is none."""
-        key = (left << 20) | right
-        at = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
-        return np.where(self.key[at] == key, at, -1)
-
-
-def prefix_tree(words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Parent, symbol (byte, plus 256 on a word's last) and depth of each state, and each word's last state; words sorted, distinct."""
-    n = len(words)
-    size = np.fromiter(map(len, words), dtype=np.int64, count=n)
-    width = int(size.max())
-    flat = np.frombuffer(b"".join(words), dtype=np.uint8)
-    start = np.cumsum(size) - size
-    row = np.repeat(np.arange(n), size)
-    col = np.arange(len(flat)) - start[row]
-    grid = np.full((n, width), -1, dtype=np.int16)
-    grid[row, col] = flat
-    grid[np.arange(n), size - 1] += 256
-    fresh = np.ones((n, width), dtype=bool)
-    fresh[1:] = np.logical_or.accumulate(grid[1:] != grid[:-1], axis=1)
-    fresh &= grid >= 0
-    ids = np.where(fresh, np.cumsum(fresh).reshape(n, width), 0)  # state 0 is the start
-    state = np.maximum.accumulate(ids, axis=0)  # below a fresh state the same column keeps it while the prefix is shared
-    parent = np.zeros(int(fresh.sum()) + 1, dtype=np.int64)
-    symbol = np.full(len(parent), -1, dtype=np.int64)
-    r, c = np.nonzero(fresh)
-    symbol[ids[r, c]] = grid[r, c]
-    parent[ids[r, c]] = np.where(c > 0, state[r, np.maximum(c - 1, 0)], 0)
-    depth = np.zeros(len(parent), dtype=np.int64)
-    depth[ids[r, c]] = c + 1
-    return parent, symbol, depth, state[np.arange(n), size - 1]
+        vocab, end, merges = spec["vocab"], spec["end"], spec["merges"]
+        names = [*letters, *(c + end for c in letters), *(a + b for a, b in merges)]
+        number = {t: i for i, t in enumerate(names)}
+        if len(number) != len(names):
+            raise ValueError("two rules make one token; the automaton needs a state for each")
+        self.ids = np.array([vocab[t] for t in names], dtype=np.uint32)
+        self.labels = [b""] * (int(self.ids.max()) + 1)
+        self.labels += [b""] * (max([t["id"] + 1 for t in spec["special"]], default=0) - len(self.labels))
+        for t, i in [*vocab.items(), *((t["content"], t["id"]) for t in spec["special"])]:
+            self.labels[i] = t.encode()
+        n = len(names)
+        self.left, self.right = np.arange(n), np.arange(n)
+        self.born = np.arange(n, dtype=np.int32) - _SYMBOLS  # the rank of its rule
+        self.born[:_SYMBOLS] = -1
+        u, v = (np.array([number[m[k]] for m in merges], dtype=np.int64) for k in (0, 1))
+        self.left[_SYMBOLS:], self.right[_SYMBOLS:] = u, v
+        self.rules = Table(18)
+        self.rules.put((u << 20) | v, np.arange(len(merges), dtype=np.int32))
+        self.arcs = Table(18)  # (state, token) -> whether the state has the arc
+        self._spell()
+
+    def _spell(self) -> None:
+        """The prefix tree over the symbols of all tokens: node and symbol -> node, and the token that ends at a node."""
+        spelt: list[tuple[int, ...]] = [(s,) for s in range(_SYMBOLS)]
+        for i in range(_SYMBOLS, len(self.left)):
+            spelt.append(spelt[self.left[i]] + spelt[self.right[i]])
+        self.length = np.array([len(s) for s in spelt], dtype=np.int32)
+        node: dict[tuple[int, int], int] = {}
+        token = {}
+        for i, s in enumerate(spelt):
+            at = 0
+            for x in s:
+                at = node.setdefault((at, x), len(node) + 1)
+            token[at] = i
+        self.token = np.full(len(node) + 1, -1, dtype=np.int64)
+        self.token[list(token)] = list(token.values())
+        self.tree = Table(21)
+        self.tree.put(np.array([(a << 10) | x for a, x in node], dtype=np.int64), np.array(list(node.values()), dtype=np.int32))
+        self.root = np.full(_SYMBOLS, 0, dtype=np.int64)
+        self.root[[x for a, x in node if a == 0]] = [k for (a, x), k in node.items() if a == 0]
+
+    def allows(self, state: np.ndarray, token: np.ndarray) -> np.ndarray:
+        """Whether each state has an arc for the token, from the gadgets: down the state's right edge and the token's left edge."""
+        ok = np.ones(len(state), dtype=bool)
+        who, x, y = np.arange(len(state)), state, token
+        x_until, y_until = np.full(len(x), _NEVER), np.full(len(x), _NEVER)
+        while len(who):
+            rule = self.rules.get((x << 20) | y)
+            # x is newest from its birth until the rule that buries it; arc y from its birth, that rule included
+            taken = (rule > self.born[x]) & (rule < x_until) & (rule > self.born[y]) & (rule <= y_until)
+            ok[who[taken]] = False
+            older = self.born[x] > self.born[y]
+            go = ~taken & ((self.born[x] >= 0) | (self.born[y] >= 0))
+            down_x = older & go
+            down_y = ~older & go
+            x_until, y_until = np.where(down_x, self.born[x], x_until), np.where(down_y, self.born[y], y_until)
+            x, y = np.where(down_x, self.right[x], x), np.where(down_y, self.left[y], y)
+            who, x, y, x_until, y_until = who[go], x[go], y[go], x_until[go], y_until[go]
+        return ok
+
+    def has_arc(self, state: np.ndarray, token: np.ndarray) -> np.ndarray:
+        """``allows`` through the table of arcs."""
+        key = (state << 20) | token
+        found = self.arcs.get(key)
+        new = found < 0
+        if new.any():
+            fresh = np.unique(key[new])
+            if self.arcs.n > 1 << 20:  # a bounded table; what goes is found again
+                self.arcs = Table(18)
+            self.arcs.put(fresh, self.allows(fresh >> 20, fresh & ((1 << 20) - 1)).astype(np.int32))
+            found[new] = self.arcs.get(key[new])
+        return found > 0
+
+    def run(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """For non-empty words end to end: where each starts among the positions, the token that ends before each position (-1: none
+        does) on its way, how many tokens lead there, and the words' sizes."""
+        size = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+        start = np.cumsum(size + 1) - size - 1  # a word has a position before each symbol and one at its end
+        flat = np.frombuffer(b"".join(words), dtype=np.uint8).astype(np.int64)
+        symbol = np.full(int((size + 1).sum()), -1, dtype=np.int64)
+        symbol[np.arange(len(flat)) + np.repeat(np.arange(len(words)), size)] = flat
+        symbol[start + size - 1] += 256
+        state, count = np.full(len(symbol), -1, dtype=np.int64), np.zeros(len(symbol), dtype=np.int64)
+        order = np.argsort(-size, kind="stable")
+        live = np.searchsorted(-size[order], -np.arange(int(size[0]) if len(size) == 1 else int(size.max())), side="left")
+        for i, n in enumerate(live.tolist()):
+            at = start[order[:n]] + i
+            if i:
+                at = at[state[at] >= 0]  # no token ends elsewhere
+            here, end = at, at
+            node = self.root[symbol[at]]
+            while len(here):
+                end = end + 1
+                token = self.token[node]
+                some = np.nonzero(token >= 0)[0]
+                if i:
+                    some = some[self.has_arc(state[here[some]], token[some])]
+                state[end[some]] = token[some]
+                count[end[some]] = count[here[some]] + 1
+                go = np.nonzero(symbol[end] >= 0)[0]
+                node = self.tree.get((node[go] << 10) | symbol[end[go]])
+                more = np.nonzero(node >= 0)[0]
+                go, node = go[more], node[more].astype(np.int64)
+                here, end = here[go], end[go]
+        return start, state, count, size
+
+    def lengths(self, words: list[bytes]) -> np.ndarray:
+        """How many tokens each word has."""
+        if not words:
+            return np.zeros(0, dtype=np.int64)
+        start, _, count, size = self.run(words)
+        return count[start + size]
+
+    def encode(self, words: list[bytes]) -> list[bytes]:
+        """The words' ids as unsigned 32-bit bytes: the arcs on each word's path."""
+        if not words:
+            return []
+        start, state, count, size = self.run(words)
+        n = count[start + size]
+        out = np.zeros(int(n.sum()), dtype="<u4")
+        last, at, who = np.cumsum(n), start + size, np.arange(len(words))
+        left = n.copy()
+        while len(who):
+            token = state[at[who]]
+            left[who] -= 1
+            out[last[who] - n[who] + left[who]] = self.ids[token]
+            at[who] -= self.length[token]
+            who = who[left[who] > 0]
+        raw = out.tobytes()
+        ends = (4 * last).tolist()
+        return [raw[a:b] for a, b in zip([0, *ends], ends)]
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        return b" ".join(map(self.labels.__getitem__, ids.tolist()))
 
 
-class Automaton:
-    """States, arcs and final states for a set of words; ``paths`` reads the tokens of all words off the arcs."""
-
-    def __init__(self, words: list[bytes], merges: Merges):
-        parent, symbol, depth, self.final = prefix_tree(words)
-        label = np.where(symbol >= 0, merges.first[symbol % 256, symbol // 256], -1)
-        label[0] = -1
-        by_depth = np.argsort(depth, kind="stable")
-        levels = np.split(by_depth, np.cumsum(np.bincount(depth))[:-1])[1:]
-        rank = np.full(len(parent), _FAR)
-        rule = np.full(len(parent), -1, dtype=np.int64)
-        todo = np.nonzero(parent)[0]
-        while True:
-            rule[todo] = merges.find(label[parent[todo]], label[todo])
-            rank[todo] = np.where(rule[todo] >= 0, merges.rank[rule[todo]], _FAR)
-            # a state's path upwards and the branches below it: only those can hold a gadget that goes first
-            above, below = np.full(len(parent), _FAR), rank.copy()
-            for s in levels:
-                p = parent[s]
-                above[s] = np.minimum(above[p], rank[p])
-            for s in reversed(levels):
-                np.minimum.at(below, parent[s], below[s])
-            take = np.nonzero((rank < above) & (rank <= below) & (rank < _FAR))[0]
-            if not len(take):
-                break
-            label[take] = merges.result[rule[take]]
-            parent[take] = parent[parent[take]]
-            moved = np.zeros(len(parent), dtype=bool)
-            moved[take] = True
-            todo = np.nonzero((moved | moved[parent]) & (parent > 0))[0]
-            rank[take], rule[take] = _FAR, -1
-            levels = [s[np.minimum(above[s], below[s]) < _FAR] for s in levels]  # paths without a gadget are done
-            levels = [s for s in levels if len(s)]
-        self.parent, self.label = parent, label
-
-    def paths(self) -> list[np.ndarray]:
-        """Token ids of every word, by walking the arcs back from its last state."""
-        at, steps, n = self.final.copy(), [], len(self.final)
-        who = np.arange(n)
-        while len(at):
-            steps.append((who, self.label[at]))
-            at = self.parent[at]
-            keep = at > 0
-            at, who = at[keep], who[keep]
-        if not steps:
-            return []
-        depth = np.concatenate([np.full(len(w), -i) for i, (w, _) in enumerate(steps)])
-        owner, tokens = np.concatenate([w for w, _ in steps]), np.concatenate([t for _, t in steps])
-        tokens = tokens[np.lexsort((depth, owner))]
-        return np.split(tokens, np.cumsum(np.bincount(owner, minlength=n))[:-1])
+@lru_cache(2)
+def automaton(path: str) -> Automaton:
+    return Automaton(path)
 
 
 class AutomatonCodec(dict):
-    """Group of characters between blanks -> (ids as unsigned 32-bit bytes, decoded UTF-8 bytes with a blank before)."""
+    """Group of characters between blanks -> its ids as unsigned 32-bit bytes."""
 
     def __init__(self, path: str, cache: int = 400_000):
         super().__init__()
-        self.merges, self.lib, self.cap, self.special = Merges(path), library(path), cache, word_spec(path)["special"]
-        self.words: dict[str, tuple[bytes, bytes]] = {}
-        self.strings = [b" " + t.encode() for t in self.merges.labels]
+        self.machine, self.cut, self.cap = automaton(path), WordCutter(path), cache
+        self.words = self._special()
+
+    def _special(self) -> dict[bytes, bytes]:
+        return {s.encode(): ids for s, ids in self.cut.special.items()}
 
-    def learn(self, groups: list[str]) -> None:
-        new = [g for g in groups if g not in self]
+    def learn(self, groups: set[str]) -> None:
+        new = groups - self.keys()
         if len(self) + len(new) > self.cap:
             self.clear()
             new = groups
-        split = [WORD_PATTERN.findall(g.lower()) for g in new]
-        unseen = set().union(*split) - self.words.keys() if split else set()
+        split = [(g, self.cut.words(g)) for g in new]
+        unseen = {w for _, ws in split for w in ws if w not in self.words}
         if len(self.words) + len(unseen) > self.cap:
-            self.words.clear()
-            unseen = set().union(*split)
-        coded = sorted((w.encode(), w) for w in unseen)
-        for lo, hi in ((1, 25), (25, 97), (97, 1025)):  # the tree's table is as wide as its longest word
-            self._compile([x for x in coded if lo <= len(x[0]) < hi])
-        for x in coded:
-            if len(x[0]) > 1024:
-                self._compile([x])
-        for g, ws in zip(new, split):
-            found = [self.words[w] for w in ws]
-            self[g] = found[0] if len(found) == 1 else (b"".join([x[0] for x in found]), b"".join([x[1] for x in found]))
-
-    def _compile(self, coded: list[tuple[bytes, str]]) -> None:
-        if coded:
-            for (_, w), path in zip(coded, Automaton([x[0] for x in coded], self.merges).paths()):
-                self.words[w] = (path.astype("<u4").tobytes(), b"".join(map(self.strings.__getitem__, path.tolist())))
-
-    def encode(self, texts: list[str]) -> list[tuple[bytes, bytes]]:
-        """(ids, decoded text) of each text; odd texts go through the library whole."""
-        plain = [not ODD.search(t) and not any(s in t for s in self.special) for t in texts]
-        groups = [t.split() if p else None for t, p in zip(texts, plain)]
-        self.learn(list(set().union(*(g for g in groups if g))))
-        out = []
-        for t, g in zip(texts, groups):
-            if g is None:
-                ids = self.lib.encode(t, add_special_tokens=False).ids
-                out.append((np.array(ids, dtype="<u4").tobytes(), self.lib.decode(ids, skip_special_tokens=False).encode()))
-            else:
-                found = list(map(self.__getitem__, g))
-                out.append((b"".join([x[0] for x in found]), b"".join([x[1] for x in found])[1:]))
-        return out
+            self.words = self._special()
+            unseen = {w for _, ws in split for w in ws if w not in self.words}
+        # words of like size side by side: a long one would keep the others waiting, not change them
+        todo = sorted(unseen, key=len)
+        self.words.update(zip(todo, self.machine.encode(todo)))
+        for g, ws in split:
+            self[g] = self.words[ws[0]] if len(ws) == 1 else b"".join(map(self.words.__getitem__, ws))
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text."""
+        groups = [self.cut.groups(t) for t in texts]
+        self.learn(set().union(*groups))
+        return [b"".join(map(self.__getitem__, gs)) for gs in groups]
 
 
 @lru_cache(2)
@@ -196,9 +276,10 @@ def encode_decode(docs: DataFrame, path: str | None = None, group: int = 500, wi
         for b in batches:
             texts = [t or "" for t in b["text"].to_pylist()]
             for i in range(0, len(texts), group):
-                got = own.encode(texts[i : i + group])
-                cols = [pa.array([len(x) // 4 for x, _ in got], pa.int64()), *(pa.array([hashlib.sha256(x[k]).hexdigest() for x in got], pa.string()) for k in (0, 1))]
-                more = [pa.array([x for x, _ in got], pa.binary()), pa.array([d.decode() for _, d in got], pa.string())] if with_data else []
+                ids = own.encode(texts[i : i + group])
+                decoded = [own.machine.decode(np.frombuffer(x, dtype="<u4")) for x in ids]
+                cols = [pa.array([len(x) // 4 for x in ids], pa.int64()), *(pa.array([hashlib.sha256(x).hexdigest() for x in data], pa.string()) for data in (ids, decoded))]
+                more = [pa.array(ids, pa.binary()), pa.array([d.decode() for d in decoded], pa.string())] if with_data else []
                 yield pa.RecordBatch.from_arrays([b["doc_id"][i : i + group], *cols, *more], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"][: 4 + len(more)])
 
     kind = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids binary, decoded string" * with_data

@@ -23,6 +23,8 @@ CACHE = 500_000
 #: Characters for which cutting at blanks, lower-casing and normalising are the same in Python and in the library.
 _PLAIN = "\t\n\r\x20-\x7e\xa1-\xa7\xa9\xab\xac\xae\xb1\xb6\xb7\xbb\xbf-\xffĀ-įĹ-ňŊ-ž‐-―‘-‟†-•…€"
 ODD = re.compile(f"[^{_PLAIN}]")
+#: Blanks that some of the libraries here do not take for one.
+_ODD_BLANK = re.compile("[\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 _BEFORE_WORD = re.compile(r" (?=\S)")
 
 
@@ -105,32 +107,43 @@ class ByteIds:
 
 #: Fixed value: the word-level file's public split pattern; what it does not match is dropped.
 WORD_PATTERN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
-_END = b"\xff"  # stands for the end-of-word mark; no UTF-8 text holds this byte
-
-
 @lru_cache(4)
 def word_spec(path: str) -> dict:
     """Vocabulary, merges, byte alphabet and special tokens of a word-level BPE file."""
     with open(path) as f:
         spec = json.load(f)
-    return {"vocab": spec["model"]["vocab"], "merges": [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in spec["model"]["merges"]], "end": spec["model"]["end_of_word_suffix"], "special": [t["content"] for t in spec["added_tokens"]]}
-
-
-@lru_cache(2)
-def word_encoding(path: str) -> tiktoken.Encoding:
-    """The word-level merges over bytes, the end-of-word mark being one byte that merges before all else."""
-    spec, back = word_spec(path), {c: b for b, c in enumerate(alphabet())}
-
-    def raw(token: str) -> bytes:
-        return bytes(back[c] for c in token.removesuffix(spec["end"])) + _END * token.endswith(spec["end"])
-
-    order = [*(bytes([b]) for b in range(256)), *(bytes([b]) + _END for b in range(255)), *(raw(a) + raw(b) for a, b in spec["merges"])]
-    return tiktoken.Encoding("words", pat_str=r"[^\x00]+", mergeable_ranks={t: i for i, t in enumerate(dict.fromkeys(order))}, special_tokens={})
-
-
-def word_length(core, word: str) -> int:
-    """How many tokens a pre-token has; ``core`` is word_encoding(path)'s byte-pair core."""
-    return len(core.encode_single_piece(word.encode() + _END))
+    return {"vocab": spec["model"]["vocab"], "merges": [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in spec["model"]["merges"]], "end": spec["model"]["end_of_word_suffix"], "special": spec["added_tokens"]}
+
+
+class WordCutter:
+    """Texts to groups between blanks, and groups to pre-tokens (UTF-8), as a word-level BPE file's library does.
+
+    A special-token string is a group and a pre-token of its own. Groups with a character outside the checked range pass the library's
+    own normaliser and pre-tokenizer, which look at nothing beyond a blank.
+    """
+
+    def __init__(self, path: str):
+        self.lib = library(path)
+        self.special = {t["content"]: np.array([t["id"]], dtype="<u4").tobytes() for t in word_spec(path)["special"]}
+        self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
+        self.back = {c: b for b, c in enumerate(alphabet())}
+
+    def groups(self, text: str) -> list[str]:
+        if self.cut is not None and any(s in text for s in self.special):
+            return [g for x in self.cut.split(text) for g in ([x] if x in self.special else self._plain(x))]
+        return self._plain(text)
+
+    @staticmethod
+    def _plain(text: str) -> list[str]:
+        return text.split(" ") if _ODD_BLANK.search(text) else text.split()
+
+    def words(self, group: str) -> list[bytes]:
+        if group in self.special:
+            return [group.encode()]
+        if ODD.search(group):
+            found = self.lib.pre_tokenizer.pre_tokenize_str(self.lib.normalizer.normalize_str(group))
+            return [bytes(map(self.back.__getitem__, w)) for w, _ in found]
+        return [w.encode() for w in WORD_PATTERN.findall(group.lower())]
 
 
 @lru_cache(2)

@@ -1,74 +1,134 @@
-"""Token counts without token ids: pieces are counted once per distinct pre-token and joined to frequencies.
+"""Token counts without token ids: pieces are counted once per distinct pre-token and joined to per-document frequencies.
 
-Each Arrow batch turns documents into pre-token frequencies, counts the pieces of every pre-token it has not met, and sums
-frequency times pieces. The distinct pre-tokens are those of a batch plus a bounded cache carried through the task: a join
-through the cluster would shuffle one row per (document, pre-token), which is more than the texts themselves.
+1. ``frequencies``: a block (about ``BLOCK_BYTES`` of text of one task) is one row: its distinct pre-tokens, and for each document which
+   of them it holds how often. Staged.
+2. ``pieces``: the distinct pre-tokens of all blocks, each cut into pieces once; the tokenization automaton tells how many arcs its
+   path has. Staged.
+3. The blocks' pre-tokens meet that table in a join, the numbers of pieces go back to the blocks, and each document's count is
+   the sum of frequency times pieces. No document's ids are ever made.
 
-Null text: empty, 0 tokens. Repeated rows give repeated rows. Other columns are ignored.
+A block holds a pre-token once, so the most frequent one has one row per block in the join, not one per occurrence.
+
+Null text: empty, 0 tokens. Repeated rows give repeated rows. Other columns are ignored. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
-from functools import lru_cache
 
+import numpy as np
 from pairsieve import _tokenizer_assets
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.bpe_text import CACHE, ODD, WORD_PATTERN, library, word_encoding, word_length
-from pairsieve.llm.common import arrow_batches, table
+from pairsieve.llm.bpe_automaton import automaton
+from pairsieve.llm.bpe_text import WordCutter
+from pairsieve.llm.common import arrow_batches, stage, table
 
+BLOCK_BYTES = 1 << 24
+_BLOCK = "block long, words array<binary>, doc_ids array<long>, n_bytes array<long>, sizes array<int>, held array<int>, times array<int>"
 
-class PieceCounts(dict):
-    """Pre-token group between blanks -> how many tokens it has, by a word-level BPE file (lower case, blanks dropped)."""
 
-    def __init__(self, path: str, cache: int = CACHE):
-        super().__init__()
-        self.lib, self.core, self.cap = library(path), word_encoding(path)._core_bpe, cache
-        self.special = [t.content for t in self.lib.get_added_tokens_decoder().values()]
+class _Numbers(dict):
+    """Key -> its number, in order of first use."""
 
-    def plain(self, text: str) -> bool:
-        return not ODD.search(text) and not any(s in text for s in self.special)
+    def __missing__(self, key) -> int:
+        n = self[key] = len(self)
+        return n
 
-    def learn(self, groups: list[str]) -> None:
-        new = [g for g in groups if g not in self]
-        if len(self) + len(new) > self.cap:
-            self.clear()
-            new = groups
-        for g in new:
-            self[g] = sum(word_length(self.core, w) for w in WORD_PATTERN.findall(g.lower()))
 
-    def counts(self, texts: list[str]) -> list[int]:
-        plain = [self.plain(t) for t in texts]
-        freq = [Counter(t.split()) if p else None for t, p in zip(texts, plain)]
-        self.learn(list(set().union(*(f for f in freq if f))))
-        return [sum(map(int.__mul__, f.values(), map(self.__getitem__, f))) if f is not None else len(self.lib.encode(t, add_special_tokens=False)) for t, f in zip(texts, freq)]
+def _offsets(sizes: np.ndarray) -> np.ndarray:
+    return np.concatenate([[0], np.cumsum(sizes)])
 
 
-@lru_cache(2)
-def piece_counts(path: str) -> PieceCounts:
-    return PieceCounts(path)
+def block_frequencies(texts: list[str], cut: WordCutter) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct pre-tokens of the texts; how many of them each text holds, which ones, and how often."""
+    groups, words = _Numbers(), _Numbers()
+    of_text = [np.fromiter(map(groups.__getitem__, g := cut.groups(t)), dtype=np.int64, count=len(g)) for t in texts]
+    of_group = [[*map(words.__getitem__, cut.words(g))] for g in groups]
+    many = np.fromiter(map(len, of_group), dtype=np.int64, count=len(of_group))
+    first, flat = _offsets(many), np.fromiter((w for g in of_group for w in g), dtype=np.int64, count=int(many.sum()))
+    sizes, held, times = [], [], []
+    for g in of_text:
+        n = many[g]
+        at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[g], n)
+        w, k = np.unique(flat[at], return_counts=True)
+        sizes.append(len(w))
+        held.append(w)
+        times.append(k)
+    return list(words), np.array(sizes, dtype=np.int32), np.concatenate(held).astype(np.int32), np.concatenate(times).astype(np.int32)
 
 
-def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048, group: int = 100) -> DataFrame:
-    """doc_id, n_bytes (UTF-8), n_tokens, over_limit (more than ``limit`` tokens)."""
-    path = path or _tokenizer_assets.path("word_bpe_49k.json")
+def frequencies(docs: DataFrame, path: str) -> DataFrame:
+    """One row per block (staged): ``words`` and, document after document, ``sizes`` numbers of ``held`` words and their ``times``."""
     arrow_batches(docs.sparkSession, 500)
+    names = [x.split()[0] for x in _BLOCK.split(", ")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cut, block = WordCutter(path), TaskContext.get().partitionId() << 32
+        ids, sizes, texts, size = [], [], [], 0
+
+        def flush() -> pa.RecordBatch:
+            words, n, held, times = block_frequencies(texts, cut)
+            cols = [[block], [words], [ids], [sizes], [n], [held], [times]]
+            kinds = [pa.int64(), pa.list_(pa.binary()), *[pa.list_(pa.int64())] * 2, *[pa.list_(pa.int32())] * 3]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
+
+        for b in batches:
+            for doc, n, text in zip(*(b[c].to_pylist() for c in ("doc_id", "n_bytes", "text"))):
+                ids.append(doc)
+                sizes.append(n)
+                texts.append(text)
+                size += n
+                if size >= BLOCK_BYTES:
+                    yield flush()
+                    block, ids, sizes, texts, size = block + 1, [], [], [], 0
+        if ids:
+            yield flush()
+
+    text = F.coalesce("text", F.lit(""))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.octet_length(text).cast("long").alias("n_bytes"), text.alias("text"))
+    return stage(rows.mapInArrow(run, _BLOCK), "frequencies")
+
+
+def pieces(words: DataFrame, path: str) -> DataFrame:
+    """word, pieces for every distinct ``word`` (staged)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = piece_counts(path)
+        machine, special = automaton(path), {s.encode() for s in WordCutter(path).special}
         for b in batches:
-            if b.num_rows:
-                texts = b["text"].to_pylist()
-                n = [n for i in range(0, len(texts), group) for n in own.counts(texts[i : i + group])]
-                yield pa.RecordBatch.from_arrays([b["doc_id"], b["n_bytes"], pa.array(n, pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
-
-    texts = docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text"))
-    out = texts.withColumn("n_bytes", F.octet_length("text").cast("long")).mapInArrow(run, "doc_id long, n_bytes long, n_tokens long")
-    return out.withColumn("over_limit", F.col("n_tokens") > limit)
+            found = b["word"].to_pylist()
+            by = sorted(range(len(found)), key=lambda i: len(found[i]))
+            n = np.ones(len(found), dtype=np.int32)
+            plain = [i for i in by if found[i] not in special]
+            n[plain] = machine.lengths([found[i] for i in plain])
+            yield pa.RecordBatch.from_arrays([b["word"], pa.array(n)], names=["word", "pieces"])
+
+    arrow_batches(words.sparkSession, 5000)
+    return stage(words.select("word").distinct().mapInArrow(run, "word binary, pieces int"), "pieces")
+
+
+def _summed(key: tuple, block: pa.Table, counted: pa.Table) -> pa.Table:
+    each = np.zeros(len(counted), dtype=np.int64)
+    each[counted["pos"].to_numpy()] = counted["pieces"].to_numpy()
+    row = block.combine_chunks()
+    held, times, sizes = (row[c].combine_chunks().flatten().to_numpy() for c in ("held", "times", "sizes"))
+    at = _offsets(sizes)
+    total = np.concatenate([[0], np.cumsum(each[held] * times)])
+    ids, n_bytes = (row[c].combine_chunks().flatten() for c in ("doc_ids", "n_bytes"))
+    return pa.table({"doc_id": ids, "n_bytes": n_bytes, "n_tokens": total[at[1:]] - total[at[:-1]]})
+
+
+def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048) -> DataFrame:
+    """doc_id, n_bytes (UTF-8), n_tokens, over_limit (more than ``limit`` tokens)."""
+    path = path or _tokenizer_assets.path("word_bpe_49k.json")
+    blocks = frequencies(docs, path)
+    words = blocks.select("block", F.posexplode("words").alias("pos", "word"))
+    counted = stage(words.join(pieces(words, path).hint("merge"), "word").select("block", "pos", "pieces"), "counted")
+    rows = blocks.drop("words").groupBy("block").cogroup(counted.groupBy("block")).applyInArrow(_summed, "doc_id long, n_bytes long, n_tokens long")
+    return rows.withColumn("over_limit", F.col("n_tokens") > limit)
 
 
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -113,9 +113,11 @@ def test_automaton(docs, none):
 def test_automaton_on_random_words():
     rng = np.random.default_rng(2)
     words = sorted({bytes(rng.choice(list(b"abeinrst"), rng.integers(1, 14)).tolist()) for _ in range(3000)})
-    got = bpe_automaton.Automaton(words, bpe_automaton.Merges(WORD)).paths()
+    words += [c * n for c in (b"a", b"-", b"ab", b"=-") for n in range(1, 60)]
+    machine = bpe_automaton.Automaton(WORD)
     want = library(WORD).encode_batch([w.decode() for w in words], add_special_tokens=False)
-    assert [g.tolist() for g in got] == [e.ids for e in want]
+    assert [np.frombuffer(g, "<u4").tolist() for g in machine.encode(words)] == [e.ids for e in want]
+    assert machine.lengths(words).tolist() == [len(e.ids) for e in want]
 
 
 def test_token_counts(docs, none):
