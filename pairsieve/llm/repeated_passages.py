@@ -1,19 +1,24 @@
 """Repeated passages by a hash-compared suffix sort: every byte covered by a ``length``-byte string of an earlier document goes.
 
 A. Each window of ``length`` bytes has a key, the least hash among its ``GRAM``-byte strings; consecutive windows with one key form
-   a run. Runs with equal keys and bytes (prefix polynomial hashes) within a task's share of texts are settled there: only the
-   first document's run travels, in compressed blocks, one per bucket of keys.
-B. Runs meet by key. Equal runs: all but the smallest document's are removed whole. Keys with different runs (the edges of
-   passages) need single windows: one representative of each different run is asked for, with all places of that run in its document.
-C. The texts answer with the bytes of those runs, dealt out by key.
-D. Suffixes that start windows are sorted to the depth ``length``: by their first eight bytes, then by merges whose comparisons find the
-   common extension by binary search over prefix hashes. Neighbours that agree to full depth are verified byte by byte; of equal
-   windows the smallest document keeps its own.
+   a run. Runs with equal keys and content hashes (prefix polynomial hashes) within a task's share of texts are compared byte by byte and
+   settled there: only the first document's run travels, in compressed blocks, one per bucket of keys.
+B. Runs meet by key. Of runs that seem equal, the smallest document's owns the content and the others claim to repeat it. Keys with
+   different owned runs (the edges of passages) need single windows: one representative of each is asked for, with all places of that run
+   in its document.
+C. The texts answer with the bytes of claims, owners and representatives. A content with many claims is dealt out in parts, each with the
+   owner's bytes; a key with many representatives in parts by the hash of the windows, so one passage's edges spread.
+D. Claims are compared with the owner's bytes. Suffixes that start windows are sorted to the depth ``length``: by their first eight bytes,
+   then by merges whose comparisons find the common extension by binary search over prefix hashes. Neighbours that agree to full depth are
+   verified byte by byte; of equal windows the smallest document keeps its own.
 E. Removed windows, at every place of their run, meet the texts; the union of their bytes is cut out.
 
+So no byte goes without a comparison of bytes. A run whose bytes differ although key and content hash agree (two chance collisions of 64
+bits at once) is compared window by window with its owner only.
+
 Null texts are empty; texts shorter than ``length`` keep all bytes; matches never cross documents, and a document's own repeats stay. Rows
-that repeat a doc_id are taken as the same document. An empty table gives an empty result. Other columns play no part, and
-are carried by ``without_repeats``.
+that repeat a doc_id are taken as the same document, and should hold the same text. An empty table gives an empty result. Other columns play
+no part, and are carried by ``without_repeats``, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,14 +32,16 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import arrow_batches, stage, table
+from pairsieve.llm.common import arrow_batches, free_name, stage, table
 
 LENGTH, GRAM = 50, 18
 #: Odd multipliers of the two prefix polynomials (arithmetic modulo 2**64).
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 MOST_RUN = 64
 UNIT_BYTES, SHARE_BYTES, BUCKET_BYTES = 1 << 20, 1 << 24, 1 << 22
-_KEY = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("n", "<i4")])
+#: Claims of one content, or representatives of one key, that are dealt out together.
+PART_ROWS = 1000
+_KEY = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("n", "<i4"), ("row", "<i4")])
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -117,17 +124,27 @@ def runs(docs: list[int], texts: list[bytes], length: int = LENGTH, gram: int =
     out["key"] = key[starts]
     out["content"] = _mix(PrefixHashes(data, BASES[1]).of(starts, starts + n + length - 1) + n.astype(np.uint64))
     out["doc"] = np.array([docs[i] for i in keep])[which]
-    out["at"], out["n"] = starts - first[which], n
+    out["at"], out["n"], out["row"] = starts - first[which], n, np.array(keep)[which]
     return out
 
 
 def settle(r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Runs sorted by (key, content, document), and which of them are not in their first document."""
+    """Runs sorted by (key, content, document), and for each the first run of its key and content."""
     r = r[np.lexsort((r["at"], r["doc"], r["content"], r["key"]))]
     new = np.ones(len(r), dtype=bool)
     new[1:] = (r["key"][1:] != r["key"][:-1]) | (r["content"][1:] != r["content"][:-1])
-    owner = r["doc"][np.nonzero(new)[0]][np.cumsum(new) - 1] if len(r) else r["doc"]
-    return r, r["doc"] > owner
+    return r, np.nonzero(new)[0][np.cumsum(new) - 1]
+
+
+def _repeats(r: np.ndarray, lead: np.ndarray, texts: list[bytes], length: int) -> np.ndarray:
+    """Which runs hold the very bytes of their lead, which is in a smaller document."""
+    gone = r["doc"] > r["doc"][lead]
+    who = np.nonzero(gone)[0]
+    x, y = r[who], r[lead[who]]
+    size = (x["n"] + length - 1).tolist()
+    same = [texts[i][a : a + k] == texts[j][b : b + k] for i, a, j, b, k in zip(x["row"].tolist(), x["at"].tolist(), y["row"].tolist(), y["at"].tolist(), size)]
+    gone[who] = np.array(same, dtype=bool) & (x["n"] == y["n"])
+    return gone
 
 
 def _squeeze(r: np.ndarray) -> bytes:
@@ -144,24 +161,29 @@ def _spread(blob: bytes) -> np.ndarray:
     out = np.empty(n, dtype=_KEY)
     out["doc"] = np.cumsum(np.ascontiguousarray(raw[: 8 * n].reshape(8, n).T).view(np.int64).ravel())
     out["at"] = np.ascontiguousarray(raw[8 * n : 12 * n].reshape(4, n).T).view(np.int32).ravel()
-    out["n"] = raw[12 * n : 13 * n]
+    out["n"], out["row"] = raw[12 * n : 13 * n], -1
     out["key"], out["content"] = (raw[k * n : (k + 8) * n].copy().view(np.uint64) for k in (13, 21))
     return out
 
 
-_ASKED = "doc_id long, key long, at int, n int, removed boolean, places array<int>"
+#: ``removed``: settled. Else ``splits`` parts of the key to be sorted in (0: none), ``proofs`` parts of claims that an owner has, and
+#: ``claim`` the part of a claim (-1: not one); ``places`` of the run in the document.
+_ASKED = "doc_id long, key long, content long, at int, n int, removed boolean, splits int, proofs int, claim int, places array<int>"
 
 
-def _rows(r: np.ndarray, removed: bool, places: pa.Array | None = None) -> pa.RecordBatch:
+def _asked(r: np.ndarray, removed: bool, splits=0, proofs=0, claim=-1, places: pa.Array | None = None) -> pa.RecordBatch:
+    full = lambda x: pa.array(np.broadcast_to(np.asarray(x, dtype=np.int32), len(r)).copy())
     places = pa.nulls(len(r), pa.list_(pa.int32())) if places is None else places
-    return pa.RecordBatch.from_arrays([pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64)), pa.array(r["at"].copy()), pa.array(r["n"].copy()), pa.array(np.full(len(r), removed)), places], names=[x.split()[0] for x in _ASKED.split(", ")])
+    cols = [pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64)), pa.array(r["content"].view(np.int64)), pa.array(r["at"].copy()), pa.array(r["n"].copy()), pa.array(np.full(len(r), removed)), full(splits), full(proofs), full(claim), places]
+    return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in _ASKED.split(", ")])
 
 
 def _bucketed(docs: DataFrame, buckets: int, length: int) -> DataFrame:
     """A: (bucket, block of runs); runs settled within the share go to buckets of their own, from ``buckets`` on."""
 
-    def blocks(r: np.ndarray, serial: int) -> Iterator[pa.RecordBatch]:
-        r, gone = settle(r)
+    def blocks(r: np.ndarray, texts: list[bytes], serial: int) -> Iterator[pa.RecordBatch]:
+        r, lead = settle(r)
+        gone = _repeats(r, lead, texts, length)
         bucket = (_mix(r["key"]) % np.uint64(buckets)).astype(np.int64)
         bucket[gone] = buckets + serial % buckets
         by = np.argsort(bucket, kind="stable")
@@ -170,22 +192,30 @@ def _bucketed(docs: DataFrame, buckets: int, length: int) -> DataFrame:
         yield pa.RecordBatch.from_arrays([pa.array(names), pa.array([_squeeze(p) for p in parts], pa.binary())], names=["bucket", "block"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ids, texts, held, found, share, serial = [], [], 0, [], 0, 0
+        ids, texts, first, held, found, share, serial = [], [], 0, 0, [], 0, 0
+
+        def unit() -> np.ndarray:
+            r = runs(ids[first:], texts[first:], length)
+            r["row"] += first
+            return r
+
         for b in batches:
             for doc, text in zip(b["doc_id"].to_pylist(), b["text"].to_pylist()):
+                if doc is None:
+                    continue
                 ids.append(doc)
                 texts.append((text or "").encode())
                 held += len(texts[-1])
                 if held >= UNIT_BYTES:
-                    found.append(runs(ids, texts, length))
+                    found.append(unit())
                     share, serial = share + held, serial + doc
-                    ids, texts, held = [], [], 0
+                    first, held = len(ids), 0
                 if share >= SHARE_BYTES:
-                    yield from blocks(np.concatenate(found), serial)
-                    found, share = [], 0
-        found.append(runs(ids, texts, length))
+                    yield from blocks(np.concatenate(found), texts, serial)
+                    ids, texts, first, found, share = [], [], 0, [], 0
+        found.append(unit())
         if sum(map(len, found)):
-            yield from blocks(np.concatenate(found), serial)
+            yield from blocks(np.concatenate(found), texts, serial)
 
     return docs.mapInArrow(run, "bucket long, block binary")
 
@@ -194,21 +224,28 @@ def _meet(buckets: int):
     def run(t: pa.Table) -> pa.Table:
         r = np.concatenate([_spread(x) for x in t["block"].to_pylist()])
         if t["bucket"][0].as_py() >= buckets:
-            return pa.Table.from_batches([_rows(r, True)])
-        r, gone = settle(r)
-        kept = r[~gone]
-        new = np.ones(len(kept), dtype=bool)  # a different run of its key: the first of its document's
-        new[1:] = (kept["key"][1:] != kept["key"][:-1]) | (kept["content"][1:] != kept["content"][:-1])
-        one = kept[new]
-        group = np.cumsum(np.concatenate([[True], one["key"][1:] != one["key"][:-1]])) - 1
+            return pa.Table.from_batches([_asked(r, True)])
+        r, lead = settle(r)
+        new = np.ones(len(r), dtype=bool)  # a run of its document: the first of its places there
+        new[1:] = (lead[1:] != lead[:-1]) | (r["doc"][1:] != r["doc"][:-1])
+        at = np.nonzero(new)[0]
+        one, lead = r[at], lead[at]
+        count = np.diff(np.append(at, len(r)))
+        places = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(count)]).astype(np.int32)), pa.array(r["at"].copy()))
+        own = at == lead  # the smallest document's run
+        nth = np.arange(len(at)) - np.maximum.accumulate(np.where(own, np.arange(len(at)), 0))  # 1, 2, ... for the claims of a content
+        claims = np.diff(np.append(np.nonzero(own)[0], len(at))) - 1
+        owners = one[own]
+        group = np.cumsum(np.concatenate([[True], owners["key"][1:] != owners["key"][:-1]])) - 1
         lowest, highest = np.full(group[-1] + 1, np.iinfo(np.int64).max), np.full(group[-1] + 1, np.iinfo(np.int64).min)
-        np.minimum.at(lowest, group, one["doc"])
-        np.maximum.at(highest, group, one["doc"])
-        mixed = (lowest < highest)[group]
-        count = np.diff(np.append(np.nonzero(new)[0], len(kept)))  # places of each different run in its document
-        offsets = np.concatenate([[0], np.cumsum(count[mixed])]).astype(np.int32)
-        places = pa.ListArray.from_arrays(pa.array(offsets), pa.array(kept["at"][np.repeat(mixed, count)]))
-        return pa.Table.from_batches([_rows(r[gone], True), _rows(one[mixed], False, places)])
+        np.minimum.at(lowest, group, owners["doc"])
+        np.maximum.at(highest, group, owners["doc"])
+        splits = np.where(lowest < highest, -(-np.bincount(group) // PART_ROWS), 0)[group]
+        proofs = -(-claims // PART_ROWS)
+        wanted = (splits > 0) | (proofs > 0)
+        where = np.nonzero(own)[0][wanted]
+        asked = _asked(owners[wanted], False, splits[wanted], proofs[wanted], -1, places.take(pa.array(where)))
+        return pa.Table.from_batches([asked, _asked(one[~own], False, 0, 0, (nth[~own] - 1) // PART_ROWS, places.take(pa.array(np.nonzero(~own)[0])))])
 
     return run
 
@@ -269,8 +306,16 @@ def suffix_sort(data: np.ndarray, at: np.ndarray, depth: int, h: PrefixHashes |
     return at
 
 
-def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, keys: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
-    """(context, window) of all windows that a smaller document among the contexts holds as well."""
+def window_codes(data: bytes, length: int) -> np.ndarray:
+    """A hash of every ``length``-byte window."""
+    return _mix(PrefixHashes(np.frombuffer(data, dtype=np.uint8)).all(length))
+
+
+def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, splits: np.ndarray, parts: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
+    """(context, window) of all windows that a smaller document among the contexts holds as well; of a context in ``splits``, only the windows
+    of its part count."""
+    if not contexts:
+        return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
     size = np.array([len(c) for c in contexts])
     data = np.frombuffer(b"".join(contexts), dtype=np.uint8)
     first = np.cumsum(size) - size
@@ -279,6 +324,10 @@ def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, keys: np.ndarray, l
     at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + first[owner]
     h = PrefixHashes(data)
     code = _mix(h.of(at, at + length))
+    mine = (code % splits[owner].astype(np.uint64)).astype(np.int64) == parts[owner]
+    owner, at, code = owner[mine], at[mine], code[mine]
+    if not len(at):
+        return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
     by = np.lexsort((docs[owner], code))
     c, d = code[by], docs[owner][by]
     same = np.zeros(len(by), dtype=bool)  # windows whose hash two documents share go on to the sort
@@ -304,44 +353,101 @@ def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, keys: np.ndarray, l
     return who[gone], (at - first[who])[gone]
 
 
+_ANSWER = "bucket long, doc_id long, key long, content long, splits int, part int, claim boolean, places array<int>, bytes binary"
+
+
+def _at_all_places(rows: np.ndarray, window: np.ndarray, n: np.ndarray, places: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Removed windows of one place of a run, at all its places: (row, first window in the document, number)."""
+    first, count, ats = places.offsets.to_numpy(), places.value_lengths().to_numpy().astype(np.int64), places.values.to_numpy()
+    each = np.repeat(np.arange(len(rows)), count[rows])
+    nth = np.arange(len(each)) - np.repeat(np.cumsum(count[rows]) - count[rows], count[rows])
+    return rows[each], ats[first[rows[each]] + nth] + window[each], n[each]
+
+
+def _proven(t: pa.Table, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row, first window, number) of claims that the owner's bytes bear out, row by row; splits is 0 for claims and owners."""
+    names = list(zip(*(t[c].to_pylist() for c in ("key", "content", "part"))))
+    claim, data, docs = t["claim"].to_pylist(), t["bytes"].to_pylist(), t["doc_id"].to_pylist()
+    owner = {k: (d, i) for k, c, d, i in zip(names, claim, data, docs) if not c}
+    rows, window, n = [], [], []
+    for i in [i for i, c in enumerate(claim) if c]:
+        held, doc = owner[names[i]]
+        if data[i] == held:
+            rows.append(i)
+            window.append(0)
+            n.append(len(held) - length + 1)
+        elif doc < docs[i]:  # two hashes agree by chance
+            for w in range(len(data[i]) - length + 1):
+                if data[i][w : w + length] in held:
+                    rows.append(i)
+                    window.append(w)
+                    n.append(1)
+    return tuple(np.array(x, dtype=np.int64) for x in (rows, window, n))
+
+
 def _sort_bucket(length: int):
     def run(t: pa.Table) -> pa.Table:
-        docs, keys = t["doc_id"].to_numpy(), t["key"].to_numpy()
-        places = t["places"].combine_chunks()
-        first, count, ats = places.offsets.to_numpy(), places.value_lengths().to_numpy().astype(np.int64), places.values.to_numpy()
-        who, window = owned_elsewhere(t["bytes"].to_pylist(), docs, keys, length)
-        by = np.lexsort((window, who))
-        who, window = who[by], window[by]
-        new = np.ones(len(who), dtype=bool)
-        new[1:] = (who[1:] != who[:-1]) | (window[1:] != window[:-1] + 1)
-        starts = np.nonzero(new)[0]
-        n = np.diff(np.append(starts, len(who)))
-        who, window = who[starts], window[starts]
-        each = np.repeat(np.arange(len(who)), count[who])  # what goes at one place of a run goes at all of them
-        nth = np.arange(len(each)) - np.repeat(np.cumsum(count[who]) - count[who], count[who])
-        return pa.table({"doc_id": docs[who[each]], "at": (ats[first[who[each]] + nth] + window[each]).astype(np.int32), "n": n[each].astype(np.int32)})
+        t = t.combine_chunks()
+        splits = t["splits"].to_numpy()
+        out = []
+        for sort in (False, True):
+            some = t.filter(pa.array((splits > 0) == sort)).combine_chunks()
+            if not len(some):
+                continue
+            docs = some["doc_id"].to_numpy()
+            if sort:
+                rows, window = owned_elsewhere(some["bytes"].to_pylist(), docs, some["splits"].to_numpy(), some["part"].to_numpy(), length)
+                by = np.lexsort((window, rows))
+                rows, window = rows[by], window[by]
+                new = np.ones(len(rows), dtype=bool)
+                new[1:] = (rows[1:] != rows[:-1]) | (window[1:] != window[:-1] + 1)
+                starts = np.nonzero(new)[0]
+                n = np.diff(np.append(starts, len(rows)))
+                rows, window = rows[starts], window[starts]
+            else:
+                rows, window, n = _proven(some, length)
+            rows, at, n = _at_all_places(rows, window, n, some["places"].combine_chunks())
+            out.append((docs[rows], at.astype(np.int32), n.astype(np.int32)))
+        return pa.table({c: np.concatenate([o[i] for o in out]) for i, c in enumerate(("doc_id", "at", "n"))})
 
     return run
 
 
+def _answers(doc: int, text: bytes, asked: list[dict], length: int) -> Iterator[tuple]:
+    """Rows of _ANSWER, but for the bucket, to what one document was asked for."""
+    for a in asked:
+        size = a["n"] + length - 1
+        held: dict[bytes, list[int]] = {}
+        for p in a["places"]:  # one content, or (by chance) several
+            held.setdefault(text[p : p + size], []).append(p)
+        for data, places in held.items():
+            if a["claim"] >= 0:
+                yield doc, a["key"], a["content"], 0, a["claim"], True, places, data
+            elif places[0] == a["at"]:
+                for part in range(a["proofs"]):
+                    yield doc, a["key"], a["content"], 0, part, False, places[:1], data
+            if a["splits"] == 1:
+                yield doc, a["key"], 0, 1, 0, False, places, data
+            elif a["splits"]:
+                for part in np.unique(window_codes(data, length) % np.uint64(a["splits"])).tolist():
+                    yield doc, a["key"], 0, a["splits"], int(part), False, places, data
+
+
 def _answered(docs: DataFrame, asked: DataFrame, length: int, buckets: int) -> DataFrame:
-    """C: the bytes of the runs asked for, by bucket of their keys."""
-    lists = asked.groupBy("doc_id").agg(F.collect_list(F.struct("key", "at", "n", "places")).alias("asked"))
+    """C: the bytes of the runs asked for, by bucket of their keys (and contents, and parts)."""
+    lists = asked.groupBy("doc_id").agg(F.collect_list(F.struct("key", "content", "at", "n", "splits", "proofs", "claim", "places")).alias("asked"))
+    fields = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.list_(pa.int32()), pa.binary()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if not b.num_rows:
-                continue
-            lists_ = b["asked"]
-            flat, counts = lists_.flatten(), np.diff(lists_.offsets.to_numpy())
-            key, at, n = (flat.field(k).to_numpy() for k in ("key", "at", "n"))
-            texts = [(t or "").encode() for t in b["text"].to_pylist()]
-            row = np.repeat(np.arange(len(texts)), counts)
-            cut = [texts[r][a : a + k + length - 1] for r, a, k in zip(row.tolist(), at.tolist(), n.tolist())]
-            bucket = (_mix(key.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(bucket), pa.array(b["doc_id"].to_numpy()[row]), pa.array(key), flat.field("places"), pa.array(cut, pa.binary())], names=["bucket", "doc_id", "key", "places", "bytes"])
+            rows = [x for doc, text, lists_ in zip(*(b[c].to_pylist() for c in ("doc_id", "text", "asked"))) for x in _answers(doc, (text or "").encode(), lists_, length)]
+            if rows:
+                cols = [pa.array(c, k) for c, k in zip(zip(*rows), fields)]
+                key, content, part = (cols[i].to_numpy().astype(np.uint64) for i in (1, 2, 4))
+                bucket = (_mix(key + _mix(content + np.uint64(1)) + _mix(part + np.uint64(3))) % np.uint64(buckets)).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(bucket), *cols], names=[x.split()[0] for x in _ANSWER.split(", ")])
 
-    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "asked").mapInArrow(run, "bucket long, doc_id long, key long, places array<int>, bytes binary")
+    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "asked").mapInArrow(run, _ANSWER)
 
 
 def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
@@ -352,7 +458,7 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     n_bytes = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n_bytes // BUCKET_BYTES))
     met = stage(_bucketed(docs, buckets, length).groupBy("bucket").applyInArrow(_meet(buckets), _ASKED), "runs")
-    contexts = _answered(docs, met.filter("not removed").drop("removed"), length, buckets)
+    contexts = _answered(docs, met.filter("not removed"), length, buckets)
     windows = stage(contexts.groupBy("bucket").applyInArrow(_sort_bucket(length), "doc_id long, at int, n int"), "windows")
     return met.filter("removed").select("doc_id", "at", "n").unionByName(windows)
 
@@ -369,10 +475,12 @@ def spans(at: np.ndarray, n: np.ndarray, length: int) -> np.ndarray:
     return np.stack([start[i], np.append(reach[i[1:] - 1], reach[-1])], axis=1)
 
 
-def _each(docs: DataFrame, length: int) -> DataFrame:
+def _each(docs: DataFrame, length: int, windows: str = "windows") -> DataFrame:
     """``docs`` with ``windows``: the windows removed from each row's text."""
-    lists = removals(docs, length).groupBy(F.col("doc_id").alias("_doc")).agg(F.collect_list(F.struct("at", "n")).alias("windows"))
-    return docs.join(lists.hint("merge"), docs["doc_id"].cast("long") == F.col("_doc"), "left").drop("_doc")
+    key, doc = free_name(docs, "key"), free_name(docs, "doc")
+    lists = removals(docs, length).groupBy(F.col("doc_id").alias(doc)).agg(F.collect_list(F.struct("at", "n")).alias(windows))
+    keyed = docs.withColumn(key, F.col("doc_id").cast("long"))
+    return keyed.join(lists.hint("merge"), keyed[key] == lists[doc], "left").drop(key, doc)
 
 
 def _cut(text: bytes, windows: list[dict] | None, length: int) -> tuple[bytes, np.ndarray]:
@@ -402,19 +510,19 @@ def report(docs: DataFrame, length: int = LENGTH, with_spans: bool = False) -> D
 
 def without_repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     """``docs`` with repeated passages cut out of ``text`` (bytes of a character cut in two go too) and ``n_chars`` made anew."""
-    columns, kind = docs.columns, docs.schema
+    columns, kind, windows = docs.columns, docs.schema, free_name(docs, "windows")
     arrow = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kind)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if b.num_rows:
-                texts = [t if not w else _cut(t.encode(), w, length)[0].decode("utf-8", "ignore") for t, w in zip(b["text"].to_pylist(), b["windows"].to_pylist())]
+                texts = [t if not w else _cut(t.encode(), w, length)[0].decode("utf-8", "ignore") for t, w in zip(b["text"].to_pylist(), b[windows].to_pylist())]
                 new = {"text": pa.array(texts, pa.string())}
                 if "n_chars" in columns:
                     new["n_chars"] = pa.array([None if t is None else len(t) for t in texts], b["n_chars"].type)
                 yield pa.RecordBatch.from_arrays([new.get(c, b[c]) for c in columns], names=columns)
 
-    return _each(docs, length).select(*columns, "windows").mapInArrow(run, arrow)
+    return _each(docs, length, windows).mapInArrow(run, arrow)
 
 
 def op3_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
