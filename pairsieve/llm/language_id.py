@@ -1,12 +1,12 @@
 """Language identification: script ranges narrow the candidates, Viterbi over per-word scores labels spans.
 
-``fit`` counts letter trigrams and whole words of about ``per_lang`` hash-chosen labelled documents of each language (the bound
-is this parameter), and keeps the ``max_features`` most frequent features. ``predict`` looks at every word of every whole
+``fit`` counts letter trigrams and whole words of about ``per_lang`` hash-chosen labelled documents of each language; that sample is the only
+bound, and the model has every language and feature in it. ``predict`` looks at every word of every whole
 text: the script of its letters selects the languages that were seen to use it, naive Bayes scores those, and Viterbi with
 a penalty for each switch of language gives every word a label. The document's language has the most letters.
 
 Null texts and texts without a letter: ``und``, score 0. Ties go to the language that sorts first. An empty table gives an empty
-result; with no labelled rows at all everything is ``und``. Other columns play no part.
+result; with no labelled rows at all everything is ``und``. Repeated rows give repeated rows. Other columns play no part.
 """
 
 from __future__ import annotations
@@ -21,9 +21,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import arrow_batches, stage, table
+from pairsieve.llm.common import arrow_batches, table
 
-WORD = re.compile(r"[^\W\d_]+")
+
+def _numerals() -> str:
+    """Characters that count as word characters and are neither letters nor decimal digits (superscripts, Roman numerals, fractions)."""
+    return "".join(chr(c) for c in range(0x110000) if chr(c).isalnum() and not chr(c).isalpha() and not chr(c).isdecimal())
+
+
+#: Runs of letters.
+WORD = re.compile(rf"[^\W\d_{_numerals()}]+")
 #: First code points of script ranges, in order (fixed values, from the Unicode block list); 0 is Latin and all unlisted ones.
 SCRIPTS = ((0x370, 1), (0x400, 2), (0x530, 3), (0x590, 4), (0x600, 5), (0x780, 0), (0x900, 6), (0x980, 0), (0xE00, 7), (0xE80, 0), (0x10A0, 8), (0x1100, 9), (0x1200, 0), (0x1F00, 1), (0x2000, 0), (0x3040, 10), (0x3100, 0), (0x3400, 11), (0xA000, 0), (0xAC00, 9), (0xD7B0, 0), (0xF900, 11), (0xFB00, 0), (0x20000, 11))
 N_SCRIPTS = 12
@@ -72,10 +79,10 @@ class Model:
         return [sum(x) / len(found) * min(len(found), 4) + n for x, n in zip(zip(*found), self.narrow[script(word)].tolist())]
 
 
-def fit(docs: DataFrame, per_lang: int = 400, max_langs: int = 200, max_features: int = 60_000) -> Model:
+def fit(docs: DataFrame, per_lang: int = 400) -> Model:
     """A model from the labelled rows of ``docs`` (text, lang, doc_id); doc_id only draws the sample."""
     rows = docs.filter("text is not null and lang is not null")
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(max_langs).collect()}
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}  # one row per language
     langs = sorted(sizes)
     if not langs:
         return Model([], [])
@@ -90,16 +97,14 @@ def fit(docs: DataFrame, per_lang: int = 400, max_langs: int = 200, max_features
                 own = seen.setdefault(lang, Counter())
                 for w, n in Counter(WORD.findall(text.lower())).items():
                     own[f"script {script(w)}"] += n
-                    for f in features(w) if len(w) < 40 else ():
+                    for f in features(w):
                         own[f] += n
         out = [(k, f, n) for k, c in seen.items() for f, n in c.items()]
         if out:
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out)], names=["lang", "feature", "n"])
 
-    counted = stage(chosen.mapInArrow(count, "lang string, feature string, n long").groupBy("feature", "lang").agg(F.sum("n").alias("n")), "features")
-    top = counted.groupBy("feature").agg(F.sum("n").alias("all")).orderBy(F.desc("all"), "feature").limit(max_features)
-    kept = counted.join(F.broadcast(top.select("feature")), "feature", "left_semi")
-    return Model(langs, [(r["lang"], r["feature"], r["n"]) for r in kept.collect()])  # at most max_features x langs
+    counted = chosen.mapInArrow(count, "lang string, feature string, n long").groupBy("feature", "lang").agg(F.sum("n").alias("n"))
+    return Model(langs, sorted((r["lang"], r["feature"], r["n"]) for r in counted.collect()))  # the features of the sample
 
 
 class Scores(dict):
