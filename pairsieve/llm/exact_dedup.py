@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairsieve.llm.common import join_skewed, scratch, settings, stage, table
+from pairsieve.llm.common import free_name, join_skewed, scratch, settings, stage, table
 
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 #: Hits that meet one copy of the stored content; more copies of it go out for larger groups.
@@ -107,11 +107,16 @@ def _by_text(rows: DataFrame, keys: DataFrame) -> DataFrame:
 
 def keep_one(docs: DataFrame) -> DataFrame:
     """``docs`` with all its columns, one row of each group of equal texts."""
-    if not _has_files(docs):
+    names = docs.columns
+    if any(c.lower() == "_metadata" for c in names):  # would hide where rows lie
+        docs = docs.toDF(*[c if c in ("doc_id", "text") else f"c{i}" for i, c in enumerate(names)])
         docs = stage(docs, "rows")
-    gone = decide(docs).filter(~F.col("kept")).select(F.col("at.file").alias("_file"), F.col("at.row").alias("_row"))
-    named = docs.select("*", F.col("_metadata.file_path").alias("_file"), F.col("_metadata.row_index").alias("_row"))
-    return named.join(stage(gone, "dropped").hint("merge"), ["_file", "_row"], "left_anti").select(*docs.columns)
+    elif not _has_files(docs):
+        docs = stage(docs, "rows")
+    file, row = free_name(docs, "file"), free_name(docs, "row")
+    gone = decide(docs).filter(~F.col("kept")).select(F.col("at.file").alias(file), F.col("at.row").alias(row))
+    named = docs.select("*", F.col("_metadata.file_path").alias(file), F.col("_metadata.row_index").alias(row))
+    return named.join(stage(gone, "dropped").hint("merge"), [file, row], "left_anti").drop(file, row).toDF(*names)
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
