@@ -1,8 +1,8 @@
 """Language detection with confidence: character-trigram naive Bayes as joins and aggregates.
 
-Trigrams of a lower-cased line are exploded, met with a log-probability table (a bounded number of trigrams, so it may be
-broadcast), summed per line and language, and turned into a confidence by a softmax over the mean score times the number of trigrams,
-at most ``sure`` of them. A line without known trigrams is undetected.
+Trigrams of a lower-cased line are exploded, met with a table of log-probabilities, summed per line and language (within the task, before
+anything moves), and turned into a confidence by a softmax over the mean score times the number of trigrams, at most ``sure`` of them. A
+line without known trigrams is undetected. The table holds every trigram seen; Spark broadcasts it while it is under its own limit.
 """
 
 from __future__ import annotations
@@ -12,29 +12,27 @@ from pyspark.sql import functions as F
 
 from pairsieve.plans.staging import stage
 
-MOST_TRIGRAMS = 20_000
-
 
 def trigrams(c: str) -> Column:
+    """All overlapping trigrams in one pass: a look-ahead captures three characters at each place."""
     text = F.concat(F.lit(" "), F.regexp_replace(F.lower(c), r"[^\p{L}]+", " "), F.lit(" "))
-    return F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 2, F.lit(1))), lambda i: F.substring(text, i, F.lit(3)))
+    return F.when(F.length(text) < 3, F.array(text)).otherwise(F.regexp_extract_all(text, F.lit("(?=(...))"), F.lit(1)))
 
 
-def train(sents: DataFrame, text: str = "line", lang: str = "lang", most: int = MOST_TRIGRAMS) -> DataFrame:
-    """gram, lang, logp (add-one over the ``most`` frequent trigrams)."""
+def train(sents: DataFrame, text: str = "line", lang: str = "lang") -> DataFrame:
+    """gram, lang, logp (add-one over all trigrams of all languages), staged."""
     counted = stage(sents.select(F.col(lang).alias("lang"), F.explode(trigrams(text)).alias("gram")).groupBy("gram", "lang").agg(F.count(F.lit(1)).alias("n")), "trigrams")
-    top = counted.groupBy("gram").agg(F.sum("n").alias("all")).orderBy(F.desc("all"), "gram").limit(most).select("gram")
-    kept = counted.join(F.broadcast(top), "gram", "left_semi")
-    total = kept.groupBy("lang").agg(F.sum("n").alias("total"))
-    v = top.agg(F.count(F.lit(1)).alias("v"))
-    every = top.crossJoin(F.broadcast(total)).crossJoin(F.broadcast(v))  # ``most`` rows by languages
-    return stage(every.join(kept, ["gram", "lang"], "left").select("gram", "lang", F.log((F.coalesce("n", F.lit(0)) + 1) / (F.col("total") + F.col("v"))).alias("logp")), "langid")
+    grams = counted.select("gram").distinct()
+    total = counted.groupBy("lang").agg(F.sum("n").alias("total"))  # one row per language
+    v = grams.agg(F.count(F.lit(1)).alias("v"))
+    every = grams.crossJoin(F.broadcast(total.crossJoin(F.broadcast(v))))
+    return stage(every.join(counted, ["gram", "lang"], "left").select("gram", "lang", F.log((F.coalesce("n", F.lit(0)) + 1) / (F.col("total") + F.col("v"))).alias("logp")), "langid")
 
 
 def detect(rows: DataFrame, id_: str, text: str, model: DataFrame, sure: int = 20) -> DataFrame:
-    """id, det, conf; rows without a known trigram are absent. ``model`` has at most MOST_TRIGRAMS rows per language."""
-    each = rows.select(id_, F.explode(trigrams(text)).alias("gram")).groupBy(id_, "gram").agg(F.count(F.lit(1)).alias("n"))
-    score = each.join(F.broadcast(model), "gram").groupBy(id_, "lang").agg(F.sum(F.col("n") * F.col("logp")).alias("s"), F.sum("n").alias("n"))
+    """id, det, conf; rows without a known trigram are absent."""
+    each = rows.select(id_, F.explode(trigrams(text)).alias("gram"))
+    score = each.join(model, "gram").groupBy(id_, "lang").agg(F.sum("logp").alias("s"), F.count(F.lit(1)).alias("n"))
     scaled = score.withColumn("s", F.round(F.col("s") / F.col("n") * F.least("n", F.lit(sure)), 9))
     best = scaled.groupBy(id_).agg(F.max(F.struct("s", "lang")).alias("b"), F.collect_list("s").alias("all"))  # one entry per language
     conf = 1 / F.aggregate(F.transform("all", lambda x: F.exp(x - F.col("b.s"))), F.lit(0.0), lambda a, x: a + x)
@@ -46,10 +44,15 @@ def wrong(det: str, conf: str, expected: str, min_conf: float = 0.5) -> Column:
     return F.coalesce((F.col(det) != expected) & (F.col(conf) > min_conf), F.lit(False))
 
 
+def with_language(pairs: DataFrame, model: DataFrame, src: str = "de", tgt: str = "en", min_conf: float = 0.5, name: str = "lang_ok") -> DataFrame:
+    """``pairs`` with a flag: no side is surely in a wrong language."""
+    out = pairs.withColumn(name, F.lit(True))
+    for side, expected in (("src", src), ("tgt", tgt)):
+        found = detect(pairs, "pair_id", side, model)
+        out = out.join(found, "pair_id", "left").withColumn(name, F.col(name) & ~wrong("det", "conf", expected, min_conf)).drop("det", "conf")
+    return out
+
+
 def filter_language(pairs: DataFrame, model: DataFrame, src: str = "de", tgt: str = "en", min_conf: float = 0.5) -> DataFrame:
     """Pairs whose sides are not surely in a wrong language."""
-    out = pairs
-    for side, expected in (("src", src), ("tgt", tgt)):
-        found = detect(pairs, "pair_id", side, model).withColumnsRenamed({"det": f"{side}_det", "conf": f"{side}_conf"})
-        out = out.join(found, "pair_id", "left").filter(~wrong(f"{side}_det", f"{side}_conf", expected, min_conf))
-    return out.select(*pairs.columns)
+    return with_language(pairs, model, src, tgt, min_conf).filter("lang_ok").select(*pairs.columns)

@@ -1,15 +1,15 @@
 """Initial filtering of sentence pairs (pair_id, src, tgt): masked dedup, numbers, language, length.
 
-Nulls on either side are dropped first. Of equal pairs the smallest pair_id stays. Both dedups run in one exchange: the second key is
-a function of the first, so rows dealt out by the second are together for the first as well.
+Nulls on either side are dropped first. Of equal pairs the smallest pair_id stays. Both dedups are aggregates that combine within the task.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pairsieve.functions.text import mask_addresses, number_share, numbers, strip_numbers, tokenize
+from pairsieve.plans.staging import stage
 
 RULES = ("dedup_masked", "identical", "numbers", "dedup_stripped", "identical_stripped", "language", "length")
 MOST_TOKENS = 150
@@ -32,9 +32,10 @@ def length_ok(most: int = MOST_TOKENS) -> Column:
 
 
 def first_of(keyed: DataFrame, *key: str) -> DataFrame:
-    """The smallest pair_id of each key."""
-    w = Window.partitionBy(*key).orderBy("pair_id")
-    return keyed.withColumn("_n", F.row_number().over(w)).filter("_n = 1").drop("_n")
+    """The smallest pair_id of each key; tasks keep one row of a key before anything moves, so a pair that fills the corpus is no hot spot."""
+    rest = [c for c in keyed.columns if c not in ("pair_id", *key)]
+    first = keyed.groupBy(*key).agg(F.min(F.struct("pair_id", *rest)).alias("_first"))
+    return first.select(*key, "_first.*").select(*keyed.columns)
 
 
 def dedup_masked(pairs: DataFrame) -> DataFrame:
@@ -79,8 +80,7 @@ def initial_filter(pairs: DataFrame, rules: tuple[str, ...] = RULES, language: C
     if order == "filters_first":
         for c in local:
             k = k.filter(c)
-    if on & {"dedup_masked", "dedup_stripped"}:
-        k = k.repartition("key2")
+    k = k.select(*pairs.columns, "key1", "key2")
     if "dedup_masked" in on:
         k = first_of(k, "key2", "key1")
     if order == "as_described" and "numbers" in on:
@@ -89,22 +89,36 @@ def initial_filter(pairs: DataFrame, rules: tuple[str, ...] = RULES, language: C
         k = first_of(k, "key2")
     if order == "as_described":
         for c in local[1 if "numbers" in on else 0 :]:
-            k = k.filter(c)
+            k = k.filter(c)  # conditions on the row that stands for its group
     return k.select(*pairs.columns)
 
 
-def funnel(pairs: DataFrame) -> DataFrame:
-    """step, rule, pairs and words left after each rule, in the described order; one pass over one exchange."""
-    k = keys(pairs).repartition("key2")
-    w1, w2 = Window.partitionBy("key2", "key1").orderBy("pair_id"), Window.partitionBy("key2")
-    k = k.withColumn("r1", F.row_number().over(w1) > 1).withColumn("r2", F.col("msrc") == F.col("mtgt")).withColumn("r3", ~numbers_ok())
-    alive = ~(F.col("r1") | F.col("r2") | F.col("r3"))
-    k = k.withColumn("r4", F.col("pair_id") != F.min(F.when(alive, F.col("pair_id"))).over(w2)).withColumn("r5", F.col("ssrc") == F.col("stgt")).withColumn("r6", ~length_ok())
-    step = F.when(F.col("r1"), 1).when(F.col("r2"), 2).when(F.col("r3"), 3).when(F.col("r4"), 4).when(F.col("r5"), 5).when(F.col("r6"), 6).otherwise(7)
-    gone = k.select(step.alias("step"), F.size(tokenize("src")).alias("ws"), F.size(tokenize("tgt")).alias("wt"))
-    lost = gone.groupBy("step").agg(F.count(F.lit(1)).alias("n"), F.sum("ws").alias("ws"), F.sum("wt").alias("wt"))
-    names = ("raw", "dedup_masked", "identical", "numbers", "dedup_stripped", "identical_stripped", "length")
-    steps = pairs.sparkSession.createDataFrame([(i, n) for i, n in enumerate(names)], "at int, rule string")
-    left = F.broadcast(steps).join(lost, F.col("step") > F.col("at"), "left")  # seven rows by seven
-    zero = lambda c: F.coalesce(F.sum(c), F.lit(0))
-    return left.groupBy(F.col("at").alias("step"), "rule").agg(zero("n").alias("pairs"), zero("ws").alias("src_words"), zero("wt").alias("tgt_words"))
+def funnel(pairs: DataFrame, language: Column | None = None) -> DataFrame:
+    """step, rule, pairs and words left after each rule, in the described order; the language rule only with a condition for it.
+
+    Two aggregates that combine within the task: per masked pair (its sums and its first row), then per stripped pair.
+    """
+    local = {"identical": F.col("msrc") != F.col("mtgt"), "numbers": numbers_ok(), "identical_stripped": F.col("ssrc") != F.col("stgt"), "language": F.lit(True) if language is None else language, "length": length_ok()}
+    flags = [c.alias(f"ok_{r}") for r, c in local.items()]
+    words = [F.size(tokenize("src")).cast("long").alias("ws"), F.size(tokenize("tgt")).cast("long").alias("wt")]
+    k = keys(pairs).select("pair_id", "key1", "key2", *flags, *words)
+    row = F.struct("pair_id", *[f"ok_{r}" for r in local], "ws", "wt")
+    masked = stage(k.groupBy("key2", "key1").agg(F.count(F.lit(1)).alias("n"), F.sum("ws").alias("all_ws"), F.sum("wt").alias("all_wt"), F.min(row).alias("f")), "funnel")
+    stripped = masked.filter("f.ok_identical and f.ok_numbers").groupBy("key2").agg(F.min("f").alias("f"))
+
+    def left(rule: str, *needs: str) -> list[Column]:
+        ok = F.lit(True)
+        for n in needs:
+            ok = ok & F.col(f"f.ok_{n}")
+        one = [F.when(ok, x) for x in (F.lit(1).cast("long"), F.col("f.ws"), F.col("f.wt"))]
+        return [F.lit(rule).alias("rule"), *[F.coalesce(F.sum(x), F.lit(0)).alias(c) for x, c in zip(one, ("pairs", "src_words", "tgt_words"))]]
+
+    raw = [F.lit("raw").alias("rule"), *[F.coalesce(F.sum(x), F.lit(0)).alias(c) for x, c in (("n", "pairs"), ("all_ws", "src_words"), ("all_wt", "tgt_words"))]]
+    late = ["identical_stripped", *(["language"] if language is not None else []), "length"]
+    steps = [(masked, raw), (masked, left("dedup_masked")), (masked, left("identical", "identical")), (masked, left("numbers", "identical", "numbers")), (stripped, left("dedup_stripped"))]
+    steps += [(stripped, left(r, *late[: i + 1])) for i, r in enumerate(late)]
+    out = None
+    for i, (rows, columns) in enumerate(steps):
+        one = rows.agg(*columns[1:]).select(F.lit(i).alias("step"), columns[0], "pairs", "src_words", "tgt_words")
+        out = one if out is None else out.unionByName(one)
+    return out

@@ -12,8 +12,12 @@ _LOCAL = (1 << 33) - 1
 
 
 def scratch(spark: SparkSession, label: str) -> str:
-    """A fresh path in the shared folder of ``spark.checkpoint.dir``; a local one only where none is set."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/checkpoints"
+    """A fresh path in the shared folder of ``spark.checkpoint.dir``; where none is set, a local one for a local master and an error else."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = f"{tempfile.gettempdir()}/checkpoints"
     return f"{base.rstrip('/')}/pairsieve-{label}-{uuid.uuid4().hex}"
 
 
@@ -48,9 +52,23 @@ def views(spark: SparkSession, sf_dir: str, *names: str) -> None:
 _MADE: dict[tuple, object] = {}
 
 
+def files_state(spark: SparkSession, path: str) -> tuple:
+    """Names, sizes and times of what lies in a folder and one level below, in whatever file system it is."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(at):
+        return ()
+    out = []
+    for f in fs.listStatus(at):
+        inner = fs.listStatus(f.getPath()) if f.isDirectory() else [f]
+        out += [(str(x.getPath()), x.getLen(), x.getModificationTime()) for x in inner]
+    return tuple(sorted(out))
+
+
 def memo(spark: SparkSession, key: tuple, build):
-    """What ``build`` makes, once per application and key: corpora and models that several methods start from (staged tables)."""
-    key = (spark.sparkContext.applicationId, *key)
+    """What ``build`` makes, once per application, key and state of the tables in the folder ``key[1]``: corpora and models that several
+    methods start from (staged tables)."""
+    key = (spark.sparkContext.applicationId, *key, files_state(spark, key[1]))
     if key not in _MADE:
         _MADE[key] = build()
     return _MADE[key]

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("queries_filter", "queries_score", "queries_ops", "workloads")
+MODULES = ("queries_filter", "queries_language", "queries_score", "queries_ops", "workloads")
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 for _m in MODULES:

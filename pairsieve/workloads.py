@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from pairsieve import queries_score as Q
+from pairsieve.queries_language import ALL_RULES, counts_sql, flagged_crawl
 from pairsieve.functions.text import draw, mask_addresses, strip_numbers, tokenize
 from pairsieve.methods import align as A
 from pairsieve.methods import combine as R
 from pairsieve.methods import frames as FR
-from pairsieve.methods import langid as LI
 from pairsieve.methods import lm as L
 from pairsieve.methods import measure as M
 from pairsieve.methods import overlap as O
@@ -19,7 +19,7 @@ from pairsieve.methods import select as S
 from pairsieve.methods import sentvec as SV
 from pairsieve.methods import translate as T
 from pairsieve.methods import vectors as V
-from pairsieve.oracles import MASK, STRIP, TOK, part, twin
+from pairsieve.oracles import TOK, twin
 from pairsieve.plans.staging import memo, stage
 from pairsieve.sources import corpora as C
 
@@ -37,26 +37,6 @@ def add(name: str, sql: str | None = None, *needs: str):
     return put
 
 
-# language detection
-GRAM = lambda c: f"[substr(z, i, 3) FOR i IN range(1, greatest(length(z) - 2, 1) + 1)] FROM (SELECT *, ' ' || regexp_replace(lower({c}), '[^\\p{{L}}]+', ' ', 'g') || ' ' AS z"
-part("tri", f"SELECT lang, gram, count(*) AS n FROM (SELECT lang, unnest({GRAM('line')} FROM lines)) t(lang, gram) GROUP BY ALL".replace("SELECT lang, unnest([", "SELECT lang, unnest([").replace("FROM (SELECT *, ' '", ") AS gram FROM (SELECT *, ' '"), "lines")
-part("tri_top", "SELECT gram FROM tri GROUP BY gram ORDER BY sum(n) DESC, gram LIMIT 20000", "tri")
-part("langid", "SELECT gram, lang, ln((coalesce(n, 0) + 1) / (total + (SELECT count(*) FROM tri_top))) AS logp FROM tri_top CROSS JOIN (SELECT lang, sum(n) AS total FROM tri SEMI JOIN tri_top USING (gram) GROUP BY lang) LEFT JOIN tri USING (gram, lang)", "tri", "tri_top")
-
-
-def langid_model(s, d):
-    return memo(s, ("langid", d), lambda: LI.train(C.lines(s, d)))
-
-
-add("langid_trigram_table", "SELECT gram, lang, round(logp, 6) AS logp FROM langid", "langid")(lambda s, d: langid_model(s, d).select("gram", "lang", F.round("logp", 6).alias("logp")))
-part("tri_line", f"SELECT line_id, gram, count(*) AS n FROM (SELECT line_id, unnest({GRAM('line')} FROM lines)) GROUP BY ALL".replace("FROM (SELECT *, ' '", ") AS gram FROM (SELECT *, ' '"), "lines")
-part("detected", "SELECT line_id, max_by(lang, (s, lang)) AS det, round(1 / sum(exp(s - top)), 6) AS conf FROM (SELECT *, max(s) OVER (PARTITION BY line_id) AS top FROM (SELECT line_id, lang, round(sum(t.n * logp) / sum(t.n) * least(sum(t.n), 20), 9) AS s FROM tri_line t JOIN langid USING (gram) GROUP BY line_id, lang)) GROUP BY line_id", "tri_line", "langid")
-add("langid_detect", "SELECT line_id, det, round(conf, 4) AS conf FROM detected", "detected")(lambda s, d: LI.detect(C.lines(s, d), "line_id", "line", langid_model(s, d)).select("line_id", "det", F.round("conf", 4).alias("conf")))
-part("tri_pair", f"SELECT pair_id, side, gram, count(*) AS n FROM (SELECT pair_id, side, unnest({GRAM('x')} FROM (SELECT pair_id, 'src' AS side, src AS x FROM crawl_pairs UNION ALL SELECT pair_id, 'tgt', tgt FROM crawl_pairs))) GROUP BY ALL".replace("FROM (SELECT *, ' '", ") AS gram FROM (SELECT *, ' '"), "crawl_pairs")
-part("det_pair", "SELECT pair_id, side, max_by(lang, (s, lang)) AS det, round(1 / sum(exp(s - top)), 6) AS conf FROM (SELECT *, max(s) OVER (PARTITION BY pair_id, side) AS top FROM (SELECT pair_id, side, lang, round(sum(t.n * logp) / sum(t.n) * least(sum(t.n), 20), 9) AS s FROM tri_pair t JOIN langid USING (gram) GROUP BY pair_id, side, lang)) GROUP BY pair_id, side", "tri_pair", "langid")
-add("filter_language", "SELECT pair_id FROM crawl_pairs ANTI JOIN (SELECT pair_id FROM det_pair WHERE conf > 0.5 AND det <> CASE side WHEN 'src' THEN 'de' ELSE 'en' END) USING (pair_id)", "crawl_pairs", "det_pair")(lambda s, d: LI.filter_language(C.crawl_pairs(s, d), langid_model(s, d)).select("pair_id"))
-
-
 # phrase translation
 def phrase_system(s, d, c=None):
     c, links = Q.linked(s, d, "grow") if c is None else (c, A.symmetrize(A.links(c, *Q.hmm(s, d, c=c)), A.links(A.swap(c), *Q.hmm(s, d, True, c), turned=True), "grow"))
@@ -70,9 +50,8 @@ add("translate_tune")(lambda s, d: s.createDataFrame(T.tune(Q.clean(s, d, "dev")
 # the whole filter over the crawl
 def filtered_crawl(s, d):
     """Crawl pairs after all rules of the initial filter, the language rule included."""
-    pairs = stage(C.crawl_pairs(s, d), "crawl")
-    kept = LI.filter_language(pairs.select("pair_id", "src", "tgt"), langid_model(s, d))
-    return stage(Q.toks(P.initial_filter(pairs.join(kept.select("pair_id"), "pair_id", "left_semi")), "src", "tgt", "is_parallel", "error_type"), "filtered")
+    kept = P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"))
+    return stage(Q.toks(kept, "src", "tgt", "is_parallel", "error_type"), "filtered")
 
 
 class Models:
@@ -209,13 +188,16 @@ def novelty_ablation(s, d):
     return out
 
 
-_CRAWL_KEYED = f"SELECT *, {STRIP('msrc')} AS ssrc, {STRIP('mtgt')} AS stgt FROM (SELECT *, {MASK('src')} AS msrc, {MASK('tgt')} AS mtgt FROM crawl_pairs)"
+_REDUCED = " UNION ALL ".join(counts_sql(i, r) for i, r in enumerate(["raw", *ALL_RULES]))
 
 
-@add("wl_reduction")
+@add("wl_reduction", f"SELECT *, round(pairs / max(pairs) OVER (), 6) AS pair_share, round(tgt_words / max(tgt_words) OVER (), 6) AS word_share FROM ({_REDUCED})", "crawl_flags")
 def reduction(s, d):
-    """The funnel over the crawl."""
-    return P.funnel(C.crawl_pairs(s, d).select("pair_id", "src", "tgt"))
+    """The funnel over the crawl, all rules, with what is left of the raw pairs and words."""
+    steps = P.funnel(flagged_crawl(s, d), F.col("lang_ok"))
+    raw = F.broadcast(steps.filter("step = 0").select(F.col("pairs").alias("p0"), F.col("tgt_words").alias("w0")))  # one row
+    share = lambda x, y: F.round(F.try_divide(F.col(x), F.col(y)), 6)
+    return steps.crossJoin(raw).withColumn("pair_share", share("pairs", "p0")).withColumn("word_share", share("tgt_words", "w0")).drop("p0", "w0")
 
 
 add("wl_dev_cv")(lambda s, d: Q.QUERIES["combine_cv"](s, d))
