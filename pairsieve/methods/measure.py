@@ -6,18 +6,20 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pairsieve.functions.text import ngrams, tokenize
+from pairsieve.plans.staging import global_rank
 
 
 def precision_at_k(long: DataFrame, k: int | None = None) -> DataFrame:
     """feature, k, precision for rows (pair_id, feature, score, is_parallel); k is the number of positives unless given.
 
-    Ties go to the smaller pair_id; missing scores come last.
+    Ties go to the smaller pair_id; missing scores come last. Ranks come from one range partitioning over all features.
     """
-    w = Window.partitionBy("feature").orderBy(F.col("score").desc_nulls_last(), "pair_id")
-    rows = long.withColumn("rn", F.row_number().over(w))
+    rows = global_rank(long.select("feature", "pair_id", "score", "is_parallel"), ["feature", F.col("score").desc_nulls_last(), "pair_id"], "at")
     size = long.groupBy("feature").agg((F.sum(F.col("is_parallel").cast("int")) if k is None else F.lit(k)).cast("long").alias("k"))
-    hit = F.sum(F.when((F.col("rn") <= F.col("k")) & F.col("is_parallel"), 1).otherwise(0))
-    return rows.join(F.broadcast(size), "feature").groupBy("feature", "k").agg(hit.alias("hits")).select("feature", "k", F.round(F.try_divide("hits", "k"), 6).alias("precision"))
+    first = rows.groupBy("feature").agg(F.min("at").alias("first"))
+    tops = F.broadcast(size.join(first, "feature"))  # a row per feature
+    hit = F.sum(F.when((F.col("at") - F.col("first") < F.col("k")) & F.col("is_parallel"), 1).otherwise(0))
+    return rows.join(tops, "feature").groupBy("feature", "k").agg(hit.alias("hits")).select("feature", "k", F.round(F.try_divide("hits", "k"), 6).alias("precision"))
 
 
 def bleu(rows: DataFrame, keys: list[str], hyp: str, ref: str, order: int = 4) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pairsieve.functions.text import draw, tokenize
 from pairsieve.methods.redundancy import ranked
 
-BUCKETS = 1000
+BUCKETS, BLOCK_ROWS = 1000, 1 << 20
 
 
 def random_score(pairs: DataFrame, seed: int = 0) -> DataFrame:
@@ -23,19 +23,19 @@ def top_k(pairs: DataFrame, k: int, score: str = "score") -> DataFrame:
 def by_budget(pairs: DataFrame, budget: int | None = None, share: float | None = None, score: str = "score", side: str = "tgt") -> DataFrame:
     """Best-first pairs (score descending, then pair_id) until the next would pass the budget of ``side`` words.
 
-    ``share`` is a share of all words. Word sums per block of ranks find the block that holds the cut; only that one
-    block is summed row by row.
+    ``share`` is a share of all words. Ranks are cut into blocks of at most BLOCK_ROWS; their word sums tell what stands before each, so every
+    block up to the one that holds the cut is summed by itself.
     """
     rows = ranked(pairs, score).withColumn("words", F.size(tokenize(side)).cast("long"))
     total = rows.agg(F.sum("words").alias("w"), F.max("rank").alias("n")).first()
     if not total["n"]:
         return rows.withColumn("cum_words", F.lit(0).cast("long"))
     budget = int(total["w"] * share) if budget is None else budget
-    wide = -(-total["n"] // BUCKETS)
+    wide = min(-(-total["n"] // BUCKETS), BLOCK_ROWS)
     rows = rows.withColumn("block", F.floor((F.col("rank") - 1) / wide))
-    blocks = rows.groupBy("block").agg(F.sum("words").alias("w"))  # at most BUCKETS rows
+    blocks = rows.groupBy("block").agg(F.sum("words").alias("w"))  # a row per block
     before = blocks.withColumn("before", F.coalesce(F.sum("w").over(Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("w")
-    near = rows.join(F.broadcast(before.filter(F.col("before") <= budget)), "block")
+    near = rows.join(before.filter(F.col("before") <= budget), "block")
     running = F.col("before") + F.sum("words").over(Window.partitionBy("block").orderBy("rank"))
     return near.withColumn("cum_words", running).filter(F.col("cum_words") <= budget).drop("block", "before")
 

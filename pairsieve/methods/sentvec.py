@@ -25,7 +25,7 @@ def embed(sents: DataFrame, id_: str, tok: str, vecs: DataFrame, dim: int, out:
 
 
 def _moments(rows: DataFrame, col: str) -> tuple[int, np.ndarray, np.ndarray]:
-    """Count, sum and second moments of an array column: one small row per task."""
+    """Count, sum and second moments of an array column: a row per task, added up in a few tasks before the driver sees them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n, s, m = 0, 0.0, 0.0
@@ -36,7 +36,16 @@ def _moments(rows: DataFrame, col: str) -> tuple[int, np.ndarray, np.ndarray]:
         if n:
             yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([s.tobytes()], pa.binary()), pa.array([m.tobytes()], pa.binary())], names=["n", "s", "m"])
 
-    parts = rows.filter(F.col(col).isNotNull()).select(col).mapInArrow(run, "n long, s binary, m binary").collect()
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n, s, m = 0, 0.0, 0.0
+        for b in batches:
+            for k, x, y in zip(*(b[c].to_pylist() for c in ("n", "s", "m"))):
+                n, s, m = n + k, s + np.frombuffer(x), m + np.frombuffer(y)
+        if n:
+            yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64()), pa.array([s.tobytes()], pa.binary()), pa.array([m.tobytes()], pa.binary())], names=["n", "s", "m"])
+
+    kind = "n long, s binary, m binary"
+    parts = rows.filter(F.col(col).isNotNull()).select(col).mapInArrow(run, kind).repartition(8).mapInArrow(add, kind).collect()
     if not parts:
         return 0, np.zeros(0), np.zeros((0, 0))
     s = sum(np.frombuffer(p["s"]) for p in parts)

@@ -25,7 +25,7 @@ SHARED = {
     "op_join_right": "SELECT n_name, count(s_suppkey) AS n_suppliers FROM supplier RIGHT JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name",
     "op_join_full": "SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, d.lang, l.toxic FROM documents d FULL OUTER JOIN labels l ON d.doc_id = l.doc_id",
     "op_join_semi": "SELECT c_custkey FROM customer LEFT SEMI JOIN orders ON c_custkey = o_custkey",
-    "op_join_anti": "SELECT c_custkey FROM customer LEFT ANTI JOIN orders ON c_custkey = o_custkey",
+    "op_join_anti": "SELECT c_custkey FROM customer LEFT ANTI JOIN (SELECT o_custkey FROM orders WHERE o_totalprice > 200000) o ON c_custkey = o_custkey",
     "op_join_self": "SELECT a.conv_id, a.turn, a.role AS role, b.role AS next_role FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1",
     "op_join_cross": "SELECT r_name, f.l_returnflag AS flag FROM region CROSS JOIN (SELECT DISTINCT l_returnflag FROM lineitem) f",
     "op_join_theta": "SELECT a.n_nationkey AS a_key, b.n_nationkey AS b_key FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_name < b.n_name",
@@ -70,7 +70,7 @@ SHARED = {
     "op_subq_scalar": "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5 FROM orders)",
     "op_subq_exists": "SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 300000)",
     "op_subq_in": "SELECT p_partkey FROM part WHERE p_partkey IN (SELECT l_partkey FROM lineitem WHERE l_quantity > 45)",
-    "op_subq_not_exists": "SELECT c_custkey FROM customer c WHERE NOT EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey)",
+    "op_subq_not_exists": "SELECT c_custkey FROM customer c WHERE NOT EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 200000)",
     "op_subq_correlated": "SELECT o.o_orderkey FROM orders o WHERE o.o_totalprice = (SELECT max(i.o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey)",
     "op_case_pivot": "SELECT source, sum(CASE WHEN lang = 'en' THEN 1 ELSE 0 END) AS en, sum(CASE WHEN lang = 'de' THEN 1 ELSE 0 END) AS de, sum(CASE WHEN lang = 'fr' THEN 1 ELSE 0 END) AS fr FROM documents GROUP BY source",
     "op_nullif_coalesce": "SELECT l_orderkey, l_linenumber, coalesce(nullif(l_returnflag, 'N'), 'none') AS flag FROM lineitem",

@@ -12,12 +12,14 @@ from pairsieve.methods import frames as FR
 from pairsieve.methods import lm as L
 from pairsieve.methods import measure as M
 from pairsieve.methods import overlap as O
+from pairsieve.methods import prefilter as P
 from pairsieve.methods import select as S
 from pairsieve.methods import sentvec as SV
 from pairsieve.methods import synth as Y
 from pairsieve.methods import vectors as V
 from pairsieve.oracles import DRAW, GRAMS, TOK, part, twin
 from pairsieve.plans.staging import memo, stage
+from pairsieve.queries_language import ALL_RULES, flagged_crawl, rules_sql
 from pairsieve.sources import corpora as C
 
 QUERIES: dict = {}
@@ -46,8 +48,9 @@ def clean(s, d, split="train"):
 
 
 def judged(s, d):
-    """Crawl pairs that the initial filter's cheap rules leave, with their truth."""
-    return memo(s, ("judged", d), lambda: stage(toks(C.crawl_pairs(s, d).filter("error_type not in ('over_long', 'copy')"), "is_parallel", "error_type"), "judged"))
+    """Crawl pairs that the initial filter leaves, all of its rules included, with their truth."""
+    kept = lambda: P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"))
+    return memo(s, ("judged", d), lambda: stage(toks(kept(), "is_parallel", "error_type"), "judged"))
 
 
 def r6(c, name=None):
@@ -56,7 +59,13 @@ def r6(c, name=None):
 
 part("clean", "SELECT pair_id, string_split(src, ' ') AS stok, string_split(tgt, ' ') AS ttok FROM cipher_pairs WHERE split = 'train'", "cipher_pairs")
 part("dev_clean", "SELECT pair_id, string_split(src, ' ') AS stok, string_split(tgt, ' ') AS ttok FROM cipher_pairs WHERE split = 'dev'", "cipher_pairs")
-part("judged", "SELECT pair_id, list_filter(string_split(src, ' '), lambda x: x <> '') AS stok, list_filter(string_split(tgt, ' '), lambda x: x <> '') AS ttok, is_parallel, error_type FROM crawl_pairs WHERE error_type NOT IN ('over_long', 'copy')", "crawl_pairs")
+_WORDS = lambda c: f"list_filter(string_split({c}, ' '), lambda x: x <> '')"
+part(
+    "judged",
+    f"""SELECT pair_id, {_WORDS('src')} AS stok, {_WORDS('tgt')} AS ttok, is_parallel, error_type
+    FROM {rules_sql(ALL_RULES)} JOIN (SELECT pair_id, is_parallel, error_type FROM crawl_pairs) USING (pair_id)""",
+    "crawl_flags", "crawl_pairs",
+)
 for _x in "st":
     part(f"idf_{_x}", f"SELECT token, count(*) AS df, ln(((SELECT count(*) FROM clean) + 1) / (count(*) + 1)) + 1 AS idf FROM (SELECT unnest(list_distinct({_x}tok)) AS token FROM clean) GROUP BY token", "clean")
 _VEC = "[" + ", ".join(f"sum(n * (2 * ((h >> {k}) & 1) - 1))::DOUBLE" for k in range(DIM)) + "] AS vec"
@@ -127,13 +136,36 @@ def overlap_cross(s, d):
     return O.score(judged(s, d), "stok", "ttok", ws, wt, 1, u, u, "oc").select("pair_id", r6("oc_p"), r6("oc_r"))
 
 
+_LONG = lambda c: f"list_distinct(list_filter({TOK(c)}, lambda x: length(x) >= 5))"
+part(
+    "psg_items",
+    f"""SELECT *, greatest(least(3, len(ws) - 2), 1) AS need
+    FROM (SELECT item_id, text, {_LONG('text')} AS ws, len(string_split(text, chr(10))) AS width FROM benchmark)""",
+)
+part("psg_docs", "SELECT doc_id, string_split(text, chr(10)) AS every FROM documents WHERE text IS NOT NULL")
+part("psg_lines", "SELECT doc_id, len(every) AS height, unnest(every) AS line, generate_subscripts(every, 1) - 1 AS pos FROM psg_docs", "psg_docs")
+part(
+    "psg_hits",
+    f"""SELECT DISTINCT item_id, doc_id, w, need, unnest(range(greatest(pos - width + 1, 0), least(pos, greatest(height - width, 0)) + 1)) AS first
+    FROM (SELECT doc_id, height, pos, unnest({_LONG('line')}) AS w FROM psg_lines) JOIN (SELECT item_id, width, need, unnest(ws) AS w FROM psg_items) USING (w)""",
+    "psg_lines", "psg_items",
+)
+part(
+    "psg",
+    f"""SELECT item_id * 1000000000000 + doc_id * 1000000 + first AS pair_id, {TOK('src')} AS stok, {TOK('tgt')} AS ttok, instr(tgt, src) > 0 AS is_parallel
+    FROM (SELECT item_id, doc_id, first, text AS src, array_to_string(every[first + 1 : first + width], chr(10)) AS tgt
+        FROM (SELECT item_id, doc_id, first FROM psg_hits GROUP BY item_id, doc_id, first, need HAVING count(*) >= need)
+        JOIN psg_docs USING (doc_id) JOIN psg_items USING (item_id))""",
+    "psg_hits", "psg_docs", "psg_items",
+)
+
+
 def _passage_sql(n: int) -> str:
-    part("psg", f"SELECT item_id * 1000000000000 + line_id AS pair_id, {TOK('src')} AS stok, {TOK('tgt')} AS ttok, is_parallel FROM passage_pairs WHERE len({TOK('tgt')}) <= 150", "passage_pairs")
     return part(f"psg_{n}", _overlap_sql("psg", "stok", "ttok", "idf_t", "idf_t", "vec_mono", "vec_mono", n), "psg", "idf_t", "vec_mono")
 
 
 def _passages(s, d, n):
-    """The same-language metric on benchmark passages and as many document lines (W8), whatever their length; the twin still drops long and split ones."""
+    """The same-language metric on benchmark passages and as many document lines (W8), whatever their length."""
     from pairsieve.functions.text import tokenize
 
     s.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "500")  # long texts carry a vector a token
