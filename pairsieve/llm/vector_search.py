@@ -232,13 +232,22 @@ def _search(rows: DataFrame, asked: DataFrame, total: int, k: int, trees: int, v
         x, q = _matrix(a["v"].combine_chunks()), _matrix(b["v"].combine_chunks())
         out = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
         long = np.linalg.norm(x, axis=1).max() if len(x) else 0.0
+        by = np.argsort(ids, kind="stable")
+        ids, x = ids[by], x[by]
+        first = np.nonzero(np.append(True, ids[1:] != ids[:-1]))[0] if len(x) else np.zeros(0, np.int64)
+        each = np.diff(np.append(first, len(ids)))  # rows of each id: one, unless ids repeat
         for i in range(0, len(q) if len(x) else 0, 512):
             s = q[i : i + 512] @ x.T
             s[qs[i : i + 512, None] == ids[None]] = -np.inf
+            s = np.maximum.reduceat(s, first, axis=1) if len(first) < len(ids) else s
             edge = -np.partition(-s, k - 1, axis=1)[:, k - 1 : k] if s.shape[1] > k else np.full((len(s), 1), -np.inf)
             # the product's last bits may differ from the exact score's: whoever is that close to the edge is scored
             slack = 1e-12 * long * np.linalg.norm(q[i : i + 512], axis=1)[:, None]
             r, c = np.nonzero((s >= edge - slack) & (s > -np.inf))
+            if len(first) < len(ids):
+                n = each[c]
+                nth = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                r, c = np.repeat(r, n), np.repeat(first[c], n) + nth
             exact = np.einsum("ij,ij->i", q[i + r], x[c])
             by = best_of(qs[i + r], ids[c], exact, k)
             out.append((qs[i + r[by]], ids[c[by]], exact[by]))
