@@ -3,8 +3,8 @@
 For each n-gram of one side the best idf-weighted mean cosine over the other side's n-grams, averaged with n-gram weights.
 Sentences shorter than n shrink n; an empty side scores 0. A token without a vector matches its own spelling only.
 
-Word data reach the pairs by a join on distinct (pair, token): no vocabulary is broadcast, whatever its size. The similarity
-matrix of a pair is computed once and gives precision, recall and the framed variants.
+Word data reach the pairs as a broadcast table of a counted size, or beyond that size by a join on (pair, token). The similarity matrix of a
+pair is computed once and gives precision, recall and the framed variants.
 """
 
 from __future__ import annotations
@@ -71,20 +71,68 @@ def side(tokens, data) -> tuple[list[str], np.ndarray, np.ndarray]:
 
 def matched(e_tok, e_data, f_tok, f_data) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Similarity matrix and both weights of a pair."""
-    (te, we, ve), (tf, wf, vf) = side(e_tok, e_data), side(f_tok, f_data)
+    return _paired(side(e_tok, e_data), side(f_tok, f_data))
+
+
+#: Words of a table that may be sent to every task (some 50 MB at a few dozen dimensions); a larger one is joined.
+MOST_SENT = 200_000
+
+
+class Lexicon:
+    """A counted table of words (token, idf, vec) in arrays, for tasks to look tokens up in."""
+
+    def __init__(self, rows: pd.DataFrame):
+        self.at = {t: i for i, t in enumerate(rows["token"])}
+        known = [v for v in rows["vec"] if v is not None]
+        d = len(known[0]) if known else 1
+        self.idf = rows["idf"].to_numpy(dtype=float, na_value=np.nan)
+        self.vec = np.array([v if v is not None else np.zeros(d) for v in rows["vec"]] + [np.zeros(d)], dtype=float).reshape(-1, d)
+
+    def side(self, tokens, unseen: float) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """Tokens, weights and vectors of one sentence, as ``side`` gives them."""
+        tokens = list(tokens) if tokens is not None else []
+        at = np.array([self.at.get(t, -1) for t in tokens], dtype=np.int64)
+        w = np.append(self.idf, np.nan)[at] if len(at) else np.zeros(0)
+        return tokens, np.where(np.isnan(w), unseen, w), self.vec[at]
+
+
+def sent(words: DataFrame):
+    """``words`` as a broadcast Lexicon if it has at most MOST_SENT rows, else nothing."""
+    if words.count() > MOST_SENT:
+        return None
+    return words.sparkSession.sparkContext.broadcast(Lexicon(words.select("token", "idf", "vec").toPandas()))
+
+
+def _paired(e: tuple, f: tuple) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    (te, we, ve), (tf, wf, vf) = e, f
     if ve.shape[1] != vf.shape[1]:  # one side knows no vector at all
         ve, vf = np.zeros((len(te), 1)), np.zeros((len(tf), 1))
     return similarity(te, tf, ve, vf), we, wf
 
 
 def score(pairs: DataFrame, e: str, f: str, words_e: DataFrame, words_f: DataFrame, n: int, unseen_e: float, unseen_f: float, prefix: str = "o") -> DataFrame:
-    """``pairs`` (pair_id, token arrays ``e`` and ``f``) with {prefix}_p and {prefix}_r."""
+    """``pairs`` (pair_id, token arrays ``e`` and ``f``) with {prefix}_p and {prefix}_r.
+
+    Word tables of a checked size go to the tasks and nothing is shuffled; larger ones are joined token by token.
+    """
+    kind = f"pair_id long, {prefix}_p double, {prefix}_r double"
+    le = sent(words_e)
+    lf = le if words_f is words_e else sent(words_f)
+
+    def table(x: pd.DataFrame, got: list) -> pd.DataFrame:
+        return pd.DataFrame({"pair_id": x["pair_id"], f"{prefix}_p": [g[0] for g in got], f"{prefix}_r": [g[1] for g in got]})
+
+    if le is not None and lf is not None:
+
+        def looked_up(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for x in frames:
+                yield table(x, [overlap(*_paired(le.value.side(a, unseen_e), lf.value.side(b, unseen_f)), n) for a, b in zip(x[e], x[f])])
+
+        return pairs.join(pairs.select("pair_id", e, f).mapInPandas(looked_up, kind), "pair_id")
     both = with_words(with_words(pairs.select("pair_id", e, f), e, words_e, unseen_e, "_e"), f, words_f, unseen_f, "_f")
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for x in frames:
-            got = [overlap(*matched(*r), n) for r in zip(x[e], x["_e"], x[f], x["_f"])]
-            yield pd.DataFrame({"pair_id": x["pair_id"], f"{prefix}_p": [g[0] for g in got], f"{prefix}_r": [g[1] for g in got]})
+            yield table(x, [overlap(*matched(*r), n) for r in zip(x[e], x["_e"], x[f], x["_f"])])
 
-    scored = both.mapInPandas(run, f"pair_id long, {prefix}_p double, {prefix}_r double")
-    return pairs.join(scored, "pair_id")
+    return pairs.join(both.mapInPandas(run, kind), "pair_id")

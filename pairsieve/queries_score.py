@@ -457,9 +457,18 @@ add("measure_precision_at_k", "SELECT feature, any_value(k)::BIGINT AS k, round(
     lambda s, d: M.precision_at_k((lambda w: O.score(judged(s, d), "stok", "ttok", w[0], w[1], 1, w[2], w[2], "oc"))(cross_words(s, d)).select("pair_id", "is_parallel", r6("oc_p"), r6("oc_r")).unpivot(["pair_id", "is_parallel"], ["oc_p", "oc_r"], "feature", "score"))
 )
 _CLIP = lambda n: f"SELECT {n} AS n, sum(list_sum([least(len([y FOR y IN a IF y = x]), len([y FOR y IN b IF y = x])) FOR x IN list_distinct(a)])) AS m, sum(len(a)) AS t FROM (SELECT {GRAMS('mt', n)} AS a, {GRAMS('ttok', n)} AS b FROM translated)"
-add("measure_bleu", f"SELECT round(CASE WHEN min(m) > 0 THEN 100 * any_value(bp) * exp(sum(ln(m / t)) / 2) ELSE 0 END, 4) AS bleu FROM ({_CLIP(1)} UNION ALL {_CLIP(2)}), (SELECT CASE WHEN sum(len(mt)) >= sum(len(ttok)) THEN 1.0 ELSE exp(1 - sum(len(ttok)) / sum(len(mt))) END AS bp FROM translated)", "translated")(
-    lambda s, d: M.bleu(A.translate_lexical(judged(s, d), "pair_id", "stok", t_table(clean(s, d)), "mt"), [], "mt", "ttok", 2).select(F.round("bleu", 4).alias("bleu"))
-)
+
+
+def _bleu_sql(order: int) -> str:
+    clipped = " UNION ALL ".join(_CLIP(n) for n in range(1, order + 1))
+    brevity = "SELECT CASE WHEN sum(len(mt)) >= sum(len(ttok)) THEN 1.0 ELSE exp(1 - sum(len(ttok)) / sum(len(mt))) END AS bp FROM translated"
+    return f"SELECT round(CASE WHEN min(m) > 0 THEN 100 * any_value(bp) * exp(sum(CASE WHEN m > 0 THEN ln(m / t) END) / {order}) ELSE 0 END, 4) AS bleu FROM ({clipped}), ({brevity})"
+
+
+for _name, _order in (("measure_bleu", 2), ("measure_bleu4", 4)):
+    add(_name, _bleu_sql(_order), "translated")(
+        lambda s, d, o=_order: M.bleu(A.translate_lexical(judged(s, d), "pair_id", "stok", t_table(clean(s, d)), "mt"), [], "mt", "ttok", o).select(F.round("bleu", 4).alias("bleu"))
+    )
 _OFFICIAL = "(VALUES " + ", ".join(str(r) for r in published.official_rows()) + ") AS c(system, mt, budget, test_set, split, bleu)"
 _INTERNAL = "(VALUES " + ", ".join(str(r) for r in published.internal_rows()) + ") AS c(system, mt, budget, split, bleu)"
 

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from pairsieve import queries_score as Q
 from pairsieve.queries_language import ALL_RULES, counts_sql, flagged_crawl
-from pairsieve.functions.text import draw, mask_addresses, strip_numbers, tokenize
+from pairsieve.functions.text import ngrams, tokenize
 from pairsieve.methods import align as A
 from pairsieve.methods import combine as R
 from pairsieve.methods import frames as FR
@@ -54,6 +54,10 @@ def filtered_crawl(s, d):
     return stage(Q.toks(kept, "src", "tgt", "is_parallel", "error_type"), "filtered")
 
 
+#: Words that perplexity rankings look at, tags alike.
+ORDER = 6
+
+
 class Models:
     """Everything that the rankings need from the clean pairs, trained once."""
 
@@ -63,7 +67,7 @@ class Models:
         self.table = stage(Q.t_table(c), "t")
         first = Q.t_table(c, 1).groupBy("s").agg(F.min(F.struct((-F.col("p")).alias("q"), "t")).alias("b"))
         self.partners = stage(first.select(F.col("s").alias("src_tok"), F.col("b.t").alias("tgt_tok")), "partners")
-        self.lm = {(mark, x): L.fit(f(c), f"{x}tok", 3) for mark, f in (("ppl", lambda v: v), ("tag_ppl", Q.tagged)) for x in "st"}
+        self.lm = {(mark, x): L.fit(f(c), f"{x}tok", ORDER) for mark, f in (("ppl", lambda v: v), ("tag_ppl", Q.tagged)) for x in "st"}
         units = c.select("pair_id", SV.units("stok", 2).alias("stok"), SV.units("ttok", 2).alias("ttok"))
         self.units = stage(V.random_index_cross(units), "sv")
         self.clean_cov = SV.fit_mahalanobis(stage(self.sentences(c).withColumn("z", SV.difference("s", "t"))), "z")
@@ -105,18 +109,38 @@ def all_scores(rows, m):
 
 LABELLED = 300
 RANKINGS = ["random", "aligner", "overlap_mono_p", "overlap_mono_r", "framed_mono_p", "framed_mono_r", "overlap_cross_p", "overlap_cross_r", "framed_cross_p", "framed_cross_r", "hmm_src_given_tgt", "hmm_tgt_given_src", "sv_cosine", "sv_mahalanobis", "ppl_ratio", "tag_ppl_ratio", "ppl_src", "ppl_tgt", "tag_ppl_src", "tag_ppl_tgt"]
-COMBINED = ["overlap_mono_p", "overlap_mono_r", "overlap_cross_p", "overlap_cross_r", "hmm_src_given_tgt", "hmm_tgt_given_src", "sv_cosine", "ppl_ratio", "tag_ppl_ratio", "ppl_src", "ppl_tgt"]
+COMBINED = RANKINGS[2:]
+"""All rankings but the random one and the aligner's, which are baselines."""
+PENALTIES = (0.0, 0.0003, 0.001, 0.003, 0.01, 0.03, 0.1)
 
 
-def regression_weights(s, d):
+def regression(s, d):
+    """(penalty and error of ten-fold cross-validation each, the penalty chosen, the relevant features, weights of the refit on them)."""
+
     def build():
         dev = Q.dev_set(s, d).withColumn("pair_id", F.xxhash64("pair_id", "error_type", "side")).filter("size(stok) > 0 and size(ttok) > 0")
         dev = stage(dev.withColumn("src", F.array_join("stok", " ")).withColumn("tgt", F.array_join("ttok", " ")), "dev")
-        return R.fit_l1(all_scores(dev, models(s, d)), COMBINED)
+        scored = all_scores(dev, models(s, d))
+        errors = R.cross_validate(scored, COMBINED, PENALTIES)
+        penalty = min(errors, key=lambda x: (x[1], -x[0]))[0]
+        kept = R.relevant(scored, COMBINED, penalty)
+        return errors, penalty, kept, R.fit_l1(scored, kept, penalty)
 
     return memo(s, ("regression", d), build)
 
 
+def regression_weights(s, d):
+    return regression(s, d)[3]
+
+
+@add("wl_dev_cv")
+def dev_cv(s, d):
+    """The regression as published: errors of cross-validation by penalty, the penalty taken, and the weights refitted on relevant features."""
+    errors, penalty, _, weights = regression(s, d)
+    rows = [("cv error", str(p), float(e)) for p, e in errors] + [("penalty", "chosen", float(penalty))] + [("weight", k or "intercept", float(v)) for k, v in sorted(weights.items())]
+    return s.createDataFrame(rows, "step string, name string, value double")
+
+
 @add("wl_sanity")
 def sanity(s, d):
     """Precision at k of all 21 rankings on about 300 filtered pairs in md5 order; k is the number of true pairs among them."""
@@ -138,9 +162,9 @@ BUDGETS = {"10M": 0.1, "100M": 0.5}
 """Shares of target words; the small tables need larger shares than 1 and 10 per cent to train anything."""
 
 
-def cube(s, d, tests, names=("Z", "H", "H+N", "O", "O+N", "R+N"), kinds=("lexical", "phrase")):
-    """system, mt, budget, test_set, split, bleu of proxies trained on each selection; ``tests``: pair_id, stok, ttok, test_set, split."""
-    scores, out = system_scores(s, d), None
+def selections(s, d, names):
+    """(system, budget, pairs chosen) of each system at each budget."""
+    scores = system_scores(s, d)
     for name in names:
         score, novel = SYSTEMS[name]
         ranked = N.ranked(scores.select("pair_id", "src", "tgt", "stok", "ttok", F.round(score, 9).alias("score")))
@@ -148,21 +172,34 @@ def cube(s, d, tests, names=("Z", "H", "H+N", "O", "O+N", "R+N"), kinds=("lexica
             ranked = N.novelty_filter(ranked)
         ranked = stage(ranked.drop("rank"), "ranking")
         for budget, share in BUDGETS.items():
-            chosen = stage(S.by_budget(ranked, share=share).select("pair_id", "stok", "ttok").filter("size(stok) > 0 and size(ttok) > 0"), "chosen")
-            for kind in kinds:
-                if kind == "lexical":
-                    made = A.translate_lexical(tests, "pair_id", "stok", Q.t_table(chosen))
-                else:  # the second proxy sees sentences of at most 60 tokens a side
-                    made = T.translate(tests, "pair_id", "stok", *phrase_system(s, d, stage(chosen.filter("size(stok) <= 60 and size(ttok) <= 60"))))
-                one = M.bleu(made, ["test_set", "split"], "translation", "ttok", 2).select(F.lit(name).alias("system"), F.lit(kind).alias("mt"), F.lit(budget).alias("budget"), "test_set", "split", F.round("bleu", 4).alias("bleu"))
-                out = one if out is None else out.unionByName(one)
+            chosen = S.by_budget(ranked, share=share).select("pair_id", "src", "stok", "ttok")
+            yield name, budget, memo(s, ("selection", d, name, budget), lambda c=chosen: stage(c, "chosen"))
+
+
+def cube(s, d, tests, names=("Z", "H", "H+N", "O", "O+N", "R+N"), kinds=("lexical", "phrase")):
+    """system, mt, budget, test_set, split, bleu of proxies trained on each selection; ``tests``: pair_id, stok, ttok, test_set, split."""
+    out = None
+    for name, budget, chosen in selections(s, d, names):
+        chosen = chosen.filter("size(stok) > 0 and size(ttok) > 0")
+        for kind in kinds:
+            if kind == "lexical":
+                made = A.translate_lexical(tests, "pair_id", "stok", Q.t_table(chosen))
+            else:  # the second proxy sees sentences of at most 60 tokens a side
+                made = T.translate(tests, "pair_id", "stok", *phrase_system(s, d, stage(chosen.filter("size(stok) <= 60 and size(ttok) <= 60"))))
+            one = M.bleu(made, ["test_set", "split"], "translation", "ttok").select(F.lit(name).alias("system"), F.lit(kind).alias("mt"), F.lit(budget).alias("budget"), "test_set", "split", F.round("bleu", 4).alias("bleu"))
+            out = one if out is None else out.unionByName(one)
     return stage(out, "cube")
 
 
+def held_out(s, d):
+    """The clean pairs' development and test parts as test sets."""
+    t = Q.clean(s, d, "dev").withColumn("split", F.lit("dev")).unionByName(Q.clean(s, d, "test").withColumn("split", F.lit("test")))
+    return memo(s, ("held_out", d), lambda: stage(t.withColumn("test_set", F.col("split"))))
+
+
 @add("wl_mt_quality")
 def mt_quality(s, d):
-    t = Q.clean(s, d, "dev").withColumn("split", F.lit("dev")).unionByName(Q.clean(s, d, "test").withColumn("split", F.lit("test")))
-    return cube(s, d, stage(t.withColumn("test_set", F.col("split"))))
+    return cube(s, d, held_out(s, d))
 
 
 @add("wl_official")
@@ -177,15 +214,22 @@ def official(s, d):
 
 @add("wl_novelty_ablation")
 def novelty_ablation(s, d):
-    """Source bigram coverage of selections with and without the novelty filter, at both budgets."""
-    rows = stage(S.random_score(P.initial_filter(C.lag_pairs(s, d))), "scored")
-    out = None
-    for name, ranking in (("plain", rows), ("novel", stage(N.novelty_filter(rows).select(*rows.columns)))):
-        for budget, share in (("1pct", 0.01), ("10pct", 0.1)):
-            words = rows.agg(F.sum(F.size(tokenize("tgt")))).first()[0] or 0
-            one = M.coverage(S.by_budget(ranking, budget=int(words * share)), rows, "src", 2).select(F.lit(name).alias("ranking"), F.lit(budget).alias("budget"), "chosen", "every", "share")
-            out = one if out is None else out.unionByName(one)
-    return out
+    """What the novelty filter adds to systems H and O at both budgets: mean BLEU difference of the lexical proxy, and the share of the crawl's
+    source bigrams that the selections cover without and with it."""
+    pairs = (("H", "H+N"), ("O", "O+N"))
+    names = [x for p in pairs for x in p]
+    every = system_scores(s, d).select("src")
+    kinds = lambda df, x: df.select(F.explode(ngrams(tokenize("src"), 2)).alias("g")).agg(F.count_distinct("g").alias(x))
+    covered = None
+    for name, budget, chosen in selections(s, d, names):
+        one = kinds(chosen, "n").select(F.lit(name).alias("system"), F.lit(budget).alias("budget"), "n")
+        covered = one if covered is None else covered.unionByName(one)
+    covered = stage(covered.crossJoin(kinds(every, "every")).withColumn("share", F.round(F.try_divide("n", "every"), 6)), "covered")  # one row each
+    bleu = cube(s, d, held_out(s, d), names, ("lexical",)).groupBy("system", "budget").agg(F.avg("bleu").alias("bleu"))
+    both = stage(bleu.join(covered, ["system", "budget"]), "both")
+    a, b = (both.select(F.col("system").alias(k), "budget", F.col("bleu").alias(f"bleu_{k}"), F.col("share").alias(f"share_{k}")) for k in ("plain", "novel"))
+    known = s.createDataFrame(pairs, "plain string, novel string")
+    return a.join(known, "plain").join(b, ["novel", "budget"]).select("plain", "novel", "budget", F.round(F.col("bleu_novel") - F.col("bleu_plain"), 4).alias("bleu_difference"), "share_plain", "share_novel")
 
 
 _REDUCED = " UNION ALL ".join(counts_sql(i, r) for i, r in enumerate(["raw", *ALL_RULES]))
@@ -200,9 +244,6 @@ def reduction(s, d):
     return steps.crossJoin(raw).withColumn("pair_share", share("pairs", "p0")).withColumn("word_share", share("tgt_words", "w0")).drop("p0", "w0")
 
 
-add("wl_dev_cv")(lambda s, d: Q.QUERIES["combine_cv"](s, d))
-
-
 @add("wl_framed")
 def framed(s, d):
     """Precision at k of the cross metric for beta from 0 to 1, and the share of pairs that score 0."""
