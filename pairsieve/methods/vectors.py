@@ -26,8 +26,10 @@ def unseen_idf(sents: DataFrame) -> float:
 
 
 def signs(context: Column, dim: int = DIM) -> list[Column]:
-    """+1 or -1 per dimension from the md5 of a context's text, 32 dimensions to each eight hex digits."""
-    digest = F.md5(context.cast("string"))
+    """+1 or -1 per dimension from a digest of a context's text, 32 dimensions to each eight hex digits: md5 for 128, SHA-512 for 512 of them."""
+    if dim > 512:
+        raise ValueError("at most 512 dimensions")
+    digest = F.md5(context.cast("string")) if dim <= 128 else F.sha2(context.cast("string"), 512)
     words = [F.conv(F.substring(digest, 8 * i + 1, 8), 16, 10).cast("long") for i in range(-(-dim // 32))]
     return [F.shiftright(words[k // 32], k % 32).bitwiseAND(F.lit(1)) * 2 - 1 for k in range(dim)]
 

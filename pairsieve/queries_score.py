@@ -186,9 +186,10 @@ add("overlap_passages", "SELECT 'overlap' AS feature, sum(is_parallel::INT)::BIG
 # alignment and translation
 for _x, (_a, _b) in {"ts": ("stok", "ttok")}.items():
     part("met", f"SELECT pair_id, s, cs, t, ct FROM (SELECT pair_id, s, count(*) AS cs FROM (SELECT pair_id, unnest({_a} || ['<null>']) AS s FROM clean) GROUP BY ALL) JOIN (SELECT pair_id, t, count(*) AS ct FROM (SELECT pair_id, unnest({_b}) AS t FROM clean) GROUP BY ALL) USING (pair_id)", "clean")
-    for _k in (1, 2):
-        _w = "SELECT *, 1.0::DOUBLE AS p FROM met" if _k == 1 else "SELECT met.*, p FROM met JOIN t1 USING (s, t)"
-        part(f"t{_k}", f"SELECT s, t, c / sum(c) OVER (PARTITION BY s) AS p FROM (SELECT s, t, sum(ct * cs * p / z) AS c FROM (SELECT *, sum(cs * p) OVER (PARTITION BY pair_id, t) AS z FROM ({_w})) GROUP BY s, t)", *(("met",) if _k == 1 else ("met", "t1")))
+    for _k in (1, 2, 3, 4):
+        _w = "SELECT *, 1.0::DOUBLE AS p FROM met" if _k == 1 else f"SELECT met.*, p FROM met JOIN t{_k - 1} USING (s, t)"
+        _c = f"SELECT s, t, sum(ct * cs * p / z) AS c FROM (SELECT *, sum(cs * p) OVER (PARTITION BY pair_id, t) AS z FROM ({_w})) GROUP BY s, t"
+        part(f"t{_k}", f"SELECT s, t, c / sum(c) OVER (PARTITION BY s) AS p FROM ({_c})", *(("met",) if _k == 1 else ("met", f"t{_k - 1}")))
 for _k in (1, 2):
     add(f"align_lexical_{_k}", f"SELECT s, t, round(p, 6) AS p FROM t{_k}", f"t{_k}")(lambda s, d, k=_k: A.fit_lexical(clean(s, d), k).select("s", "t", r6("p")))
 add("align_lexical_score", "SELECT pair_id, round(sum(ct * ln(greatest(q / le, 1e-9))) / sum(ct), 5) AS score FROM (SELECT pair_id, t, any_value(ct) AS ct, any_value(le) AS le, sum(cs * coalesce(p, 0)) AS q FROM (SELECT pair_id, s, count(*) AS cs, any_value(le) AS le FROM (SELECT pair_id, unnest(stok || ['<null>']) AS s, len(stok) + 1 AS le FROM judged) GROUP BY pair_id, s) JOIN (SELECT pair_id, t, count(*) AS ct FROM (SELECT pair_id, unnest(ttok) AS t FROM judged) GROUP BY ALL) USING (pair_id) LEFT JOIN t2 USING (s, t) GROUP BY pair_id, t) GROUP BY pair_id", "judged", "t2")(
@@ -283,9 +284,16 @@ def lm_ppl_ratio(s, d):
     return a.join(b, "pair_id").select("pair_id", r6(L.ratio("s", "t"), "ratio"))
 
 
-add("lm_pruned", None)(lambda s, d: L.fit(clean(s, d), "ttok", 3, min_count={2: 2, 3: 2}).grams[-1])
+_PRUNED = f"SELECT ctx, w, round((c - {FIXED}) / total, 6) AS d FROM (SELECT *, sum(c) OVER (PARTITION BY ctx) AS total FROM lt3_c3) WHERE c >= 2"
+add("lm_pruned", _PRUNED, "lt3_c3")(lambda s, d: L.fit(clean(s, d), "ttok", 3, min_count={2: 2, 3: 2}).grams[-1].select("ctx", "w", r6("d")))
 add("lm_modified", None)(lambda s, d: L.fit(clean(s, d), "ttok", 3, "modified").grams[-1])
-add("lm_order6", None)(lambda s, d: L.perplexity(judged(s, d), "pair_id", "ttok", L.fit(clean(s, d), "ttok", 6)))
+lm_parts("lt6", "ttok", "clean", 6)
+ppl_part("lt6", "ttok", "judged", 6, "ppl6_t")
+
+
+@add("lm_order6", "SELECT pair_id, round(ppl, 4) AS ppl FROM ppl6_t", "ppl6_t")
+def lm_order6(s, d):
+    return L.perplexity(judged(s, d), "pair_id", "ttok", L.fit(clean(s, d), "ttok", 6)).select("pair_id", F.round("ppl", 4).alias("ppl"))
 
 
 @add("lm_mixture", None)
@@ -305,6 +313,8 @@ lm_parts("gt3", "ttok", "clean_tags", 3)
 lm_parts("gs3", "stok", "clean_tags", 3)
 ppl_part("gt3", "ttok", "judged_tags", 3, "tag_ppl_t")
 ppl_part("gs3", "stok", "judged_tags", 3, "tag_ppl_s")
+lm_parts("gt6", "ttok", "clean_tags", 6)
+ppl_part("gt6", "ttok", "judged_tags", 6, "tag_ppl6_t")
 
 
 def tagged(df):
@@ -315,6 +325,11 @@ add("tag_shape", "SELECT pair_id, array_to_string(stok, ' ') AS src_tags, array_
 add("tag_ppl", "SELECT pair_id, round(ppl, 4) AS ppl FROM tag_ppl_t", "tag_ppl_t")(lambda s, d: L.perplexity(tagged(judged(s, d)), "pair_id", "ttok", L.fit(tagged(clean(s, d)), "ttok", 3)).select("pair_id", F.round("ppl", 4).alias("ppl")))
 
 
+@add("tag_order6", "SELECT pair_id, round(ppl, 4) AS ppl FROM tag_ppl6_t", "tag_ppl6_t")
+def tag_order6(s, d):
+    return L.perplexity(tagged(judged(s, d)), "pair_id", "ttok", L.fit(tagged(clean(s, d)), "ttok", 6)).select("pair_id", F.round("ppl", 4).alias("ppl"))
+
+
 @add("tag_ppl_ratio", "SELECT pair_id, round(least(a.ppl, b.ppl) / greatest(a.ppl, b.ppl), 6) AS ratio FROM tag_ppl_s a JOIN tag_ppl_t b USING (pair_id)", "tag_ppl_s", "tag_ppl_t")
 def tag_ppl_ratio(s, d):
     c, j = tagged(clean(s, d)), tagged(judged(s, d))
@@ -342,17 +357,20 @@ add("sv_mahalanobis", None)(_sv_full)
 add("sv_mahalanobis_concat", None)(lambda s, d: _sv_full(s, d, "concat"))
 
 
-def trained(s, d, c=None, j=None, n=1):
+def trained(s, d, c=None, j=None, n=1, dim=DIM):
     """Cross-language unit vectors (words, and longer n-grams for n > 1) averaged over both sides of the judged pairs."""
     c, j = clean(s, d) if c is None else c, judged(s, d) if j is None else j
     units = c.select("pair_id", SV.units("stok", n).alias("stok"), SV.units("ttok", n).alias("ttok"))
-    v = stage(V.random_index_cross(units), "sv")
-    a, b = (SV.embed(j, "pair_id", f"{x}tok", v.filter(F.col("lang") == x), DIM, x, n) for x in "st")
+    v = stage(V.random_index_cross(units, dim), "sv")
+    a, b = (SV.embed(j, "pair_id", f"{x}tok", v.filter(F.col("lang") == x), dim, x, n) for x in "st")
     return a.join(b, "pair_id")
 
 
 add("sv_trained_cosine", None)(lambda s, d: trained(s, d, n=2).select("pair_id", V.cosine("s", "t").alias("cosine")))
 
+for _dim in (100, 300):  # the published sizes
+    add(f"sv_trained_cosine_{_dim}", None)(lambda s, d, k=_dim: trained(s, d, n=2, dim=k).select("pair_id", V.cosine("s", "t").alias("cosine")))
+
 # frames
 for _name, _beta in (("framed_cross_beta1", 1.0), ("framed_beta_half", 0.5)):
     add(_name, None)(lambda s, d, b=_beta: (lambda w: FR.score_framed(judged(s, d), "stok", "ttok", w[0], w[1], 1, w[2], w[2], b))(cross_words(s, d)).select("pair_id", "fr_p", "fr_r"))
@@ -402,7 +420,8 @@ for _kind, _f in (("offset", Y.offset), ("delete", Y.delete), ("foreign", None))
     add(f"synth_{_kind}", _side_sql(_kind, "s") + " UNION ALL BY NAME " + _side_sql(_kind, "t"), "dev_clean", "fr_pool")(
         lambda s, d, f=_f: (lambda c, g: _pairs_out(g(c, "s").unionByName(g(c, "t"))))(clean(s, d, "dev"), f or (lambda c, x: Y.insert_foreign(c, x, pool(s, d))))
     )
-add("synth_misalign", "SELECT a.pair_id, array_to_string(a.stok, ' ') AS src, array_to_string(b.ttok, ' ') AS tgt, 't' AS side, 1.0 AS share, 0.0 AS target FROM (SELECT *, row_number() OVER (ORDER BY pair_id) AS r, count(*) OVER () AS n FROM dev_clean) a JOIN (SELECT *, row_number() OVER (ORDER BY pair_id) AS r FROM dev_clean) b ON b.r = a.r % a.n + 1", "dev_clean")(lambda s, d: _pairs_out(Y.misalign(clean(s, d, "dev"))))
+_MISALIGNED = "SELECT a.pair_id, array_to_string(a.stok, ' ') AS src, array_to_string(b.ttok, ' ') AS tgt, 't' AS side, 1.0 AS share, 0.0 AS target FROM (SELECT *, row_number() OVER (ORDER BY pair_id) AS r, count(*) OVER () AS n FROM dev_clean) a JOIN (SELECT *, row_number() OVER (ORDER BY pair_id) AS r FROM dev_clean) b ON b.r = a.r % a.n + 1"
+add("synth_misalign", _MISALIGNED, "dev_clean")(lambda s, d: _pairs_out(Y.misalign(clean(s, d, "dev"))))
 
 
 def dev_set(s, d):
@@ -421,8 +440,26 @@ def _dev_set(s, d):
     return stage(Y.build_dev(c, pool(s, d), None, outputs=Y.system_outputs(c, good, bad)), "dev")
 
 
-add("synth_dev", None)(lambda s, d: _pairs_out(dev_whole(s, d)).withColumn("rows", F.lit(1)))
-add("synth_system_outputs", None)(lambda s, d: dev_whole(s, d).filter("error_type like '%system'").select("pair_id", "error_type", "target"))
+for _k in (1, 4):
+    part(f"best{_k}", f"SELECT s, min_by(t, (-round(p, 12), t)) AS best FROM t{_k} WHERE s <> '<null>' GROUP BY s", f"t{_k}")
+    part(
+        f"made{_k}",
+        f"""SELECT *, len(list_intersect(list_distinct(mt), list_distinct(ttok))) / greatest(len(list_distinct(mt)), 1) AS kept
+        FROM (SELECT j.pair_id, any_value(stok) AS stok, any_value(ttok) AS ttok, list(coalesce(best, s) ORDER BY i) AS mt
+            FROM (SELECT pair_id, stok, ttok, unnest(stok) AS s, generate_subscripts(stok, 1) AS i FROM dev_clean) j LEFT JOIN best{_k} USING (s) GROUP BY j.pair_id)""",
+        "dev_clean", f"best{_k}",
+    )
+_OUTPUTS = {"best_system": 4, "worst_system": 1}
+_KINDS = [
+    "SELECT pair_id, array_to_string(stok, ' ') AS src, array_to_string(ttok, ' ') AS tgt, 't' AS side, 0.0::DOUBLE AS share, 1.0::DOUBLE AS target FROM dev_clean",
+    _MISALIGNED,
+    *[_side_sql(kind, x) for kind in ("offset", "delete", "foreign") for x in "st"],
+    *[f"SELECT pair_id, array_to_string(stok, ' ') AS src, array_to_string(mt, ' ') AS tgt, 't' AS side, round(1 - kept, 6) AS share, round(0.5 + kept / 2, 6) AS target FROM made{k}" for k in _OUTPUTS.values()],
+]
+add("synth_dev", "SELECT *, 1 AS rows FROM (" + " UNION ALL BY NAME ".join(_KINDS) + ")", "dev_clean", "fr_pool", "made4", "made1")(lambda s, d: _pairs_out(dev_whole(s, d)).withColumn("rows", F.lit(1)))
+add("synth_system_outputs", " UNION ALL ".join(f"SELECT pair_id, '{n}' AS error_type, round(0.5 + kept / 2, 6) AS target FROM made{k}" for n, k in _OUTPUTS.items()), "made4", "made1")(
+    lambda s, d: dev_whole(s, d).filter("error_type like '%system'").select("pair_id", "error_type", "target")
+)
 
 FEATURES = ["oc_p", "oc_r", "lex", "ppl_s", "ppl_t", "ppl_ratio", "len_ratio"]
 
