@@ -115,3 +115,22 @@ def parse(sents: DataFrame, id_: str, tok: str, parser: Parser = clauses) -> Dat
             yield pd.DataFrame(rows, columns=[id_, "frame", "label", "lo", "hi"])
 
     return sents.select(id_, tok).mapInPandas(run, f"{id_} long, frame int, label string, lo int, hi int")
+
+
+def aligned(pairs: DataFrame, e: str, f: str, words_e: DataFrame, words_f: DataFrame, unseen_e: float, unseen_f: float, parser: Parser = clauses) -> DataFrame:
+    """pair_id, e_predicate, f_predicate, similarity: the frames of both sides that are set against each other."""
+    both = with_words(with_words(pairs.select("pair_id", e, f), e, words_e, unseen_e, "_e"), f, words_f, unseen_f, "_f")
+    names = ["pair_id", "e_predicate", "f_predicate", "similarity"]
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for x in frames:
+            out = []
+            for pair, te, de, tf, df in zip(x["pair_id"], x[e], x["_e"], x[f], x["_f"]):
+                s, we, wf = matched(te, de, tf, df)
+                a, b = parser(list(te), we) if len(we) else [], parser(list(tf), wf) if len(wf) else []
+                for i, j in align(a, b, s):
+                    (p, q), (r, t) = a[i][0], b[j][0]
+                    out.append((pair, " ".join(te[p:q]), " ".join(tf[r:t]), float(s[p:q, r:t].mean())))
+            yield pd.DataFrame(out, columns=names)
+
+    return both.mapInPandas(run, "pair_id long, e_predicate string, f_predicate string, similarity double")

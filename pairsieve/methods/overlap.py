@@ -96,9 +96,9 @@ class Lexicon:
         return tokens, np.where(np.isnan(w), unseen, w), self.vec[at]
 
 
-def sent(words: DataFrame):
-    """``words`` as a broadcast Lexicon if it has at most MOST_SENT rows, else nothing."""
-    if words.count() > MOST_SENT:
+def sent(words: DataFrame, most: int):
+    """``words`` as a broadcast Lexicon if it has at most ``most`` rows, else nothing."""
+    if words.count() > most:
         return None
     return words.sparkSession.sparkContext.broadcast(Lexicon(words.select("token", "idf", "vec").toPandas()))
 
@@ -110,14 +110,14 @@ def _paired(e: tuple, f: tuple) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return similarity(te, tf, ve, vf), we, wf
 
 
-def score(pairs: DataFrame, e: str, f: str, words_e: DataFrame, words_f: DataFrame, n: int, unseen_e: float, unseen_f: float, prefix: str = "o") -> DataFrame:
+def score(pairs: DataFrame, e: str, f: str, words_e: DataFrame, words_f: DataFrame, n: int, unseen_e: float, unseen_f: float, prefix: str = "o", most_sent: int = MOST_SENT) -> DataFrame:
     """``pairs`` (pair_id, token arrays ``e`` and ``f``) with {prefix}_p and {prefix}_r.
 
-    Word tables of a checked size go to the tasks and nothing is shuffled; larger ones are joined token by token.
+    Word tables of at most ``most_sent`` rows go to the tasks and nothing is shuffled; larger ones are joined token by token.
     """
     kind = f"pair_id long, {prefix}_p double, {prefix}_r double"
-    le = sent(words_e)
-    lf = le if words_f is words_e else sent(words_f)
+    le = sent(words_e, most_sent)
+    lf = le if words_f is words_e else sent(words_f, most_sent)
 
     def table(x: pd.DataFrame, got: list) -> pd.DataFrame:
         return pd.DataFrame({"pair_id": x["pair_id"], f"{prefix}_p": [g[0] for g in got], f"{prefix}_r": [g[1] for g in got]})

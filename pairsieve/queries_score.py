@@ -136,6 +136,13 @@ def overlap_cross(s, d):
     return O.score(judged(s, d), "stok", "ttok", ws, wt, 1, u, u, "oc").select("pair_id", r6("oc_p"), r6("oc_r"))
 
 
+@add("overlap_kernel", "SELECT pair_id, round(p, 6) AS oc_p, round(r, 6) AS oc_r FROM score_cross", "score_cross")
+def overlap_kernel(s, d):
+    """As overlap_cross, with word data joined to the tokens: the way of large vocabularies."""
+    ws, wt, u = cross_words(s, d)
+    return O.score(judged(s, d), "stok", "ttok", ws, wt, 1, u, u, "oc", most_sent=0).select("pair_id", r6("oc_p"), r6("oc_r"))
+
+
 _LONG = lambda c: f"list_distinct(list_filter({TOK(c)}, lambda x: length(x) >= 5))"
 part(
     "psg_items",
@@ -389,6 +396,7 @@ def framed_zero(s, d):
     return QUERIES["framed_cross_beta1"](s, d).agg(F.count(F.lit(1)).alias("pairs"), F.avg((F.col("fr_p") == 0).cast("double")).alias("zero_share"))
 
 
+add("frames_align", None)(lambda s, d: (lambda w: FR.aligned(judged(s, d), "stok", "ttok", w[0], w[1], w[2], w[2]))(cross_words(s, d)))
 add("frames_parse", None)(lambda s, d: FR.parse(C.lines(s, d), "line_id", "tok"))
 
 # synthetic errors

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import re
+import time
+
 from pyspark.sql import functions as F
 
 from pairsieve import queries_score as Q
 from pairsieve.queries_language import ALL_RULES, counts_sql, flagged_crawl
-from pairsieve.functions.text import ngrams, tokenize
+from pairsieve.functions.text import draw, ngrams, tokenize
 from pairsieve.methods import align as A
 from pairsieve.methods import combine as R
 from pairsieve.methods import frames as FR
@@ -278,3 +281,37 @@ add("measure_coverage", "SELECT *, round(chosen / every, 6) AS share FROM (" + f
     lambda s, d: (lambda r: M.coverage(r.filter("rank <= 500"), r, "src", 2))(stage(N.ranked(S.random_score(P.initial_filter(C.lag_pairs(s, d))))))
 )
 add("measure_lengths", f"SELECT bin, pairs, round(p, 6) AS share, round(-sum(p * log2(p)) OVER (), 6) AS entropy FROM (SELECT bin, count(*) AS pairs, count(*) / sum(count(*)) OVER () AS p FROM (SELECT floor(len({TOK('src')}) / 10)::BIGINT AS bin FROM lag_pairs) GROUP BY bin)", "lag_pairs")(lambda s, d: M.lengths(C.lag_pairs(s, d)))
+
+
+# engine measures
+def _headline(pairs):
+    """The methods that scale is judged by, over ``pairs``: name and result."""
+    kept = P.initial_filter(pairs)
+    scored = stage(S.random_score(kept), "scored")
+    return (("initial filter", kept), ("novelty filter", N.novelty_filter(scored)), ("budget", S.by_budget(scored, share=0.1)))
+
+
+@add("wl_engine_measures")
+def engine_measures(s, d):
+    """What the plans of the headline methods are made of: exchanges, sorts, joins, windows, nodes that leave the JVM."""
+    kinds = {"exchanges": r"\bExchange ", "broadcasts": "BroadcastExchange", "sorts": r"\bSort ", "merge_joins": "SortMergeJoin", "windows": r"\bWindow ", "python_nodes": "InArrow|InPandas|EvalPython"}
+    rows = []
+    for name, df in _headline(stage(C.lag_pairs(s, d), "pairs")):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        rows.append((name, *[len(re.findall(k, plan)) for k in kinds.values()]))
+    return s.createDataFrame(rows, "method string, " + ", ".join(f"{k} int" for k in kinds))
+
+
+@add("wl_scale_sweep")
+def scale_sweep(s, d):
+    """Seconds and rows a second of the headline methods on a quarter, a half and all of the line pairs (by md5 of their id)."""
+    every, rows = stage(C.lag_pairs(s, d), "pairs"), []
+    for share in (25, 50, 100):
+        pairs = stage(every.filter(draw(F.col("pair_id"), 100) < share), "part")
+        n = pairs.count()
+        for name, df in _headline(pairs):
+            began = time.time()
+            kept = df.count()
+            took = time.time() - began
+            rows.append((share, name, n, kept, round(took, 3), round(n / max(took, 1e-3), 1)))
+    return s.createDataFrame(rows, "share int, method string, pairs long, kept long, seconds double, pairs_a_second double")
