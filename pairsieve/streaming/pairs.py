@@ -53,9 +53,9 @@ def stream_filter(s, d):
 def stream_dedup(s, d):
     """Keys seen within the watermark pass once; which row of a key passes depends on arrival, so keys come back.
 
-    A document's number stands for the second it arrived at; state older than thirty days leaves.
+    A line's place in its document stands for the second it arrived at (below a million, so none is late); state older than thirty days leaves.
     """
-    at = F.timestamp_seconds(F.floor(F.col("pair_id") / 1_000_000)).alias("at")
+    at = F.timestamp_seconds(F.col("pair_id") % 1_000_000).alias("at")
     p = P.keys(as_stream(C.lag_pairs(s, d))).select("key1", at)
     return drain(p.withWatermark("at", "30 days").dropDuplicatesWithinWatermark(["key1"]).select("key1"))
 
