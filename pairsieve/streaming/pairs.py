@@ -55,7 +55,7 @@ def stream_dedup(s, d):
 
     A line's place in its document stands for the second it arrived at (below a million, so none is late); state older than thirty days leaves.
     """
-    at = F.timestamp_seconds(F.col("pair_id") % 1_000_000).alias("at")
+    at = F.timestamp_seconds(F.lit(100 * 86_400) + F.col("pair_id") % 1_000_000).alias("at")  # the watermark starts at 1970
     p = P.keys(as_stream(C.lag_pairs(s, d))).select("key1", at)
     return drain(p.withWatermark("at", "30 days").dropDuplicatesWithinWatermark(["key1"]).select("key1"))
 
