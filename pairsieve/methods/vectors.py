@@ -7,7 +7,10 @@ code-mixed sentences for two languages; ``procrustes`` rotates one language's ve
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -73,14 +76,32 @@ def mixed_skipgram(pairs: DataFrame, dim: int = DIM) -> DataFrame:
     return v.select(F.substring("token", 3, 10_000).alias("token"), F.substring("token", 1, 1).alias("lang"), "vec")
 
 
-def procrustes(src: DataFrame, tgt: DataFrame, seed: DataFrame, most: int = 5000) -> DataFrame:
-    """token, lang, vec: ``src`` vectors rotated onto ``tgt`` over the ``most`` first rows (by rank) of a seed lexicon."""
-    few = seed.orderBy("rank").limit(most)  # the bound is this parameter
-    rows = few.join(src.select(F.col("token").alias("src_tok"), F.col("vec").alias("a")), "src_tok").join(tgt.select(F.col("token").alias("tgt_tok"), F.col("vec").alias("b")), "tgt_tok").select("a", "b").collect()
-    unit = lambda x: x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
-    a, b = (unit(np.array([r[i] for r in rows], dtype=float).reshape(len(rows), -1)) for i in (0, 1))
-    if len(rows):
-        u, _, w = np.linalg.svd(a.T @ b)
+def _crossed(rows: DataFrame) -> np.ndarray | None:
+    """Sum of outer products of the unit vectors a and b of all rows: added up in the tasks, then in a few, before the driver sees it."""
+
+    def total(batches: Iterator[pa.RecordBatch], parts) -> Iterator[pa.RecordBatch]:
+        m = sum((parts(b) for b in batches if b.num_rows), 0)
+        if isinstance(m, np.ndarray):
+            yield pa.RecordBatch.from_arrays([pa.array([m.tobytes()], pa.binary())], names=["m"])
+
+    def unit(x: pa.Array) -> np.ndarray:
+        v = np.array(x.to_pylist(), dtype=float)
+        return v / np.maximum(np.linalg.norm(v, axis=1, keepdims=True), 1e-12)
+
+    per_task = rows.select("a", "b").mapInArrow(lambda x: total(x, lambda b: unit(b["a"]).T @ unit(b["b"])), "m binary")
+    few = per_task.repartition(8).mapInArrow(lambda x: total(x, lambda b: sum(np.frombuffer(m) for m in b["m"].to_pylist())), "m binary").collect()
+    if not few:
+        return None
+    m = sum(np.frombuffer(r["m"]) for r in few)
+    return m.reshape(round(len(m) ** 0.5), -1)
+
+
+def procrustes(src: DataFrame, tgt: DataFrame, seed: DataFrame) -> DataFrame:
+    """token, lang, vec: ``src`` vectors rotated onto ``tgt`` over all of a seed lexicon (vectors of one size)."""
+    sides = [v.select(F.col("token").alias(k), F.col("vec").alias(x)) for v, k, x in ((src, "src_tok", "a"), (tgt, "tgt_tok", "b"))]
+    cross = _crossed(seed.join(sides[0], "src_tok").join(sides[1], "tgt_tok"))
+    if cross is not None:
+        u, _, w = np.linalg.svd(cross)
         turn = (u @ w).tolist()
         turned = F.array(*[F.aggregate(F.zip_with("vec", F.array(*[F.lit(r[k]) for r in turn]), lambda x, y: x * y), F.lit(0.0), lambda x, y: x + y) for k in range(len(turn))])
         src = src.withColumn("vec", turned)
