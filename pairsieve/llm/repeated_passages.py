@@ -6,14 +6,15 @@ A. Each window of ``length`` bytes has a key, the least hash among its ``GRAM``-
 B. Runs meet by key. Of runs that seem equal, the smallest document's owns the content and the others claim to repeat it. Keys with
    different owned runs (the edges of passages) need single windows: one representative of each is asked for, with all places of that run
    in its document.
-C. The texts answer with the bytes of claims, owners and representatives. A content with many claims is dealt out in parts, each with the
-   owner's bytes; a key with many representatives in parts by the hash of the windows, so one passage's edges spread.
-D. Claims are compared with the owner's bytes. Suffixes that start windows are sorted to the depth ``length``: by their first eight bytes,
+C. What was found out meets the texts. Claims on one owner that lie side by side become one stretch, which the claimant's bytes go with;
+   representatives answer with their bytes. A key with many of them is dealt out in parts by the hash of the windows, so one passage's
+   edges spread.
+D. A stretch's bytes are compared with the owner's. Suffixes that start windows are sorted to the depth ``length``: by their first eight bytes,
    then by merges whose comparisons find the common extension by binary search over prefix hashes. Neighbours that agree to full depth are
    verified byte by byte; of equal windows the smallest document keeps its own.
 E. Removed windows, at every place of their run, meet the texts; the union of their bytes is cut out.
 
-So no byte goes without a comparison of bytes. A run whose bytes differ although key and content hash agree (two chance collisions of 64
+So no byte goes without a comparison of bytes. A stretch whose bytes differ although key and content hash agreed (two chance collisions of 64
 bits at once) is compared window by window with its owner only.
 
 Null texts are empty; texts shorter than ``length`` keep all bytes; matches never cross documents, and a document's own repeats stay. Rows
@@ -38,8 +39,8 @@ LENGTH, GRAM = 50, 18
 #: Odd multipliers of the two prefix polynomials (arithmetic modulo 2**64).
 BASES = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 MOST_RUN = 64
-UNIT_BYTES, SHARE_BYTES, BUCKET_BYTES = 1 << 20, 1 << 24, 1 << 22
-#: Claims of one content, or representatives of one key, that are dealt out together.
+UNIT_BYTES, SHARE_BYTES, BUCKET_BYTES = 1 << 19, 1 << 23, 1 << 21
+#: Representatives of one key that are dealt out together.
 PART_ROWS = 1000
 _KEY = np.dtype([("key", "<u8"), ("content", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("n", "<i4"), ("row", "<i4")])
 
@@ -139,11 +140,11 @@ def settle(r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def _repeats(r: np.ndarray, lead: np.ndarray, texts: list[bytes], length: int) -> np.ndarray:
     """Which runs hold the very bytes of their lead, which is in a smaller document."""
     gone = r["doc"] > r["doc"][lead]
-    who = np.nonzero(gone)[0]
-    x, y = r[who], r[lead[who]]
-    size = (x["n"] + length - 1).tolist()
-    same = [texts[i][a : a + k] == texts[j][b : b + k] for i, a, j, b, k in zip(x["row"].tolist(), x["at"].tolist(), y["row"].tolist(), y["at"].tolist(), size)]
-    gone[who] = np.array(same, dtype=bool) & (x["n"] == y["n"])
+    for who in np.array_split(np.nonzero(gone)[0], max(1, int(gone.sum()) >> 14)):
+        x, y = r[who], r[lead[who]]
+        size = (x["n"] + length - 1).tolist()
+        same = [texts[i][a : a + k] == texts[j][b : b + k] for i, a, j, b, k in zip(x["row"].tolist(), x["at"].tolist(), y["row"].tolist(), y["at"].tolist(), size)]
+        gone[who] = np.array(same, dtype=bool) & (x["n"] == y["n"])
     return gone
 
 
@@ -166,16 +167,15 @@ def _spread(blob: bytes) -> np.ndarray:
     return out
 
 
-#: ``removed``: settled. Else ``splits`` parts of the key to be sorted in (0: none), ``proofs`` parts of claims that an owner has, and
-#: ``claim`` the part of a claim (-1: not one); ``places`` of the run in the document.
-_ASKED = "doc_id long, key long, content long, at int, n int, removed boolean, splits int, proofs int, claim int, places array<int>"
+#: Of a document: ``n`` windows from ``at`` on that are settled (no owner), claimed from an owner's place, or a representative to be sorted in
+#: ``splits`` parts of its key, with all its places.
+_FOUND = "doc_id long, key long, at int, n int, owner long, owner_at int, splits int, places array<int>"
 
 
-def _asked(r: np.ndarray, removed: bool, splits=0, proofs=0, claim=-1, places: pa.Array | None = None) -> pa.RecordBatch:
-    full = lambda x: pa.array(np.broadcast_to(np.asarray(x, dtype=np.int32), len(r)).copy())
-    places = pa.nulls(len(r), pa.list_(pa.int32())) if places is None else places
-    cols = [pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64)), pa.array(r["content"].view(np.int64)), pa.array(r["at"].copy()), pa.array(r["n"].copy()), pa.array(np.full(len(r), removed)), full(splits), full(proofs), full(claim), places]
-    return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in _ASKED.split(", ")])
+def _found(r: np.ndarray, owner: np.ndarray | None = None, owner_at: np.ndarray | None = None, splits: np.ndarray | None = None, places: pa.Array | None = None) -> pa.RecordBatch:
+    null = lambda x, kind: pa.nulls(len(r), kind) if x is None else pa.array(x, kind)
+    cols = [pa.array(r["doc"].copy()), pa.array(r["key"].view(np.int64).copy()), pa.array(r["at"].copy()), pa.array(r["n"].copy()), null(owner, pa.int64()), null(owner_at, pa.int32()), null(splits, pa.int32()), pa.nulls(len(r), pa.list_(pa.int32())) if places is None else places]
+    return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in _FOUND.split(", ")])
 
 
 def _bucketed(docs: DataFrame, buckets: int, length: int) -> DataFrame:
@@ -224,28 +224,22 @@ def _meet(buckets: int):
     def run(t: pa.Table) -> pa.Table:
         r = np.concatenate([_spread(x) for x in t["block"].to_pylist()])
         if t["bucket"][0].as_py() >= buckets:
-            return pa.Table.from_batches([_asked(r, True)])
+            return pa.Table.from_batches([_found(r)])
         r, lead = settle(r)
-        new = np.ones(len(r), dtype=bool)  # a run of its document: the first of its places there
-        new[1:] = (lead[1:] != lead[:-1]) | (r["doc"][1:] != r["doc"][:-1])
-        at = np.nonzero(new)[0]
-        one, lead = r[at], lead[at]
-        count = np.diff(np.append(at, len(r)))
-        places = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(count)]).astype(np.int32)), pa.array(r["at"].copy()))
-        own = at == lead  # the smallest document's run
-        nth = np.arange(len(at)) - np.maximum.accumulate(np.where(own, np.arange(len(at)), 0))  # 1, 2, ... for the claims of a content
-        claims = np.diff(np.append(np.nonzero(own)[0], len(at))) - 1
-        owners = one[own]
+        later = r["doc"] > r["doc"][lead]
+        claims, first = r[later], r[lead[later]]
+        kept = ~later
+        new = kept & (lead == np.arange(len(r)))  # the owner's first place
+        owners = r[new]
+        count = np.diff(np.append(np.nonzero(new[kept])[0], int(kept.sum())))  # places of each owned run in its document
+        places = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(count)]).astype(np.int32)), pa.array(r["at"][kept].copy()))
         group = np.cumsum(np.concatenate([[True], owners["key"][1:] != owners["key"][:-1]])) - 1
         lowest, highest = np.full(group[-1] + 1, np.iinfo(np.int64).max), np.full(group[-1] + 1, np.iinfo(np.int64).min)
         np.minimum.at(lowest, group, owners["doc"])
         np.maximum.at(highest, group, owners["doc"])
-        splits = np.where(lowest < highest, -(-np.bincount(group) // PART_ROWS), 0)[group]
-        proofs = -(-claims // PART_ROWS)
-        wanted = (splits > 0) | (proofs > 0)
-        where = np.nonzero(own)[0][wanted]
-        asked = _asked(owners[wanted], False, splits[wanted], proofs[wanted], -1, places.take(pa.array(where)))
-        return pa.Table.from_batches([asked, _asked(one[~own], False, 0, 0, (nth[~own] - 1) // PART_ROWS, places.take(pa.array(np.nonzero(~own)[0])))])
+        splits = -(-np.bincount(group) // PART_ROWS)[group]
+        mixed = np.nonzero((lowest < highest)[group])[0]
+        return pa.Table.from_batches([_found(claims, first["doc"], first["at"]), _found(owners[mixed], splits=splits[mixed], places=places.take(pa.array(mixed)))])
 
     return run
 
@@ -353,101 +347,117 @@ def owned_elsewhere(contexts: list[bytes], docs: np.ndarray, splits: np.ndarray,
     return who[gone], (at - first[who])[gone]
 
 
-_ANSWER = "bucket long, doc_id long, key long, content long, splits int, part int, claim boolean, places array<int>, bytes binary"
+#: ``kind`` 0: settled windows; 1: a stretch claimed, with its bytes; 2: a representative's bytes, to be sorted.
+_ANSWER = "kind int, bucket long, doc_id long, at int, n int, owner long, owner_at int, splits int, part int, places array<int>, bytes binary"
 
 
-def _at_all_places(rows: np.ndarray, window: np.ndarray, n: np.ndarray, places: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Removed windows of one place of a run, at all its places: (row, first window in the document, number)."""
-    first, count, ats = places.offsets.to_numpy(), places.value_lengths().to_numpy().astype(np.int64), places.values.to_numpy()
-    each = np.repeat(np.arange(len(rows)), count[rows])
-    nth = np.arange(len(each)) - np.repeat(np.cumsum(count[rows]) - count[rows], count[rows])
-    return rows[each], ats[first[rows[each]] + nth] + window[each], n[each]
+def merged(group: np.ndarray, at: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Windows from ``at`` on of each ``group`` (numbers) as maximal stretches: (a row of each, first window, number)."""
+    by = np.lexsort((at, group))
+    g, start, end = group[by], at[by].astype(np.int64), (at[by] + n[by]).astype(np.int64)
+    if not len(by):
+        return by, start, end
+    wide = g * (int(end.max()) + 2)  # groups one after the other, with a gap
+    reach = np.maximum.accumulate(wide + end)
+    new = np.concatenate([[True], (wide + start)[1:] > reach[:-1]])
+    i = np.nonzero(new)[0]
+    last = np.append(reach[i[1:] - 1], reach[-1]) - wide[i]
+    return by[i], start[i], last - start[i]
+
+
+def _answers(docs: np.ndarray, texts: list[bytes], row: np.ndarray, found: pa.StructArray, length: int, buckets: int) -> Iterator[pa.RecordBatch]:
+    """Answers of a batch of documents; ``row`` is the document of each thing found."""
+    at, n = (found.field(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("at", "n"))
+    owner, owner_at, splits = (found.field(c).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("owner", "owner_at", "splits"))
+    claimed, sort = found.field("owner").is_valid().to_numpy(zero_copy_only=False), splits > 0
+    names = [x.split()[0] for x in _ANSWER.split(", ")]
+
+    def batch(kind: int, rows: np.ndarray, cols: dict[str, pa.Array]) -> pa.RecordBatch:
+        full = {"kind": pa.array(np.full(len(rows), kind, dtype=np.int32)), "doc_id": pa.array(docs[rows])} | cols
+        types = {"bucket": pa.int64(), "owner": pa.int64(), "places": pa.list_(pa.int32()), "bytes": pa.binary()}
+        return pa.RecordBatch.from_arrays([full.get(c, pa.nulls(len(rows), types.get(c, pa.int32()))) for c in names], names=names)
+
+    ints = lambda x: pa.array(np.asarray(x, dtype=np.int32))
+    some = np.nonzero(~claimed & ~sort)[0]
+    if len(some):
+        one, first, many = merged(row[some], at[some], n[some])
+        yield batch(0, row[some[one]], {"at": ints(first), "n": ints(many)})
+    some = np.nonzero(claimed)[0]
+    if len(some):
+        _, group = np.unique(np.stack([row[some], owner[some], owner_at[some] - at[some]]), axis=1, return_inverse=True)
+        one, first, many = merged(group.reshape(-1), at[some], n[some])
+        one = some[one]
+        data = [texts[r][a : a + k + length - 1] for r, a, k in zip(row[one].tolist(), first.tolist(), many.tolist())]
+        yield batch(1, row[one], {"at": ints(first), "n": ints(many), "owner": pa.array(owner[one]), "owner_at": ints(owner_at[one] - at[one] + first), "bytes": pa.array(data, pa.binary())})
+    rows, parts, of, lists, data, codes = [], [], [], [], [], []
+    places = found.field("places")
+    for i in np.nonzero(sort)[0].tolist():
+        r, size = int(row[i]), int(n[i]) + length - 1
+        held: dict[bytes, list[int]] = {}
+        for p in places[i].as_py():  # one content, or (by chance) several
+            held.setdefault(texts[r][p : p + size], []).append(p)
+        for content, where in held.items():
+            own = np.unique(window_codes(content, length) % np.uint64(splits[i])).tolist() if splits[i] > 1 else [0]
+            for part in own:
+                rows.append(r)
+                parts.append(part)
+                of.append(int(splits[i]))
+                lists.append(where)
+                data.append(content)
+                codes.append(i)
+    if rows:
+        key = found.field("key").to_numpy(zero_copy_only=False)[codes].view(np.uint64)
+        bucket = (_mix(key + _mix(np.array(parts, dtype=np.uint64) + np.uint64(1))) % np.uint64(buckets)).astype(np.int64)
+        yield batch(2, np.array(rows), {"bucket": pa.array(bucket), "splits": ints(of), "part": ints(parts), "places": pa.array(lists, pa.list_(pa.int32())), "bytes": pa.array(data, pa.binary())})
+
+
+def _answered(docs: DataFrame, found: DataFrame, length: int, buckets: int) -> DataFrame:
+    """C: what was found out about a document meets its text, once."""
+    lists = found.groupBy("doc_id").agg(F.collect_list(F.struct("key", "at", "n", "owner", "owner_at", "splits", "places")).alias("found"))
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if b.num_rows:
+                lists_ = b["found"]
+                row = np.repeat(np.arange(b.num_rows), np.diff(lists_.offsets.to_numpy()))
+                yield from _answers(b["doc_id"].to_numpy(), [(t or "").encode() for t in b["text"].to_pylist()], row, lists_.flatten(), length, buckets)
 
-def _proven(t: pa.Table, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(row, first window, number) of claims that the owner's bytes bear out, row by row; splits is 0 for claims and owners."""
-    names = list(zip(*(t[c].to_pylist() for c in ("key", "content", "part"))))
-    claim, data, docs = t["claim"].to_pylist(), t["bytes"].to_pylist(), t["doc_id"].to_pylist()
-    owner = {k: (d, i) for k, c, d, i in zip(names, claim, data, docs) if not c}
-    rows, window, n = [], [], []
-    for i in [i for i, c in enumerate(claim) if c]:
-        held, doc = owner[names[i]]
-        if data[i] == held:
-            rows.append(i)
-            window.append(0)
-            n.append(len(held) - length + 1)
-        elif doc < docs[i]:  # two hashes agree by chance
-            for w in range(len(data[i]) - length + 1):
-                if data[i][w : w + length] in held:
-                    rows.append(i)
-                    window.append(w)
-                    n.append(1)
-    return tuple(np.array(x, dtype=np.int64) for x in (rows, window, n))
+    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "found").mapInArrow(run, _ANSWER)
 
 
-def _sort_bucket(length: int):
-    def run(t: pa.Table) -> pa.Table:
-        t = t.combine_chunks()
-        splits = t["splits"].to_numpy()
-        out = []
-        for sort in (False, True):
-            some = t.filter(pa.array((splits > 0) == sort)).combine_chunks()
-            if not len(some):
-                continue
-            docs = some["doc_id"].to_numpy()
-            if sort:
-                rows, window = owned_elsewhere(some["bytes"].to_pylist(), docs, some["splits"].to_numpy(), some["part"].to_numpy(), length)
-                by = np.lexsort((window, rows))
-                rows, window = rows[by], window[by]
-                new = np.ones(len(rows), dtype=bool)
-                new[1:] = (rows[1:] != rows[:-1]) | (window[1:] != window[:-1] + 1)
-                starts = np.nonzero(new)[0]
-                n = np.diff(np.append(starts, len(rows)))
-                rows, window = rows[starts], window[starts]
-            else:
-                rows, window, n = _proven(some, length)
-            rows, at, n = _at_all_places(rows, window, n, some["places"].combine_chunks())
-            out.append((docs[rows], at.astype(np.int32), n.astype(np.int32)))
-        return pa.table({c: np.concatenate([o[i] for o in out]) for i, c in enumerate(("doc_id", "at", "n"))})
+def _proven(docs: DataFrame, claims: DataFrame, length: int) -> DataFrame:
+    """doc_id, at, n of the windows of claimed stretches that the owner's bytes bear out."""
+    texts = docs.select(F.col("doc_id").alias("owner"), F.col("text").cast("binary").alias("text"))
+    held = F.expr(f"substring(text, owner_at + 1, n + {length - 1})")  # a hot owner's claims are split over tasks by adaptive execution
+    both = claims.join(texts.hint("merge"), "owner").select("doc_id", "at", "n", "bytes", held.alias("held"))
 
-    return run
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for doc, at, n, own, held in zip(*(b[c].to_pylist() for c in ("doc_id", "at", "n", "bytes", "held"))):
+                if own == held:
+                    out.append((doc, at, n))
+                else:  # hashes agreed by chance
+                    out += [(doc, at + w, 1) for w in range(n) if own[w : w + length] == held[w : w + length]]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.int64(), pa.int32(), pa.int32()))], names=["doc_id", "at", "n"])
 
+    return both.mapInArrow(run, "doc_id long, at int, n int")
 
-def _answers(doc: int, text: bytes, asked: list[dict], length: int) -> Iterator[tuple]:
-    """Rows of _ANSWER, but for the bucket, to what one document was asked for."""
-    for a in asked:
-        size = a["n"] + length - 1
-        held: dict[bytes, list[int]] = {}
-        for p in a["places"]:  # one content, or (by chance) several
-            held.setdefault(text[p : p + size], []).append(p)
-        for data, places in held.items():
-            if a["claim"] >= 0:
-                yield doc, a["key"], a["content"], 0, a["claim"], True, places, data
-            elif places[0] == a["at"]:
-                for part in range(a["proofs"]):
-                    yield doc, a["key"], a["content"], 0, part, False, places[:1], data
-            if a["splits"] == 1:
-                yield doc, a["key"], 0, 1, 0, False, places, data
-            elif a["splits"]:
-                for part in np.unique(window_codes(data, length) % np.uint64(a["splits"])).tolist():
-                    yield doc, a["key"], 0, a["splits"], int(part), False, places, data
-
-
-def _answered(docs: DataFrame, asked: DataFrame, length: int, buckets: int) -> DataFrame:
-    """C: the bytes of the runs asked for, by bucket of their keys (and contents, and parts)."""
-    lists = asked.groupBy("doc_id").agg(F.collect_list(F.struct("key", "content", "at", "n", "splits", "proofs", "claim", "places")).alias("asked"))
-    fields = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.list_(pa.int32()), pa.binary()]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            rows = [x for doc, text, lists_ in zip(*(b[c].to_pylist() for c in ("doc_id", "text", "asked"))) for x in _answers(doc, (text or "").encode(), lists_, length)]
-            if rows:
-                cols = [pa.array(c, k) for c, k in zip(zip(*rows), fields)]
-                key, content, part = (cols[i].to_numpy().astype(np.uint64) for i in (1, 2, 4))
-                bucket = (_mix(key + _mix(content + np.uint64(1)) + _mix(part + np.uint64(3))) % np.uint64(buckets)).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(bucket), *cols], names=[x.split()[0] for x in _ANSWER.split(", ")])
+def _sort_bucket(length: int):
+    def run(t: pa.Table) -> pa.Table:
+        t = t.combine_chunks()
+        docs = t["doc_id"].to_numpy()
+        rows, window = owned_elsewhere(t["bytes"].to_pylist(), docs, t["splits"].to_numpy().astype(np.int64), t["part"].to_numpy().astype(np.int64), length)
+        rows, window, n = (lambda one, first, many: (rows[one], first, many))(*merged(rows, window, np.ones(len(rows), dtype=np.int64)))
+        places = t["places"].combine_chunks()
+        first, count, ats = places.offsets.to_numpy(), places.value_lengths().to_numpy().astype(np.int64), places.values.to_numpy()
+        each = np.repeat(np.arange(len(rows)), count[rows])  # what goes at one place of a run goes at all of them
+        nth = np.arange(len(each)) - np.repeat(np.cumsum(count[rows]) - count[rows], count[rows])
+        return pa.table({"doc_id": docs[rows[each]], "at": (ats[first[rows[each]] + nth] + window[each]).astype(np.int32), "n": n[each].astype(np.int32)})
 
-    return docs.join(lists.hint("merge"), "doc_id").select("doc_id", "text", "asked").mapInArrow(run, _ANSWER)
+    return run
 
 
 def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
@@ -457,10 +467,12 @@ def removals(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     n_bytes = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n_bytes // BUCKET_BYTES))
-    met = stage(_bucketed(docs, buckets, length).groupBy("bucket").applyInArrow(_meet(buckets), _ASKED), "runs")
-    contexts = _answered(docs, met.filter("not removed"), length, buckets)
-    windows = stage(contexts.groupBy("bucket").applyInArrow(_sort_bucket(length), "doc_id long, at int, n int"), "windows")
-    return met.filter("removed").select("doc_id", "at", "n").unionByName(windows)
+    found = stage(_bucketed(docs, buckets, length).groupBy("bucket").applyInArrow(_meet(buckets), _FOUND), "runs")
+    answers = stage(_answered(docs, found, length, buckets), "answers")
+    sorted_ = answers.filter("kind = 2").select("bucket", "doc_id", "splits", "part", "places", "bytes").groupBy("bucket").applyInArrow(_sort_bucket(length), "doc_id long, at int, n int")
+    claims = answers.filter("kind = 1").select("doc_id", "at", "n", "owner", "owner_at", "bytes")
+    gone = stage(_proven(docs, claims, length).unionByName(sorted_), "windows")
+    return answers.filter("kind = 0").select("doc_id", "at", "n").unionByName(gone)
 
 
 def spans(at: np.ndarray, n: np.ndarray, length: int) -> np.ndarray:
