@@ -31,6 +31,17 @@ def _numerals() -> str:
 
 #: Runs of letters.
 WORD = re.compile(rf"[^\W\d_{_numerals()}]+")
+_ROUGH = re.compile(r"[^\W\d_]+")  # the same but for such numerals, and much faster
+
+
+def words_of(text: str) -> list[str]:
+    """Runs of letters of the lower-cased text, as WORD finds them."""
+    rough = _ROUGH.findall(text.lower())
+    if all(map(str.isalpha, rough)):
+        return rough
+    return [x for w in rough for x in ([w] if w.isalpha() else WORD.findall(w))]
+
+
 #: First code points of script ranges, in order (fixed values, from the Unicode block list); 0 is Latin and all unlisted ones.
 SCRIPTS = ((0x370, 1), (0x400, 2), (0x530, 3), (0x590, 4), (0x600, 5), (0x780, 0), (0x900, 6), (0x980, 0), (0xE00, 7), (0xE80, 0), (0x10A0, 8), (0x1100, 9), (0x1200, 0), (0x1F00, 1), (0x2000, 0), (0x3040, 10), (0x3100, 0), (0x3400, 11), (0xA000, 0), (0xAC00, 9), (0xD7B0, 0), (0xF900, 11), (0xFB00, 0), (0x20000, 11))
 N_SCRIPTS = 12
@@ -66,17 +77,26 @@ class Model:
                 table_.setdefault(feature, [0.0] * len(langs))[at[lang]] += n
         grid = np.array([*table_.values()]) if table_ else np.zeros((0, len(langs)))
         total = grid.sum(axis=0) + smooth * (len(grid) + 1)
-        self.rare = (math.log(smooth) - np.log(total)).tolist()
-        self.logp = dict(zip(table_, (np.log(grid + smooth) - np.log(total)).tolist()))
+        self.at = {f: i for i, f in enumerate(table_)}
+        self.logp = np.log(grid + smooth) - np.log(total)
         uses = self.scripts >= SCRIPT_SHARE * np.maximum(self.scripts.sum(axis=0), 1)
         uses[~uses.any(axis=1)] = True  # a script nobody was seen to use narrows nothing
         self.narrow = np.where(uses, 0.0, OUT_OF_SCRIPT)
 
+    def scores(self, words: list[str]) -> np.ndarray:
+        """For each word its mean log-probability of known features, times their number but at most 4, and the narrowing by script."""
+        out = self.narrow[np.fromiter(map(script, words), dtype=np.int64, count=len(words))]
+        at = [[i for i in map(self.at.get, features(w)) if i is not None] for w in words]
+        n = np.fromiter(map(len, at), dtype=np.int64, count=len(at))
+        known = np.nonzero(n)[0]
+        if len(known):
+            flat = np.fromiter((i for x in at for i in x), dtype=np.int64, count=int(n.sum()))
+            sums = np.add.reduceat(self.logp[flat], (np.cumsum(n) - n)[known], axis=0)
+            out[known] += sums * (np.minimum(n[known], 4) / n[known])[:, None]
+        return out
+
     def score(self, word: str) -> list[float]:
-        found = [self.logp[f] for f in features(word) if f in self.logp]
-        if not found:
-            return self.narrow[script(word)].tolist()
-        return [sum(x) / len(found) * min(len(found), 4) + n for x, n in zip(zip(*found), self.narrow[script(word)].tolist())]
+        return self.scores([word])[0].tolist()
 
 
 def fit(docs: DataFrame, per_lang: int = 400) -> Model:
@@ -95,7 +115,7 @@ def fit(docs: DataFrame, per_lang: int = 400) -> Model:
         for b in batches:
             for lang, text in zip(b["lang"].to_pylist(), b["text"].to_pylist()):
                 own = seen.setdefault(lang, Counter())
-                for w, n in Counter(WORD.findall(text.lower())).items():
+                for w, n in Counter(words_of(text)).items():
                     own[f"script {script(w)}"] += n
                     for f in features(w):
                         own[f] += n
@@ -108,27 +128,26 @@ def fit(docs: DataFrame, per_lang: int = 400) -> Model:
 
 
 class Scores(dict):
-    """Word -> row of a score table that grows by the words met, emptied at ``cap`` words."""
+    """Word -> row of a score table that grows by the words met, started anew beyond ``cap`` words."""
 
     def __init__(self, model: Model, cap: int = 400_000):
         super().__init__()
-        self.model, self.cap, self.rows = model, cap, []
-
-    def __missing__(self, word: str) -> int:
-        self.rows.append(self.model.score(word))
-        self[word] = len(self.rows) - 1
-        return len(self.rows) - 1
+        self.model, self.cap = model, cap
+        self.rows = np.zeros((0, len(model.langs)))
 
     def table(self, texts: list[list[str]]) -> tuple[np.ndarray, np.ndarray]:
         """Score rows of all words of ``texts`` in order, and the words' lengths."""
-        if len(self.rows) > self.cap:
-            self.clear()
-            self.rows.clear()
         words = [w for t in texts for w in t]
+        new = list(set(words) - self.keys())
+        if len(self) + len(new) > self.cap:
+            self.clear()
+            self.rows = self.rows[:0]
+            new = list(set(words))
+        if new:
+            self.update(zip(new, range(len(self), len(self) + len(new))))
+            self.rows = np.concatenate([self.rows, self.model.scores(new)])
         at = np.fromiter(map(self.__getitem__, words), dtype=np.int64, count=len(words))
-        used, back = np.unique(at, return_inverse=True)
-        grid = np.array([self.rows[i] for i in used.tolist()], dtype=np.float64).reshape(len(used), len(self.model.langs))
-        return grid[back], np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+        return self.rows[at], np.fromiter(map(len, words), dtype=np.int64, count=len(words))
 
 
 def viterbi(scores: np.ndarray, sizes: np.ndarray, penalty: float) -> np.ndarray:
@@ -172,7 +191,7 @@ def _spans(text: str, labels: list[int], langs: list[str]) -> list[dict]:
 def label(texts: list[str], own: Scores, penalty: float, with_spans: bool = False) -> list[tuple]:
     """(language, its share of the letters, spans) of each text; spans count characters of the lower-cased text."""
     langs = own.model.langs
-    words = [WORD.findall(t.lower()) for t in texts]
+    words = [words_of(t) for t in texts]
     sizes = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
     if not langs or not sizes.sum():
         return [("und", 0.0, [])] * len(texts)
