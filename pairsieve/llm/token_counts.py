@@ -19,6 +19,7 @@ from collections.abc import Iterator
 import numpy as np
 from pairsieve import _tokenizer_assets
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -28,7 +29,7 @@ from pairsieve.llm.bpe_text import WordCutter
 from pairsieve.llm.common import arrow_batches, stage, table
 
 BLOCK_BYTES = 1 << 24
-_BLOCK = "block long, words array<binary>, doc_ids array<long>, n_bytes array<long>, sizes array<int>, held array<int>, times array<int>"
+_BLOCK = "block long, words array<binary>, doc_ids array<long>, n_bytes array<long>, packed binary"
 
 
 class _Numbers(dict):
@@ -43,6 +44,33 @@ def _offsets(sizes: np.ndarray) -> np.ndarray:
     return np.concatenate([[0], np.cumsum(sizes)])
 
 
+def _planes(x: np.ndarray) -> bytes:
+    """Numbers below 2**32 byte by byte, all first bytes first: what is alike stands together."""
+    return np.ascontiguousarray(x.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
+
+
+def _numbers(raw: bytes, n: int) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(4, n).T).view("<u4").ravel().astype(np.int64)
+
+
+def pack(sizes: np.ndarray, held: np.ndarray, times: np.ndarray) -> bytes:
+    """Which words (ascending within a document) and how often, compressed: steps from word to word."""
+    step = np.diff(held, prepend=0)
+    first = _offsets(sizes)[:-1][sizes > 0]
+    step[first] = held[first]
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(map(_planes, (sizes, step, times))))
+
+
+def unpack(blob: bytes, n_docs: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    raw = zstandard.ZstdDecompressor().decompress(blob)
+    sizes = _numbers(raw[: 4 * n_docs], n_docs)
+    n = int(sizes.sum())
+    step, times = (_numbers(raw[4 * x : 4 * (x + n)], n) for x in (n_docs, n_docs + n))
+    run = np.cumsum(step)
+    first = _offsets(sizes)[:-1][sizes > 0]
+    return sizes, run - np.repeat(run[first] - step[first], sizes[sizes > 0]), times
+
+
 def block_frequencies(texts: list[str], cut: WordCutter) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
     """Distinct pre-tokens of the texts; how many of them each text holds, which ones, and how often."""
     groups, words = _Numbers(), _Numbers()
@@ -58,11 +86,11 @@ def block_frequencies(texts: list[str], cut: WordCutter) -> tuple[list[bytes], n
         sizes.append(len(w))
         held.append(w)
         times.append(k)
-    return list(words), np.array(sizes, dtype=np.int32), np.concatenate(held).astype(np.int32), np.concatenate(times).astype(np.int32)
+    return list(words), np.array(sizes, dtype=np.int64), np.concatenate(held), np.concatenate(times)
 
 
 def frequencies(docs: DataFrame, path: str) -> DataFrame:
-    """One row per block (staged): ``words`` and, document after document, ``sizes`` numbers of ``held`` words and their ``times``."""
+    """One row per block (staged): its ``words``, its documents, and which of the words each holds how often (``packed``)."""
     arrow_batches(docs.sparkSession, 500)
     names = [x.split()[0] for x in _BLOCK.split(", ")]
 
@@ -72,8 +100,8 @@ def frequencies(docs: DataFrame, path: str) -> DataFrame:
 
         def flush() -> pa.RecordBatch:
             words, n, held, times = block_frequencies(texts, cut)
-            cols = [[block], [words], [ids], [sizes], [n], [held], [times]]
-            kinds = [pa.int64(), pa.list_(pa.binary()), *[pa.list_(pa.int64())] * 2, *[pa.list_(pa.int32())] * 3]
+            cols = [[block], [words], [ids], [sizes], [pack(n, held, times)]]
+            kinds = [pa.int64(), pa.list_(pa.binary()), *[pa.list_(pa.int64())] * 2, pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=names)
 
         for b in batches:
@@ -114,10 +142,10 @@ def _summed(key: tuple, block: pa.Table, counted: pa.Table) -> pa.Table:
     each = np.zeros(len(counted), dtype=np.int64)
     each[counted["pos"].to_numpy()] = counted["pieces"].to_numpy()
     row = block.combine_chunks()
-    held, times, sizes = (row[c].combine_chunks().flatten().to_numpy() for c in ("held", "times", "sizes"))
+    ids, n_bytes = (row[c].combine_chunks().flatten() for c in ("doc_ids", "n_bytes"))
+    sizes, held, times = unpack(row["packed"][0].as_py(), len(ids))
     at = _offsets(sizes)
     total = np.concatenate([[0], np.cumsum(each[held] * times)])
-    ids, n_bytes = (row[c].combine_chunks().flatten() for c in ("doc_ids", "n_bytes"))
     return pa.table({"doc_id": ids, "n_bytes": n_bytes, "n_tokens": total[at[1:]] - total[at[:-1]]})
 
 
