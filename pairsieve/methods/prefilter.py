@@ -1,6 +1,6 @@
 """Initial filtering of sentence pairs (pair_id, src, tgt): masked dedup, numbers, language, length.
 
-Nulls on either side are dropped first. Of equal pairs the smallest pair_id stays. Both dedups are aggregates that combine within the task.
+Nulls on either side are dropped first. Of equal pairs the smallest pair_id stays. Both dedups are aggregates.
 """
 
 from __future__ import annotations
@@ -32,7 +32,7 @@ def length_ok(most: int = MOST_TOKENS) -> Column:
 
 
 def first_of(keyed: DataFrame, *key: str) -> DataFrame:
-    """The smallest pair_id of each key; tasks keep one row of a key before anything moves, so a pair that fills the corpus is no hot spot."""
+    """The smallest pair_id of each key, as an aggregate that combines before it moves rows (unless they lie by the key already)."""
     rest = [c for c in keyed.columns if c not in ("pair_id", *key)]
     first = keyed.groupBy(*key).agg(F.min(F.struct("pair_id", *rest)).alias("_first"))
     return first.select(*key, "_first.*").select(*keyed.columns)
@@ -62,10 +62,12 @@ def filter_length(pairs: DataFrame, most: int = MOST_TOKENS) -> DataFrame:
     return pairs.filter("src is not null and tgt is not null").filter(length_ok(most))
 
 
-def initial_filter(pairs: DataFrame, rules: tuple[str, ...] = RULES, language: Column | None = None, order: str = "as_described") -> DataFrame:
+def initial_filter(pairs: DataFrame, rules: tuple[str, ...] = RULES, language: Column | None = None, order: str = "as_described", copies: str = "few") -> DataFrame:
     """The chain in its described order, or with the row-local rules first (``filters_first``: other representatives may survive).
 
-    ``language`` is a condition on columns of ``pairs`` (say, of detected languages); without it that rule is idle.
+    ``language`` is a condition on columns of ``pairs`` (say, of detected languages); without it that rule is idle. ``copies``: where they are
+    "few", both dedups share one exchange by the second key; where some pair may fill a good part of the corpus ("many"), each task keeps
+    one row of a key before anything moves, for a second exchange of what is left.
     """
     on = set(rules)
     k = keys(pairs)
@@ -81,6 +83,8 @@ def initial_filter(pairs: DataFrame, rules: tuple[str, ...] = RULES, language: C
         for c in local:
             k = k.filter(c)
     k = k.select(*pairs.columns, "key1", "key2")
+    if copies == "few" and on & {"dedup_masked", "dedup_stripped"}:
+        k = k.repartition("key2")
     if "dedup_masked" in on:
         k = first_of(k, "key2", "key1")
     if order == "as_described" and "numbers" in on:

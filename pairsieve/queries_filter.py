@@ -70,8 +70,8 @@ for _name, _f, _part in (
     ("filter_dedup_stripped", P.dedup_stripped, "SELECT pair_id FROM numbered QUALIFY row_number() OVER (PARTITION BY ssrc, stgt ORDER BY pair_id) = 1"),
     ("filter_identical_stripped", P.drop_identical_stripped, "SELECT pair_id FROM numbered WHERE ssrc <> stgt"),
     ("filter_length", P.filter_length, "SELECT pair_id FROM numbered WHERE len_ok"),
-    ("filter_chain", P.initial_filter, "SELECT pair_id FROM step6"),
-    ("filter_chain_filters_first", lambda p: P.initial_filter(p, order="filters_first"), "SELECT pair_id FROM (SELECT * FROM (SELECT * FROM numbered WHERE num_ok AND len_ok AND msrc <> mtgt AND ssrc <> stgt QUALIFY row_number() OVER (PARTITION BY msrc, mtgt ORDER BY pair_id) = 1) QUALIFY row_number() OVER (PARTITION BY ssrc, stgt ORDER BY pair_id) = 1)"),
+    ("filter_chain", lambda p: P.initial_filter(p, copies="many"), "SELECT pair_id FROM step6"),
+    ("filter_chain_filters_first", lambda p: P.initial_filter(p, order="filters_first", copies="many"), "SELECT pair_id FROM (SELECT * FROM (SELECT * FROM numbered WHERE num_ok AND len_ok AND msrc <> mtgt AND ssrc <> stgt QUALIFY row_number() OVER (PARTITION BY msrc, mtgt ORDER BY pair_id) = 1) QUALIFY row_number() OVER (PARTITION BY ssrc, stgt ORDER BY pair_id) = 1)"),
     ("filter_none", lambda p: p.filter("src is not null and tgt is not null"), "SELECT pair_id FROM lag_pairs"),
 ):
     add(_name, _part, "step6")(lambda s, d, f=_f: f(C.lag_pairs(s, d)).select("pair_id"))
@@ -134,7 +134,7 @@ add("pairs_vectors", "SELECT pair_id, is_parallel, round(list_inner_product(u::D
 
 def scored(s, d):
     """Filtered line pairs with the random score."""
-    return S.random_score(P.initial_filter(C.lag_pairs(s, d)))
+    return S.random_score(P.initial_filter(C.lag_pairs(s, d), copies="many"))
 
 
 def _novel(grams: str, least: int = 1) -> str:

@@ -110,7 +110,7 @@ ALL_RULES = list(RULE_SQL)
 
 @add("filter_chain_language", f"SELECT pair_id FROM {rules_sql(ALL_RULES)}", "crawl_flags")
 def filter_chain_language(s, d):
-    return P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok")).select("pair_id")
+    return P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"), copies="many").select("pair_id")
 
 
 def counts_sql(i: int, rule: str) -> str:
@@ -127,7 +127,7 @@ def _each_rule(s, d, name: str, rules_of):
     """One count per rule of the chain that ``rules_of`` the rule makes."""
     pairs, out = flagged_crawl(s, d), None
     for r in P.RULES:
-        one = P.initial_filter(pairs, rules_of(r), F.col("lang_ok")).agg(F.lit(r).alias(name), F.count(F.lit(1)).alias("pairs"))
+        one = P.initial_filter(pairs, rules_of(r), F.col("lang_ok"), copies="many").agg(F.lit(r).alias(name), F.count(F.lit(1)).alias("pairs"))
         out = one if out is None else out.unionByName(one)
     return out
 

@@ -49,7 +49,7 @@ def clean(s, d, split="train"):
 
 def judged(s, d):
     """Crawl pairs that the initial filter leaves, all of its rules included, with their truth."""
-    kept = lambda: P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"))
+    kept = lambda: P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"), copies="many")
     return memo(s, ("judged", d), lambda: stage(toks(kept(), "is_parallel", "error_type"), "judged"))
 
 

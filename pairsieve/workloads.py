@@ -53,7 +53,7 @@ add("translate_tune")(lambda s, d: s.createDataFrame(T.tune(Q.clean(s, d, "dev")
 # the whole filter over the crawl
 def filtered_crawl(s, d):
     """Crawl pairs after all rules of the initial filter, the language rule included."""
-    kept = P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"))
+    kept = P.initial_filter(flagged_crawl(s, d), language=F.col("lang_ok"), copies="many")
     return stage(Q.toks(kept, "src", "tgt", "is_parallel", "error_type"), "filtered")
 
 
@@ -286,7 +286,7 @@ add("measure_lengths", f"SELECT bin, pairs, round(p, 6) AS share, round(-sum(p *
 # engine measures
 def _headline(pairs):
     """The methods that scale is judged by, over ``pairs``: name and result."""
-    kept = P.initial_filter(pairs)
+    kept = P.initial_filter(pairs, copies="many")
     scored = stage(S.random_score(kept), "scored")
     return (("initial filter", kept), ("novelty filter", N.novelty_filter(scored)), ("budget", S.by_budget(scored, share=0.1)))
 
