@@ -169,13 +169,17 @@ def test_small_measures(spark):
 
 
 def test_published_averages(spark):
-    from pairsieve import queries_score as Q
+    from pairsieve import published
+    from pairsieve.methods import measure as M
 
-    got = {(r["system"], r["mt"], r["budget"]): r["average"] for r in Q.QUERIES["measure_averages"](spark, "").collect()}
+    official = spark.createDataFrame(published.official_rows(), "system string, mt string, budget string, test_set string, split string, bleu double")
+    got = {(r["system"], r["mt"], r["budget"]): r["average"] for r in M.averages(official).collect()}
     want = {("O+N", "smt", "10M"): 23.89, ("O+N", "smt", "100M"): 26.40, ("O+N", "nmt", "10M"): 27.41, ("O+N", "nmt", "100M"): 31.88, ("O+N", None, "10M"): 25.65, ("O+N", None, "100M"): 29.14, ("O+N", None, None): 27.39, ("O", None, None): 27.04}
     for k, v in want.items():
         assert got[k] == pytest.approx(v, abs=0.011)
-    gain = {(r["mt"], r["budget"]): r["difference"] for r in Q.QUERIES["measure_novelty_gain"](spark, "").collect()}
+    internal = spark.createDataFrame(published.internal_rows(), "system string, mt string, budget string, split string, bleu double")
+    gains = spark.createDataFrame([("H", "H+N"), ("O", "O+N")], "first string, second string")
+    gain = {(r["mt"], r["budget"]): r["difference"] for r in M.mean_difference(internal, gains).collect()}
     assert gain["smt", "10M"] == pytest.approx(1.6125) and gain["nmt", "10M"] == pytest.approx(2.44)
 
 
