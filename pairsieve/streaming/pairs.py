@@ -6,9 +6,6 @@ batch twin. Novelty in arrival order keeps state per bigram and differs by natur
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -98,22 +95,19 @@ def stream_funnel(s, d):
 
 
 def stream_novelty_arrival(s, d):
-    """pair_id of pairs that bring a new source bigram, in order of arrival; state: the bigrams of a hash bucket."""
-    p = as_stream(C.lag_pairs(s, d), 2).select("pair_id", F.explode(F.array_distinct(ngrams(tokenize("src"), 2))).alias("gram")).withColumn("bucket", F.pmod(F.xxhash64("gram"), F.lit(4096)))
-
-    def seen(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        known = set(state.get[0]) if state.exists else set()
-        out = []
-        for x in frames:
-            for i, g in zip(x["pair_id"], x["gram"]):
-                if g not in known:
-                    known.add(g)
-                    out.append(i)
-        state.update((list(known),))
-        yield pd.DataFrame({"pair_id": sorted(set(out))}, dtype="int64")
-
-    found = p.groupBy("bucket").applyInPandasWithState(seen, "pair_id long", "grams array<string>", "append", "NoTimeout")
-    return drain(found).distinct()
+    """pair_id of pairs that bring a new source bigram, in order of arrival: by micro-batch, and by pair_id within one; state: a table of the bigrams seen."""
+    state, seen = scratch(s, "stream-state"), scratch(s, "stream-grams")
+
+    def first(batch: DataFrame, number: int) -> None:
+        spread = batch.repartition(int(batch.sparkSession.conf.get("spark.sql.shuffle.partitions")))  # a batch is one file
+        grams = spread.select("pair_id", F.explode(F.array_distinct(ngrams(tokenize("src"), 2))).alias("gram"))
+        new = grams.groupBy("gram").agg(F.min("pair_id").alias("pair_id"))
+        if number:  # only what earlier batches left, so a batch that runs again finds the same
+            new = new.join(batch.sparkSession.read.parquet(*[f"{seen}/batch={k}" for k in range(number)]).select("gram"), "gram", "left_anti")
+        new.write.mode("overwrite").parquet(f"{seen}/batch={number}")
+
+    as_stream(C.lag_pairs(s, d).select("pair_id", "src"), 2).writeStream.foreachBatch(first).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema("gram string, pair_id long").parquet(f"{seen}/batch=*").select("pair_id").distinct()
 
 
 QUERIES = {f.__name__: f for f in (stream_filter, stream_dedup, stream_tumbling, stream_sliding, stream_session, stream_static_join, stream_interval_join, stream_funnel, stream_novelty_arrival)}
