@@ -98,3 +98,27 @@ def test_cells_stay_off_the_disk(spark, monkeypatch):
     rows = sentences(200)
     A.fit_lexical(spark.createDataFrame(rows, "pair_id long, stok array<string>, ttok array<string>"), 3).count()
     assert 0 < sum(x.count() for x in staged) < len(rows)
+
+
+def test_hmm_looks_cells_up_by_blocks(spark, monkeypatch):
+    """Scores and links equal those over plain matrices; a row a target word meets in the pairs, not a row a cell (before: all cells were joined)."""
+    import numpy as np
+
+    rows = sentences()
+    df = spark.createDataFrame(rows, "pair_id long, stok array<string>, ttok array<string>").repartition(3).cache()
+    table, jumps = A.fit_hmm(df, A.fit_lexical(df, 2, prune=1e-4), 2)
+    p = {(r["s"], r["t"]): r["p"] for r in table.collect()}
+    grid = {i: np.array([[np.float32(p.get((x, y), 0.0)) for x in [*s, A.NULL]] for y in t], dtype=float) for i, s, t in rows}
+    scores = {r["pair_id"]: r["score"] for r in A.score_hmm(df, table, jumps).collect()}
+    links = {r["pair_id"]: [(x["i"], x["j"]) for x in r["links"]] for r in A.links(df, table, jumps).collect()}
+    assert scores.keys() == links.keys() == {i for i, s, t in rows if s and t}
+    for i in scores:
+        assert abs(scores[i] - A.forward_backward(grid[i], jumps)[0] / len(grid[i])) < 1e-9
+        assert links[i] == A.viterbi(grid[i], jumps)
+    total = {}
+    for (x, _), v in p.items():
+        total[x] = total.get(x, 0.0) + v
+    assert all(abs(v - 1) < 1e-9 for v in total.values())
+    from pairsieve.methods.lexical import cells
+
+    assert cells(df, table).count() == sum(len(set(t)) for _, s, t in rows)
